@@ -12,7 +12,8 @@ def source(spark: SparkSession, sf_dir: str, files_at_once: int = 100) -> DataFr
     """Events as a stream of files."""
     path = f"{sf_dir}/events.parquet"
     schema = spark.read.parquet(path).schema
-    stream = spark.readStream.schema(schema).option("maxFilesPerTrigger", files_at_once).parquet(path)
+    # a glob, since a stream's plain path must be a folder and the table may be one file
+    stream = spark.readStream.schema(schema).option("maxFilesPerTrigger", files_at_once).parquet(f"{sf_dir}/event[s].parquet")
     return stream.withColumn("ts", F.col("ts").cast("timestamp"))
 
 

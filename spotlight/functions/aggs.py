@@ -11,14 +11,6 @@ from . import lattice
 PREFIX_CODES = 1000  # longest dimension whose running sums are kept as an array
 
 
-def cells(facts: DataFrame, spec: CubeSpec) -> DataFrame:
-    """Partial state of each finest non-empty cell and object; for a holistic aggregate the facts themselves."""
-    keys = [*spec.cat_cols, *spec.code_cols, "object"]
-    if spec.agg.holistic:
-        return facts.select(*keys, "m")
-    return facts.groupBy(*keys).agg(*[F.expr(e).alias(p) for p, e in spec.agg.init.items()])
-
-
 def _open(rows: DataFrame, spec: CubeSpec) -> DataFrame:
     """Each row for its category values and for the open members."""
     for c in spec.cats:

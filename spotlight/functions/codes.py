@@ -2,8 +2,10 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+from pyspark import StorageLevel
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from ..spec import CubeSpec, Rng
 
@@ -36,32 +38,40 @@ def binned(df: DataFrame, rng: Rng):
 
 
 class Codes:
-    """Per dimension a table (value, code), ordered by value, nulls first for categories; n: codes per dimension."""
+    """Coded facts of a spec. n: codes per dimension; tables: (value, code) per dimension, ordered by value, nulls first.
 
-    def __init__(self, df: DataFrame, spec: CubeSpec):
-        self.spec, self.tables, self.n, self.bins = spec, {}, {}, {}
-        for dim in (*spec.cats, *spec.ranges):
-            is_cat = dim in spec.cats
-            col = dim.column if is_cat else binned(df, dim)
-            self.bins[dim.name] = col
-            values = df.select(col.alias("value")).distinct()
-            if not is_cat:
-                values = values.where("value is not null")
-            rows = values.limit(MOST_CODES + 1).count()
-            if rows > MOST_CODES:
-                raise ValueError(f"{dim.name} has over {MOST_CODES} values; bin it")
-            order = Window.orderBy(F.col("value").asc_nulls_first())
-            self.tables[dim.name] = values.withColumn("code", F.row_number().over(order))
-            self.n[dim.name] = rows
+    Facts are read once: they are aggregated to the finest cells of their raw values (kept), from which the code
+    tables are taken. A code table is bounded by MOST_CODES, which is checked, so it is gathered and broadcast.
+    """
 
-    def apply(self, df: DataFrame) -> DataFrame:
-        """Facts as codes: c_<cat>, r_<range>, object, m. Rows with a null range value are left out."""
-        spec = self.spec
-        rows = df.where(spec.where) if spec.where else df
-        cols = [self.bins[d.name].alias(f"v{k}") for k, d in enumerate((*spec.cats, *spec.ranges))]
-        rows = rows.select(*cols, F.expr(spec.obj).alias("object"), F.expr(spec.measure).alias("m"))
-        for k, d in enumerate((*spec.cats, *spec.ranges)):
-            name = f"c_{d.name}" if d in spec.cats else f"r_{d.name}"
-            table = self.tables[d.name].select(F.col("value").alias(f"t{k}"), F.col("code").alias(name))
-            rows = rows.join(F.broadcast(table), F.col(f"v{k}").eqNullSafe(F.col(f"t{k}"))).drop(f"v{k}", f"t{k}")
-        return rows.where("object is not null")
+    def __init__(self, facts: DataFrame, spec: CubeSpec):
+        self.spec, self.dims = spec, (*spec.cats, *spec.ranges)
+        rows = facts.where(spec.where) if spec.where else facts
+        cols = [(d.column if d in spec.cats else binned(rows, d)).alias(f"v{k}") for k, d in enumerate(self.dims)]
+        raw = rows.select(*cols, F.expr(spec.obj).alias("object"), F.expr(spec.measure).alias("m")).where("object is not null")
+        for k, d in enumerate(self.dims):
+            if d in spec.ranges:  # a row without a range value lies in no region
+                raw = raw.where(f"v{k} is not null")
+        keys = [*[f"v{k}" for k in range(len(self.dims))], "object"]
+        if not spec.agg.holistic:
+            raw = raw.groupBy(*keys).agg(*[F.expr(e).alias(p) for p, e in spec.agg.init.items()])
+        self.raw = raw.persist(StorageLevel.MEMORY_AND_DISK)
+        self.n, self.tables = {}, {}
+        for k, d in enumerate(self.dims):
+            found = self.raw.select(f"v{k}").distinct().limit(MOST_CODES + 1).collect()
+            if len(found) > MOST_CODES:
+                raise ValueError(f"{d.name} has over {MOST_CODES} values; bin it")
+            values = sorted((r[0] for r in found), key=lambda v: (v is not None, v != v, 0 if v is None else v))
+            kind = self.raw.schema[f"v{k}"].dataType
+            schema = T.StructType([T.StructField("value", kind), T.StructField("code", T.IntegerType())])
+            self.tables[d.name] = facts.sparkSession.createDataFrame([(v, i + 1) for i, v in enumerate(values)], schema)
+            self.n[d.name] = len(values)
+
+    def cells(self) -> DataFrame:
+        """c_<cat>, r_<range>, object and the partials of each finest cell (the measure itself for a holistic aggregate)."""
+        rows = self.raw
+        for k, d in enumerate(self.dims):
+            name = f"c_{d.name}" if d in self.spec.cats else f"r_{d.name}"
+            table = self.tables[d.name].select(F.col("value").alias("t"), F.col("code").alias(name))
+            rows = rows.join(F.broadcast(table), F.col(f"v{k}").eqNullSafe(F.col("t"))).drop(f"v{k}", "t")
+        return rows

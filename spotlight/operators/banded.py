@@ -17,7 +17,7 @@ def normalise(sample: Column, how: str = "head") -> Column:
     if how == "none":
         return x
     if how == "head":
-        return F.transform(x, lambda v: v / F.element_at(x, 1))
+        return F.transform(x, lambda v: v / F.try_element_at(x, F.lit(1)))
     if how == "minmax":
         lo, hi = F.array_min(x), F.array_max(x)
         return F.transform(x, lambda v: F.when(hi == lo, 1.0).otherwise((v - lo) / (hi - lo)))
@@ -83,11 +83,11 @@ def greedy(samples: DataFrame, eps: float, m: int) -> DataFrame:
     import pandas as pd
 
     band = eps / m if m else 0.0
-    head = F.element_at(F.col("sample").cast("array<double>"), 1)
+    head = F.try_element_at(F.col("sample").cast("array<double>"), F.lit(1))
     rows = samples.withColumn("head", F.when(F.size("sample") > 0, head))
     shared = rows.where("head > 0").withColumn("norm", normalise(F.col("sample")))
     width = band * GROUP_BANDS
-    last = F.element_at("norm", -1)
+    last = F.try_element_at("norm", F.lit(-1))
     slice_ = F.floor(last / F.lit(width)).cast("long") if width > 0 else F.lit(0).cast("long")
     keyed = shared.select("region_id", "norm", F.size("norm").alias("length"), slice_.alias("slice"))
 

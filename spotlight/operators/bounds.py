@@ -20,22 +20,22 @@ def from_samples(score: Column, sample: Column, n_objects: Column, positions: li
     cap = n_objects if cap is None else cap
     at = _array(positions)
     above = F.size(F.filter(sample, lambda x: x > score))
-    best = F.when(above > 0, F.element_at(at, F.greatest(above, F.lit(1))) + 1).otherwise(F.lit(1).cast("long"))
+    best = F.when(above > 0, F.try_element_at(at, F.greatest(above, F.lit(1))) + 1).otherwise(F.lit(1).cast("long"))
     if not positions:
         return best, cap.cast("long")
-    following = F.element_at(at, F.least(above + 1, F.lit(len(positions))))
-    same = F.element_at(sample, F.least(above + 1, F.greatest(F.size(sample), F.lit(1)))) == score if closed else F.lit(False)
+    following = F.try_element_at(at, F.least(above + 1, F.lit(len(positions))))
+    same = F.try_element_at(sample, F.least(above + 1, F.greatest(F.size(sample), F.lit(1)))) == score if closed else F.lit(False)
     worst = F.when(above < F.size(sample), F.when(same, following).otherwise(following - 1)).otherwise(cap)
     return best, F.least(F.greatest(worst, best), cap).cast("long")
 
 
 def from_bands(score: Column, head: Column, norm: Column, half: Column, n_objects: Column, positions: list[int]) -> tuple[Column, Column]:
-    """(best, worst) rank where each sampled score lies within half of norm * head; the head itself is exact."""
+    """(best, worst) rank where each sampled score lies within half of norm * head; the first one is exact, as its norm is one (or, for a head stored as one, the score itself)."""
     at = _array(positions)
-    low = F.transform(norm, lambda c, i: F.when(i == 0, head).otherwise(c * head - half))
-    high = F.transform(norm, lambda c, i: F.when(i == 0, head).otherwise(c * head + half))
+    low = F.transform(norm, lambda c, i: F.when(i == 0, c * head).otherwise(c * head - half))
+    high = F.transform(norm, lambda c, i: F.when(i == 0, c * head).otherwise(c * head + half))
     above = F.size(F.filter(low, lambda x: x > score))
-    best = F.when(above > 0, F.element_at(at, F.greatest(above, F.lit(1))) + 1).otherwise(F.lit(1).cast("long"))
+    best = F.when(above > 0, F.try_element_at(at, F.greatest(above, F.lit(1))) + 1).otherwise(F.lit(1).cast("long"))
     not_below = F.size(F.filter(high, lambda x: x >= score))
-    worst = F.when(not_below < F.size(norm), F.element_at(at, F.least(not_below + 1, F.lit(max(len(positions), 1)))) - 1).otherwise(n_objects)
+    worst = F.when(not_below < F.size(norm), F.try_element_at(at, F.least(not_below + 1, F.lit(max(len(positions), 1)))) - 1).otherwise(n_objects)
     return best, F.least(F.greatest(worst, best), n_objects).cast("long")

@@ -8,7 +8,7 @@ from pyspark import StorageLevel
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..functions import aggs, lattice
+from ..functions import lattice
 from ..functions.codes import Codes
 from ..spec import CubeSpec
 from . import bounds, sample_cube, scores
@@ -39,8 +39,8 @@ class Base:
 
     @classmethod
     def of(cls, facts: DataFrame, spec: CubeSpec, keep: bool = True) -> "Base":
-        codes = Codes(facts.where(spec.where) if spec.where else facts, spec)
-        cells = aggs.cells(codes.apply(facts), spec).repartition("object")
+        codes = Codes(facts, spec)
+        cells = codes.cells().repartition("object")
         return cls(spec, codes, cells.persist(StorageLevel.MEMORY_AND_DISK) if keep else cells, codes.n)
 
     @property
@@ -51,6 +51,7 @@ class Base:
 
     def done(self) -> None:
         self.cells.unpersist()
+        self.codes.raw.unpersist()
 
 
 @dataclass

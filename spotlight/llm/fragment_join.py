@@ -2,7 +2,7 @@
 
 The global n-gram order is that of a 64-bit hash. A document's sorted set is cut into fragments of that order.
 
-1. Shared share: every batch ships each of its n-grams once to the n-gram's range; a range tells which n-grams occur
+1. Share in common: every batch ships each of its n-grams once to the n-gram's range; a range tells which n-grams occur
    in other batches too. A document of which fewer than the threshold's share occur elsewhere can link with nothing.
 2. Equal sets form classes, kept once. Of a linked pair at most d n-grams differ, so of more than d fragments one
    is equal in both (PartEnum's pigeonhole over size classes); documents that share a fragment form families. A document
@@ -24,7 +24,8 @@ from .common import components, cut, local_roots, release
 FRAGMENTS = 4
 BLOCK = 128
 RANGE_GRAMS = 2_000_000
-CACHE_WORDS = 500_000
+CACHE_WORDS = 300_000
+NO_ID = -(2**63)
 _words: dict[bytes, int] = {}
 
 
@@ -95,6 +96,16 @@ def sums_by_document(own: np.ndarray, values: np.ndarray, n: int) -> np.ndarray:
     return out
 
 
+def prints(own: np.ndarray, grams: np.ndarray, n: int) -> np.ndarray:
+    """A 64-bit print of each document's set."""
+    return (sums_by_document(own, mixed(grams, 1), n) ^ mixed(sums_by_document(own, mixed(grams, 2), n), 3)).view(np.int64)
+
+
+def row_prints(docs: np.ndarray, fps: np.ndarray) -> np.ndarray:
+    """A 64-bit print of each document id and set."""
+    return mixed(mixed(docs.view(np.uint64), 5) ^ fps.view(np.uint64), 6)
+
+
 def mixed(x: np.ndarray, salt: int) -> np.ndarray:
     with np.errstate(over="ignore"):
         x = (x ^ np.uint64(salt)) * np.uint64(0xD6E8FEB86659FD93)
@@ -102,7 +113,7 @@ def mixed(x: np.ndarray, salt: int) -> np.ndarray:
         return x ^ (x >> np.uint64(29))
 
 
-def text_slices(column, most: int = 6_000_000, rows: int = 4096):
+def text_slices(column, most: int = 4_000_000, rows: int = 4096):
     """(first row, byte texts) of parts of a binary column, each of bounded size."""
     part, size, first = [], 0, 0
     for k, cell in enumerate(column):
@@ -117,62 +128,65 @@ def text_slices(column, most: int = 6_000_000, rows: int = 4096):
 
 
 def shared_share(rows: DataFrame, n: int, ranges: int) -> DataFrame:
-    """doc_id, fp, size, shared, copies by document and set: shared is an upper bound on its n-grams that occur in other rows."""
+    """doc_id, fp, size, shared, copies by document and set: shared is an upper bound on its n-grams that occur in other rows.
+
+    A batch ships 32 bits of each distinct n-gram to the n-gram's range (a range holds few enough for chance matches to
+    be rare; one only raises the bound), with the rows that hold it as indexes into a list of row prints. A range sends
+    counts on to buckets of row prints, packed, where they meet the documents' own rows.
+    """
 
     def ship(batches):
         import pyarrow as pa
 
-        names = ["range", "kind", "doc_id", "fp", "size", "shared", "grams", "flags", "docs", "fps", "owner"]
-        kinds = [pa.int64(), pa.int8(), pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.binary(), pa.binary(), pa.binary(), pa.binary(), pa.binary()]
+        names = ["range", "doc_ids", "fps", "sizes", "shared", "grams", "flags", "rids", "owner"]
         for batch in batches:
             ids = batch.column(0).to_pylist()
             for first, raws in text_slices(batch.column(1)):
                 m = len(raws)
                 own, grams = gram_hashes(raws, n)
                 sizes = np.bincount(own, minlength=m)
-                fps = (sums_by_document(own, mixed(grams, 1), m) ^ mixed(sums_by_document(own, mixed(grams, 2), m), 3)).view(np.int64)
+                fps = prints(own, grams, m)
+                some = ids[first : first + m]
+                docs = np.array([NO_ID if x is None else x for x in some], np.int64)
+                rids = row_prints(docs, fps)
                 order = np.argsort(grams, kind="stable")
                 g, o = grams[order], own[order]
                 start = np.flatnonzero(np.r_[True, g[1:] != g[:-1]]) if len(g) else np.zeros(0, np.int64)
                 many = np.diff(np.r_[start, len(g)])
-                here = np.repeat(many > 1, many)
-                shared = np.bincount(o[here], minlength=m)
+                shared = np.bincount(o[np.repeat(many > 1, many)], minlength=m)
                 g, flag, o = g[start], (many > 1).astype(np.uint8), o[start]
-                part = (g >> np.uint64(32)) * np.uint64(ranges) >> np.uint64(32)
-                ends = np.r_[0, np.cumsum(np.bincount(part.astype(np.int64), minlength=ranges))]
-                docs = np.array([0 if x is None else x for x in ids[first : first + m]], np.int64)
-                null = [x is None for x in ids[first : first + m]]
+                part = ((g >> np.uint64(32)) * np.uint64(ranges) >> np.uint64(32)).astype(np.int64)
+                ends = np.r_[0, np.cumsum(np.bincount(part, minlength=ranges))]
+                bucket = (rids % np.uint64(ranges)).astype(np.int64)
                 out = [[] for _ in names]
-                for k in range(m):
-                    for col, v in zip(out, (-1 - (first + k) % ranges, 1, None if null[k] else int(docs[k]), int(fps[k]), int(sizes[k]), int(shared[k]), None, None, None, None, None)):
+                for r in np.unique(bucket):
+                    at = np.flatnonzero(bucket == r)
+                    for col, v in zip(out, (-1 - int(r), docs[at].tobytes(), fps[at].tobytes(), sizes[at].astype("<i8").tobytes(), shared[at].astype("<i8").tobytes(), None, None, rids[at].tobytes(), None)):
                         col.append(v)
                 for r in np.flatnonzero(np.diff(ends)):
                     a, b = ends[r], ends[r + 1]
                     used, at = np.unique(o[a:b], return_inverse=True)
-                    for col, v in zip(out, (int(r), 0, None, None, None, None, (g[a:b] & np.uint64(0xFFFFFFFFFFFF)).astype("<u8").view(np.uint8).reshape(-1, 8)[:, :6].tobytes(), np.packbits(flag[a:b]).tobytes(), docs[used].astype("<i8").tobytes() if not any(null) else np.where(np.array(null)[used], np.iinfo(np.int64).min, docs[used]).astype("<i8").tobytes(), fps[used].astype("<i8").tobytes(), at.astype("<u2").tobytes())):
+                    for col, v in zip(out, (int(r), None, None, None, None, (g[a:b] & np.uint64(0xFFFFFFFF)).astype("<u4").tobytes(), np.packbits(flag[a:b]).tobytes(), rids[used].tobytes(), at.astype("<u2").tobytes())):
                         col.append(v)
-                yield pa.RecordBatch.from_arrays([pa.array(x, k) for x, k in zip(out, kinds)], names=names)
+                yield pa.RecordBatch.from_arrays([pa.array(out[0], pa.int64()), *[pa.array(x, pa.binary()) for x in out[1:]]], names=names)
+
+    whole = "bucket long, doc_ids binary, fps binary, sizes binary, shared binary, rids binary"
 
     def judge(key, table):
         import pyarrow as pa
 
-        shape = pa.schema([("doc_id", pa.int64()), ("fp", pa.int64()), ("size", pa.int64()), ("shared", pa.int64()), ("copies", pa.int64())])
+        names = [x.split()[0] for x in whole.split(", ")]
         if key[0].as_py() < 0:
-            return pa.table([table["doc_id"], table["fp"], table["size"], table["shared"], pa.array(np.ones(table.num_rows, np.int64))], schema=shape)
-        grams, flags, docs, fps, owner = [], [], [], [], []
-        base = 0
+            return pa.table([pa.array([-1 - key[0].as_py()] * table.num_rows, pa.int64()), *[table[x].cast(pa.binary()) for x in names[1:]]], names=names)
+        grams, flags, owner, rids, base = [], [], [], [], 0
         for k in range(table.num_rows):
-            six = np.frombuffer(table["grams"][k].as_py(), np.uint8).reshape(-1, 6)
-            g = np.zeros((len(six), 8), np.uint8)
-            g[:, :6] = six
-            grams.append(g.view("<u8")[:, 0])
-            flags.append(np.unpackbits(np.frombuffer(table["flags"][k].as_py(), np.uint8), count=len(six)).astype(bool))
-            d = np.frombuffer(table["docs"][k].as_py(), "<i8")
-            docs.append(d)
-            fps.append(np.frombuffer(table["fps"][k].as_py(), "<i8"))
-            owner.append(np.frombuffer(table["owner"][k].as_py(), "<u2").astype(np.int64) + base)
-            base += len(d)
-        g, f, own, d, p = map(np.concatenate, (grams, flags, owner, docs, fps))
+            grams.append(np.frombuffer(table["grams"][k].as_py(), "<u4"))
+            flags.append(np.unpackbits(np.frombuffer(table["flags"][k].as_py(), np.uint8), count=len(grams[-1])).astype(bool))
+            owner.append(np.frombuffer(table["owner"][k].as_py(), "<u2").astype(np.int32) + np.int32(base))
+            rids.append(np.frombuffer(table["rids"][k].as_py(), "<u8"))
+            base += len(rids[-1])
+        g, f, own, rid = map(np.concatenate, (grams, flags, owner, rids))
+        del grams, flags, owner, rids
         order = np.argsort(g, kind="stable")
         g = g[order]
         start = np.flatnonzero(np.r_[True, g[1:] != g[:-1]])
@@ -181,12 +195,35 @@ def shared_share(rows: DataFrame, n: int, ranges: int) -> DataFrame:
         common[order] = np.repeat((many > 1) | np.logical_or.reduceat(f[order], start), many)
         count = np.bincount(own[common & ~f], minlength=base)
         some = np.flatnonzero(count)
-        null = d[some] == np.iinfo(np.int64).min
-        return pa.table([pa.array(d[some], pa.int64(), mask=null), pa.array(p[some]), pa.array(np.zeros(len(some), np.int64)), pa.array(count[some]), pa.array(np.zeros(len(some), np.int64))], schema=shape)
+        rid, count = rid[some], count[some]
+        bucket = (rid % np.uint64(ranges)).astype(np.int64)
+        order = np.argsort(bucket, kind="stable")
+        ends = np.r_[0, np.cumsum(np.bincount(bucket, minlength=ranges))]
+        full = np.flatnonzero(np.diff(ends))
+        none = pa.nulls(len(full), pa.binary())
+        pick = lambda x: pa.array([x[order[ends[r] : ends[r + 1]]].tobytes() for r in full], pa.binary())
+        return pa.table([pa.array(full, pa.int64()), none, none, none, pick(count.astype("<i8")), pick(rid)], names=names)
+
+    def total(key, table):
+        import pyarrow as pa
 
-    sent = rows.mapInArrow(ship, "range long, kind byte, doc_id long, fp long, size long, shared long, grams binary, flags binary, docs binary, fps binary, owner binary")
-    told = sent.groupBy("range").applyInArrow(judge, "doc_id long, fp long, size long, shared long, copies long")
-    return told.groupBy("doc_id", "fp").agg(F.max("size").alias("size"), F.sum("shared").alias("shared"), F.sum("copies").alias("copies"))
+        own = [k for k in range(table.num_rows) if table["doc_ids"][k].is_valid]
+        join = lambda c, rows, kind: np.frombuffer(b"".join(table[c][k].as_py() for k in rows), kind)
+        every = range(table.num_rows)
+        rid, shared = join("rids", every, "<u8"), join("shared", every, "<i8")
+        keys, at = np.unique(rid, return_inverse=True)
+        sums = np.zeros(len(keys), np.int64)
+        np.add.at(sums, at, shared)
+        mine, first, copies = np.unique(join("rids", own, "<u8"), return_index=True, return_counts=True)
+        docs, fps, sizes = (join(c, own, "<i8")[first] for c in ("doc_ids", "fps", "sizes"))
+        return pa.table(
+            [pa.array(docs, pa.int64(), mask=docs == NO_ID), pa.array(fps), pa.array(sizes), pa.array(sums[np.searchsorted(keys, mine)]), pa.array(copies.astype(np.int64))],
+            names=["doc_id", "fp", "size", "shared", "copies"],
+        )
+
+    sent = rows.mapInArrow(ship, "range long, doc_ids binary, fps binary, sizes binary, shared binary, grams binary, flags binary, rids binary, owner binary")
+    told = sent.groupBy("range").applyInArrow(judge, whole)
+    return told.groupBy("bucket").applyInArrow(total, "doc_id long, fp long, size long, shared long, copies long")
 
 
 def fragment_keys(sets: DataFrame, percent: int) -> DataFrame:
@@ -289,7 +326,7 @@ def join(docs: DataFrame, n: int = 4, percent: int = 85, id_col: str = "doc_id",
             for first, raws in text_slices(batch.column(2)):
                 m = len(raws)
                 own, grams = gram_hashes(raws, n)
-                got = (sums_by_document(own, mixed(grams, 1), m) ^ mixed(sums_by_document(own, mixed(grams, 2), m), 3)).view(np.int64)
+                got = prints(own, grams, m)
                 ends = np.r_[0, np.cumsum(np.bincount(own, minlength=m))]
                 some = [k for k in range(m) if got[k] == fps[first + k]]
                 yield pa.RecordBatch.from_arrays([pa.array([ids[first + k] for k in some], pa.int64()), pa.array([int(ends[k + 1] - ends[k]) for k in some], pa.int64()), pa.array([grams[ends[k] : ends[k + 1]].astype("<u8").tobytes() for k in some], pa.binary())], names=["node", "n", "grams"])

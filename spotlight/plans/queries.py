@@ -388,6 +388,47 @@ add("report_medium", _report(P.medium()))
 add("report_low_parts", _report(P.low_parts(), targets=(7, 11, 13)))
 
 
+def _bands(spark, sf_dir):
+    """Cells and stored values of the banded cube per band width."""
+    base = base_of(spark, sf_dir, P.low())
+    cube = tuned_cube(base)
+    cube.regions = cube.regions.persist()
+    rows = []
+    for eps in (0.01, 0.05, 0.1, 0.5, 1.0):
+        got = banded.banded_cube(cube, eps)
+        rows.append((eps, banded.cells_of(got), metrics.stored_values(got), metrics.stored_values(cube)))
+    return spark.createDataFrame(rows, "eps double, n_cells long, banded_values long, tuned_values long")
+
+
+def _sizes(spark, sf_dir):
+    """Stored values of sample cubes per number of positions, and of store-all."""
+    base = base_of(spark, sf_dir, P.low_parts())
+    full = base.scores.count()
+    rows = [(m, metrics.stored_values(query.even_cube(base, m)), full) for m in (2, 5, 10, 20, 50)]
+    return spark.createDataFrame(rows, "m int, even_values long, store_all_values long")
+
+
+def _workloads(spark, sf_dir):
+    """Survivors of cubes tuned on three workloads: the default, one with very large k, one that holds the test queries."""
+    base = base_of(spark, sf_dir, P.low_parts())
+    n = base.cells.select("object").distinct().count()
+    exact = spark.createDataFrame([(i, t, 10, 0.2) for i, t in enumerate((7, 11, 13, 17, 19))], "query_id long, object long, k int, prob double")
+    loads = {"default": workload.uniform(base.cells, 60, 160), "large": workload.uniform(base.cells, 60, 1500), "accurate": exact}
+    rows = []
+    for name, load in loads.items():
+        positions, cost = tuner.optimal_positions(workload.ranks(base.cells, base.spec, base.n, load), M, n)
+        cube = query.cube_at(base, positions)
+        cube.regions = cube.regions.persist()
+        left = [query.prune(cube.bounded(t), K)[0].count() for t in (7, 11, 13)]
+        rows.append((name, ",".join(map(str, positions)), cost, sum(left) / len(left)))
+    return spark.createDataFrame(rows, "tuned_on string, positions string, expected_cost double, survivors double")
+
+
+add("report_bands", _bands)
+add("report_sizes", _sizes)
+add("report_workloads", _workloads)
+
+
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
     return QUERIES["spotlight_medium_even"](spark, sf_dir)
 

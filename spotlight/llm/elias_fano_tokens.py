@@ -108,15 +108,16 @@ def write(docs: DataFrame, path: str, out: str, id_col: str = "doc_id", text_col
     def run(batches):
         import pyarrow as pa
 
-        enc, part, seq = encoder(path), TaskContext.get().partitionId(), 0
+        enc, part, seq, before = encoder(path), TaskContext.get().partitionId(), 0, 0
         narrow = len(enc.edge) <= 65536
         end = np.array([end_id], "<u4").tobytes()
         names, ids, held = [], [], 0
 
         def flush():
-            nonlocal seq
-            row = pa.RecordBatch.from_pylist([{"part": part, "seq": seq, "n_docs": len(names), "n_tokens": held, "shard": to_shard(names, ids, narrow)}], schema=pa.schema([("part", pa.int64()), ("seq", pa.int64()), ("n_docs", pa.int64()), ("n_tokens", pa.int64()), ("shard", pa.binary())]))
+            nonlocal seq, before
+            row = pa.RecordBatch.from_pylist([{"part": part, "seq": seq, "n_docs": len(names), "n_tokens": held, "inside": before, "shard": to_shard(names, ids, narrow)}], schema=pa.schema([("part", pa.int64()), ("seq", pa.int64()), ("n_docs", pa.int64()), ("n_tokens", pa.int64()), ("inside", pa.int64()), ("shard", pa.binary())]))
             seq += 1
+            before += held
             names.clear()
             ids.clear()
             return row
@@ -136,41 +137,38 @@ def write(docs: DataFrame, path: str, out: str, id_col: str = "doc_id", text_col
 
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.coalesce(F.col(text_col).cast("string"), F.lit("")).alias("text"))
     order = rows.withColumn("tie", F.xxhash64("text")).repartitionByRange(F.col("doc_id").asc_nulls_first(), "tie").sortWithinPartitions(F.col("doc_id").asc_nulls_first(), "tie")
-    order.select("doc_id", "text").mapInArrow(run, "part long, seq long, n_docs long, n_tokens long, shard binary").write.mode("overwrite").parquet(out)
+    order.select("doc_id", "text").mapInArrow(run, "part long, seq long, n_docs long, n_tokens long, inside long, shard binary").write.mode("overwrite").parquet(out)
 
 
 def read(spark, out: str) -> DataFrame:
     """doc_id, start (ids of all documents before it), n_tokens, ids (bytes, little-endian 32 bits) of every document in the shards."""
     shards = spark.read.parquet(out)
-    sizes = shards.select("part", "seq", "n_tokens")
-    parts = sizes.groupBy("part").agg(F.sum("n_tokens").alias("n")).withColumn("ahead", F.sum("n").over(Window.orderBy("part")) - F.col("n"))
-    inside = sizes.withColumn("inside", F.sum("n_tokens").over(Window.partitionBy("part").orderBy("seq")) - F.col("n_tokens"))
-    starts = inside.join(parts.select("part", "ahead"), "part").select("part", "seq", (F.col("ahead") + F.col("inside")).alias("ahead"))
+    parts = shards.groupBy("part").agg(F.sum("n_tokens").alias("n")).withColumn("ahead", F.sum("n").over(Window.orderBy("part")) - F.col("n"))
 
     def run(batches):
         import pyarrow as pa
 
         for batch in batches:
-            for part, seq, raw in zip(*[batch.column(k).to_pylist() for k in range(3)]):
+            for part, before, raw in zip(*[batch.column(k).to_pylist() for k in range(3)]):
                 names, bounds, ids = from_shard(raw)
                 at = bounds.all()
-                flat = ids.tobytes()
+                ends, flat = (4 * at).tolist(), ids.tobytes()
                 for k in range(0, len(names), 4096):
-                    some = range(k, min(k + 4096, len(names)))
+                    m = min(k + 4096, len(names))
                     yield pa.RecordBatch.from_arrays(
                         [
-                            pa.array([part] * len(some), pa.int64()),
-                            pa.array([seq] * len(some), pa.int64()),
-                            pa.array([names[i] for i in some], pa.int64()),
-                            pa.array([int(at[i]) for i in some], pa.int64()),
-                            pa.array([int(at[i + 1] - at[i]) for i in some], pa.int64()),
-                            pa.array([flat[4 * at[i] : 4 * at[i + 1]] for i in some], pa.binary()),
+                            pa.array(np.full(m - k, part)),
+                            pa.array(names[k:m], pa.int64()),
+                            pa.array(before + at[k:m]),
+                            pa.array(np.diff(at[k : m + 1])),
+                            pa.array([flat[i:j] for i, j in zip(ends[k:m], ends[k + 1 : m + 1])], pa.binary()),
                         ],
-                        names=["part", "seq", "doc_id", "inside", "n_tokens", "ids"],
+                        names=["part", "doc_id", "inside", "n_tokens", "ids"],
                     )
 
-    docs = shards.select("part", "seq", "shard").mapInArrow(run, "part long, seq long, doc_id long, inside long, n_tokens long, ids binary")
-    return docs.join(starts, ["part", "seq"]).select("doc_id", (F.col("ahead") + F.col("inside")).alias("start"), "n_tokens", "ids")
+    docs = shards.select("part", "inside", "shard").mapInArrow(run, "part long, doc_id long, inside long, n_tokens long, ids binary")
+    # one row for each task that wrote, a number that the session's shuffle partitions bound
+    return docs.join(F.broadcast(parts.select("part", "ahead")), "part").select("doc_id", (F.col("ahead") + F.col("inside")).alias("start"), "n_tokens", "ids")
 
 
 def through_files(docs: DataFrame, path: str, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:

@@ -108,6 +108,8 @@ class Mix:
         spans = spans.withColumn("ahead", F.sum("m").over(Window.partitionBy("s").orderBy("span")) - F.col("m")).drop("m")
         rows = rows.withColumn("inside", F.sum("n").over(Window.partitionBy("s", "span").orderBy("shard").rowsBetween(Window.unboundedPreceding, 0)) - F.col("n"))
         rows = rows.join(spans, ["s", "span"]).where("n > 0").withColumn("from", F.col("ahead") + F.col("inside"))
+        # a set number of partitions: the permutation is far dearer than these rows' bytes tell adaptive execution
+        rows = rows.repartition(int(rows.sparkSession.conf.get("spark.sql.shuffle.partitions")), "s", "shard")
         slots = rows.select("shard", "s", "n_blocks", F.explode(F.sequence(F.col("from"), F.col("from") + F.col("n") - 1)).alias("slot"))
         slots = slots.where(F.col("slot") < MOST_EPOCHS * F.col("n_blocks")).withColumn("epoch", F.floor(F.col("slot") / F.col("n_blocks")).cast("long"))
         block = permuted(F.pmod(F.col("slot"), F.col("n_blocks")), F.col("n_blocks"), F.lit(seed), F.col("s"), F.col("epoch"))

@@ -95,5 +95,13 @@ def local_roots(n: int, left: np.ndarray, right: np.ndarray) -> np.ndarray:
     return root
 
 
-def stable_id(*cols) -> "F.Column":
-    return F.xxhash64(*cols)
+def sampled(rows: DataFrame, limit: int, *key) -> DataFrame:
+    """About limit rows, at most limit, chosen by a hash of key columns; few more than that leave the executors.
+
+    A count gives the share of hashes that is wanted, so tasks send that share and not limit rows each.
+    """
+    n = rows.count()
+    mark = F.pmod(F.xxhash64(*key), F.lit(1 << 32))
+    share = min(1.0, 1.1 * limit / max(n, 1))
+    some = rows if share >= 1.0 else rows.where(mark < int(share * (1 << 32)))
+    return some.orderBy(mark, *key).limit(limit)

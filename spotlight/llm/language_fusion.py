@@ -12,7 +12,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import cut
+from .common import cut, sampled
 
 BUCKETS = 1 << 15
 TRAIN_ROWS = 2000  # labelled rows that the text model is fitted on, at most
@@ -49,9 +49,11 @@ class TextModel:
 
 
 def fit(rows: DataFrame, text: str = "text", label: str = "label") -> TextModel:
-    """Text model of at most TRAIN_ROWS labelled rows, those of least hash."""
+    """Text model of at most TRAIN_ROWS labelled rows, chosen by a hash."""
     some = rows.where(F.col(label).isNotNull() & F.col(text).isNotNull() & (F.length(text) <= TRAIN_CHARS) & (F.length(text) > 0))
-    some = some.select(F.col(text).cast("binary").alias("t"), F.col(label).alias("l")).orderBy(F.xxhash64("t"), "l").limit(TRAIN_ROWS).collect()
+    keys = [c for c in ("key", "doc_id", "page_id") if c in some.columns][:1]
+    some = some.select(F.col(text).cast("binary").alias("t"), F.col(label).alias("l"), *[F.col(c).alias("k") for c in keys])
+    some = sampled(some, TRAIN_ROWS, *(["k"] if keys else []), "t", "l").collect()
     return TextModel([bytes(r["t"]) for r in some], [r["l"] for r in some])
 
 

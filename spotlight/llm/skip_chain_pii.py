@@ -18,9 +18,11 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .common import sampled
+
 KINDS = ("email", "ip", "card", "phone")
 OUTSIDE = 0
-FIT_ROWS = 3000  # rows with candidate tokens that the weights are fitted on, at most
+FIT_ROWS = 1000  # rows with candidate tokens that the weights are fitted on, at most
 FIT_CHARS = 50_000  # longer rows are left out of the fitting sample (all are scanned whole)
 HASHED = 1 << 12
 SKIP_BONUS = 2.5
@@ -236,10 +238,10 @@ def skips(tokens: list[str]) -> list[tuple[int, int]]:
     return out
 
 
-def fit(docs: DataFrame, text_col: str = "text") -> Field:
-    """Field fitted on at most FIT_ROWS rows with an @ or a long digit run, those of least hash."""
-    some = docs.select(F.col(text_col).cast("string").alias("t")).where((F.length("t") <= FIT_CHARS) & F.col("t").rlike("@|[0-9]{4}"))
-    return Field.fit([r["t"] for r in some.orderBy(F.xxhash64("t"), F.length("t")).limit(FIT_ROWS).collect()])
+def fit(docs: DataFrame, text_col: str = "text", id_col: str = "doc_id") -> Field:
+    """Field fitted on at most FIT_ROWS rows with an @ or a long digit run, chosen by a hash."""
+    some = docs.select(F.col(id_col).cast("long").alias("k"), F.col(text_col).cast("string").alias("t")).where((F.length("t") <= FIT_CHARS) & F.col("t").rlike("@|[0-9]{4}"))
+    return Field.fit([r["t"] for r in sampled(some, FIT_ROWS, "k", "t").collect()])
 
 
 def find(docs: DataFrame, field: Field | None = None, id_col: str = "doc_id", text_col: str = "text", masked: bool = False, keep: list[str] | None = None) -> DataFrame:
@@ -248,7 +250,7 @@ def find(docs: DataFrame, field: Field | None = None, id_col: str = "doc_id", te
     keep: other columns to carry. A null text counts as empty (and stays null when masked); null and repeated ids are
     kept; an empty table gives no rows. Whole texts are read, one at a time, so memory is bounded by the longest.
     """
-    field = field or fit(docs, text_col)
+    field = field or fit(docs, text_col, id_col)
     keep = keep or []
 
     def run(batches):

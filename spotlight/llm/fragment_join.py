@@ -23,8 +23,8 @@ from .common import components, cut, local_roots, release
 
 FRAGMENTS = 4
 BLOCK = 128
-RANGE_GRAMS = 2_000_000
-CACHE_WORDS = 300_000
+RANGE_GRAMS = 1_000_000
+CACHE_WORDS = 100_000
 NO_ID = -(2**63)
 _words: dict[bytes, int] = {}
 
@@ -113,7 +113,7 @@ def mixed(x: np.ndarray, salt: int) -> np.ndarray:
         return x ^ (x >> np.uint64(29))
 
 
-def text_slices(column, most: int = 4_000_000, rows: int = 4096):
+def text_slices(column, most: int = 3_000_000, rows: int = 4096):
     """(first row, byte texts) of parts of a binary column, each of bounded size."""
     part, size, first = [], 0, 0
     for k, cell in enumerate(column):

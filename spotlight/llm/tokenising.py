@@ -12,9 +12,10 @@ import re
 
 import numpy as np
 
-CACHE_PIECES = 400_000
+CACHE_PIECES = 300_000
+KEPT_LENGTH = 8
 ODD_BREAKS = re.compile(r"[\x1c-\x1f]")
-ODD_ENDS = re.compile(r"^[\x85\u200b\ufeff\u180e]|[\x85\u200b\ufeff\u180e]$")
+ODD_ENDS = "\x85\u200b\ufeff\u180e"
 
 
 class Encoder:
@@ -32,6 +33,7 @@ class Encoder:
         size = self.tool.get_vocab_size()
         names = [self.tool.id_to_token(i) or "" for i in range(size)]
         # a piece's first id begins with the byte-level space sign, or its last one with the end-of-word sign
+        self.line = self.tool.token_to_id("Ċ")
         self.edge = np.array([x.endswith("</w>") if self.lower else x.startswith("Ġ") for x in names])
 
     def whole(self, text: str) -> bytes:
@@ -48,42 +50,80 @@ class Encoder:
         if self.lower:
             return True
         bare = piece[1:] if piece[:1] == " " else piece
-        return bool(bare) and bare == bare.strip() and not ODD_ENDS.search(bare)
-
-    def joined(self, some: list[str], edges: int) -> None:
-        """Encode pieces in one go; each has so many ids at an edge, which tells where it ends."""
+        return bool(bare) and bare == bare.strip() and bare[0] not in ODD_ENDS and bare[-1] not in ODD_ENDS
+
+    def parts(self, piece: str) -> tuple[str, ...]:
+        """The piece cut further where the pre-tokenizer surely cuts: at line breaks and before final punctuation."""
+        if not self.lower and "\n" in piece:
+            lines = piece.split("\n")
+            if all(map(self.safe, lines)):
+                out = self.parts(lines[0])
+                for x in lines[1:]:
+                    out += ("\n", *self.parts(x))
+                return out
+            return (piece,)
+        stem = piece.rstrip(".,;:!?")
+        if len(stem) < len(piece) and (stem if self.lower else stem.lstrip(" ")).isalpha():
+            return stem, piece[len(stem) :]
+        return (piece,)
+
+    def joined(self, some: list[str], split_at) -> None:
+        """Encode strings in one go; split_at finds the bounds of their ids, one more than strings."""
         for k in range(0, len(some), 4000):
             part = some[k : k + 4000]
-            ids = np.array(self.tool.encode((" " if self.lower else "").join(part), add_special_tokens=False).ids, "<u4")
-            at = np.flatnonzero(self.edge[ids])
-            at = np.r_[0, at[edges - 1 :: edges] + 1] if self.lower else np.r_[at, len(ids)]
-            if len(at) != len(part) + 1 or at[0] != 0 or at[-1] != len(ids):
+            glue = " " if self.lower else "" if part[0][0] == " " else "\n"
+            ids = np.array(self.tool.encode(glue.join(part), add_special_tokens=False).ids, "<u4")
+            at, skip = split_at(ids)
+            if len(at) != len(part) + 1 or at[0] != 0 or at[-1] - skip != len(ids):
                 self.cache.update((x, self.whole(x)) for x in part)
                 continue
             raw, ends = ids.tobytes(), (at * 4).tolist()
-            self.cache.update(zip(part, (raw[i:j] for i, j in zip(ends, ends[1:]))))
+            self.cache.update(zip(part, (raw[i : j - 4 * skip] for i, j in zip(ends, ends[1:]))))
 
     def learn(self, new: list[str]) -> None:
-        good = [x for x in new if self.safe(x)]
-        if len(good) < len(new):
-            self.cache.update((x, None) for x in set(new) - set(good))
+        cache, made = self.cache, {}
+        k = 0 if self.lower else 1
+        plain = {x for x in new if x[k:].isalpha() and (self.lower or x[0] == " ")}
+        atoms = set(plain)
+        for x in new:
+            if x in plain:
+                continue
+            if x[-1:] in (".", ",") and x[k:-1].isalpha() and (self.lower or x[0] == " "):
+                made[x] = (x[:-1], x[-1])
+                atoms.update(made[x])
+                continue
+            if not self.safe(x):
+                cache[x] = None
+                continue
+            p = self.parts(x)
+            if len(p) > 1:
+                made[x] = p
+            atoms.update(p)
+        atoms = [x for x in atoms if x not in cache]
         if self.lower:
-            plain = [x for x in good if x.isalpha()]
-            ended = [x for x in good if x[-1] in ".,;:!?" and x[:-1].isalpha()]
-            self.joined(plain, 1)
-            self.joined(ended, 2)
+            easy = [x for x in atoms if x.isalpha()]
+            self.joined(easy, lambda ids: (np.r_[0, np.flatnonzero(self.edge[ids]) + 1], 0))
         else:
-            plain, ended = [x for x in good if x[0] == " "], []
-            self.joined(plain, 1)
-        if len(plain) + len(ended) < len(good):
-            rest = list(set(good).difference(plain, ended))
+            easy = [x for x in atoms if x[0] == " " and x != " "]
+            self.joined(easy, lambda ids: (np.r_[np.flatnonzero(self.edge[ids]), len(ids)], 0))
+            bare = [x for x in atoms if x[0] != " " and x.isalpha()]
+            self.joined(bare, lambda ids: (np.r_[0, np.flatnonzero(ids == self.line) + 1, len(ids) + 1], 1))
+            easy += bare
+        if len(easy) < len(atoms):
+            rest = list(set(atoms).difference(easy))
             for x, e in zip(rest, self.tool.encode_batch_fast(rest, add_special_tokens=False)):
-                self.cache[x] = np.array(e.ids, "<u4").tobytes()
+                cache[x] = np.array(e.ids, "<u4").tobytes()
+        for x, p in made.items():
+            # a part that is no safe piece of a text is still encoded alone here
+            cache[x] = b"".join(self.whole(a) if cache[a] is None else cache[a] for a in p)
 
     def ids(self, texts: list[str | None]) -> list[bytes]:
         cut = [self.pieces(t) if t and not (self.lower and ODD_BREAKS.search(t)) else None for t in texts]
         if len(self.cache) > CACHE_PIECES:
-            self.cache.clear()
+            # the short pieces are the frequent ones
+            self.cache = {k: v for k, v in self.cache.items() if len(k) <= KEPT_LENGTH}
+            if len(self.cache) > CACHE_PIECES // 2:
+                self.cache = {}
         want: set[str] = set()
         for p in cut:
             if p:

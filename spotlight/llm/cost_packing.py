@@ -15,7 +15,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .tokenising import by_bytes, encoder
+from .tokenising import by_bytes, by_rows, encoder
 
 SEQUENCE = 2048
 BLOCK_TOKENS = 2_097_152
@@ -101,15 +101,15 @@ def pack(docs: DataFrame, path: str, id_col: str = "doc_id", text_col: str = "te
             ids.clear()
 
         for batch in batches:
-            names, texts = batch.column(0).to_pylist(), batch.column(1).to_pylist()
-            for i, j in by_bytes(texts):
-                for name, raw in zip(names[i:j], enc.ids(texts[i:j])):
-                    raw += end
-                    ids.append((name, raw))
-                    held += len(raw) // 4
-                if held >= BLOCK_TOKENS:
-                    yield from flush()
-                    held = 0
+            for names, texts in by_rows(batch):
+                for i, j in by_bytes(texts):
+                    for name, raw in zip(names[i:j], enc.ids(texts[i:j])):
+                        raw += end
+                        ids.append((name, raw))
+                        held += len(raw) // 4
+                    if held >= BLOCK_TOKENS:
+                        yield from flush()
+                        held = 0
         if ids:
             yield from flush()
 

@@ -18,11 +18,11 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import scratch
-from .tokenising import by_bytes, encoder
+from .tokenising import by_bytes, by_rows, encoder
 
 MAGIC = b"EFTK"
 HEAD = struct.Struct("<4sIIQQIQ")  # magic, bytes an id, low bits, documents, tokens, flags, bytes of the high part
-SHARD_TOKENS = 4_000_000
+SHARD_TOKENS = 1_000_000
 SUPER = 512
 
 
@@ -123,15 +123,15 @@ def write(docs: DataFrame, path: str, out: str, id_col: str = "doc_id", text_col
             return row
 
         for batch in batches:
-            keys, texts = batch.column(0).to_pylist(), batch.column(1).to_pylist()
-            for i, j in by_bytes(texts):
-                for k, raw in zip(keys[i:j], enc.ids(texts[i:j])):
-                    names.append(k)
-                    ids.append(raw + end)
-                    held += len(raw) // 4 + 1
-                    if held >= SHARD_TOKENS:
-                        yield flush()
-                        held = 0
+            for keys, texts in by_rows(batch):
+                for i, j in by_bytes(texts):
+                    for k, raw in zip(keys[i:j], enc.ids(texts[i:j])):
+                        names.append(k)
+                        ids.append(raw + end)
+                        held += len(raw) // 4 + 1
+                        if held >= SHARD_TOKENS:
+                            yield flush()
+                            held = 0
         if names:
             yield flush()
 

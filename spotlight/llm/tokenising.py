@@ -1,25 +1,34 @@
 """Exact token ids of the tokenizers library at several times its speed on repetitive text.
 
 Texts are cut where the pre-tokenizer always cuts (before a single space between two
-non-space characters; for the lower-casing vocabulary at any white space), each distinct
-piece is encoded by the library once and kept in a bounded cache, and a text's ids are
-the concatenation of its pieces' ids. A text in which the cut could matter is encoded whole.
+non-space characters and around a line break between two of them; for the lower-casing
+vocabulary at any white space), each distinct piece is encoded by the library once and kept
+in a bounded cache, and a text's ids are the concatenation of its pieces' ids. A text in
+which the cut could matter is encoded whole.
 """
 
 from __future__ import annotations
 
 import re
+from unicodedata import normalize
 
 import numpy as np
 
 CACHE_PIECES = 300_000
-KEPT_LENGTH = 8
+ENCODED_AT_ONCE = 500
+SLICE = 2_000_000
+STOPS = ".,;:!?"
+BARE = "\x1f"  # begins a piece that no space precedes; a text that holds it is encoded whole
 ODD_BREAKS = re.compile(r"[\x1c-\x1f]")
-ODD_ENDS = "\x85\u200b\ufeff\u180e"
+ODD_ENDS = "\x85" + chr(0x200B) + chr(0xFEFF) + chr(0x180E)
 
 
 class Encoder:
-    """Encoder(path).ids(texts) -> little-endian unsigned 32-bit ids of each text, as bytes."""
+    """Encoder(path).ids(texts) -> little-endian unsigned 32-bit ids of each text, as bytes.
+
+    Pieces of the byte-level vocabulary stand for themselves after a space, those that begin with BARE for the rest of
+    them; pieces of the lower-casing vocabulary are words.
+    """
 
     def __init__(self, path: str):
         from tokenizers import Tokenizer
@@ -29,106 +38,104 @@ class Encoder:
         self.tool.no_padding()
         self.tool.no_truncation()
         self.lower = '"type":"Lowercase"' in self.tool.to_str().replace(" ", "")
-        self.cache: dict[str, bytes] = {}
+        self.mark = "" if self.lower else BARE
+        self.cache: dict[str, bytes | None] = {}
         size = self.tool.get_vocab_size()
         names = [self.tool.id_to_token(i) or "" for i in range(size)]
         # a piece's first id begins with the byte-level space sign, or its last one with the end-of-word sign
         self.line = self.tool.token_to_id("Ċ")
         self.edge = np.array([x.endswith("</w>") if self.lower else x.startswith("Ġ") for x in names])
 
+    def encoded(self, some: list[str]) -> list[np.ndarray]:
+        return [np.array(e.ids, "<u4") for e in self.tool.encode_batch_fast(some, add_special_tokens=False)]
+
     def whole(self, text: str) -> bytes:
-        return np.array(self.tool.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
+        return self.encoded([text])[0].tobytes()
 
-    def pieces(self, text: str) -> list[str]:
+    def pieces(self, text: str) -> list[str] | None:
+        """Pieces of a text, or None where it can't be cut."""
         if self.lower:
-            return text.split()
-        first, *rest = text.split(" ")
-        return [first, *[" " + x for x in rest]]
+            return None if ODD_BREAKS.search(text) else text.split()
+        if BARE in text:
+            return None
+        if "\n" in text and "\n\n" not in text and " \n" not in text and "\n " not in text and text[0] != "\n" and text[-1] != "\n":
+            text = text.replace("\n", f" {BARE}\n {BARE}")
+        return (BARE + text).split(" ")
+
+    def text_of(self, piece: str) -> str:
+        if self.lower:
+            return piece
+        return piece[1:] if piece[:1] == BARE else " " + piece
 
     def safe(self, piece: str) -> bool:
         """Whether cuts at both ends of the piece are cuts of the pre-tokenizer too."""
-        if self.lower:
+        if self.lower or piece == BARE + "\n":
             return True
-        bare = piece[1:] if piece[:1] == " " else piece
+        bare = piece[1:] if piece[:1] == BARE else piece
         return bool(bare) and bare == bare.strip() and bare[0] not in ODD_ENDS and bare[-1] not in ODD_ENDS
 
-    def parts(self, piece: str) -> tuple[str, ...]:
-        """The piece cut further where the pre-tokenizer surely cuts: at line breaks and before final punctuation."""
-        if not self.lower and "\n" in piece:
-            lines = piece.split("\n")
-            if all(map(self.safe, lines)):
-                out = self.parts(lines[0])
-                for x in lines[1:]:
-                    out += ("\n", *self.parts(x))
-                return out
-            return (piece,)
-        stem = piece.rstrip(".,;:!?")
-        if len(stem) < len(piece) and (stem if self.lower else stem.lstrip(" ")).isalpha():
-            return stem, piece[len(stem) :]
-        return (piece,)
-
-    def joined(self, some: list[str], split_at) -> None:
-        """Encode strings in one go; split_at finds the bounds of their ids, one more than strings."""
-        for k in range(0, len(some), 4000):
-            part = some[k : k + 4000]
-            glue = " " if self.lower else "" if part[0][0] == " " else "\n"
-            ids = np.array(self.tool.encode(glue.join(part), add_special_tokens=False).ids, "<u4")
-            at, skip = split_at(ids)
-            if len(at) != len(part) + 1 or at[0] != 0 or at[-1] - skip != len(ids):
-                self.cache.update((x, self.whole(x)) for x in part)
-                continue
-            raw, ends = ids.tobytes(), (at * 4).tolist()
-            self.cache.update(zip(part, (raw[i : j - 4 * skip] for i, j in zip(ends, ends[1:]))))
-
-    def learn(self, new: list[str]) -> None:
-        cache, made = self.cache, {}
-        k = 0 if self.lower else 1
-        plain = {x for x in new if x[k:].isalpha() and (self.lower or x[0] == " ")}
-        atoms = set(plain)
-        for x in new:
-            if x in plain:
-                continue
-            if x[-1:] in (".", ",") and x[k:-1].isalpha() and (self.lower or x[0] == " "):
-                made[x] = (x[:-1], x[-1])
-                atoms.update(made[x])
-                continue
-            if not self.safe(x):
-                cache[x] = None
-                continue
-            p = self.parts(x)
-            if len(p) > 1:
-                made[x] = p
-            atoms.update(p)
-        atoms = [x for x in atoms if x not in cache]
+    def joined(self, some: list[str], glue: str, split_at) -> None:
+        """Encode words in a few texts; split_at(ids) finds the bounds of their ids, one more than words, and what to leave out."""
+        for k in range(0, len(some), 8 * ENCODED_AT_ONCE):
+            parts = [some[i : i + ENCODED_AT_ONCE] for i in range(k, min(k + 8 * ENCODED_AT_ONCE, len(some)), ENCODED_AT_ONCE)]
+            for part, ids in zip(parts, self.encoded([(glue if glue == " " and not self.lower else "") + glue.join(p) for p in map(self.words, parts)])):
+                at, skip = split_at(ids)
+                if len(at) != len(part) + 1 or at[0] != 0 or at[-1] - skip != len(ids):
+                    self.cache.update((x, self.whole(self.text_of(x))) for x in part)
+                    continue
+                raw, ends = ids.tobytes(), (at * 4).tolist()
+                if skip:
+                    self.cache.update(zip(part, [raw[i : j - 4 * skip] for i, j in zip(ends, ends[1:])]))
+                else:
+                    self.cache.update(zip(part, [raw[i:j] for i, j in zip(ends, ends[1:])]))
+
+    def words(self, some: list[str]) -> list[str]:
+        return [x[1:] for x in some] if some[0][0] == BARE else some
+
+    def learn(self, new: set[str]) -> None:
+        """Put pieces that are not in the cache there; None for a piece at which a cut could matter."""
+        cache, mark = self.cache, self.mark
+        plain = {x for x in new if x.isalpha()}
+        bare, ended, odd = set(), [], []
+        for x in new.difference(plain):
+            stem = x.rstrip(STOPS)
+            if stem.isalpha() and (stem[-1] < "\u0130" or not self.lower or normalize("NFC", stem[-1].lower())[-1].isalpha()):
+                plain.add(stem)
+                ended.append(x)
+            elif mark and stem[:1] == mark and stem[1:].isalpha():
+                bare.add(stem)
+                if len(stem) < len(x):
+                    ended.append(x)
+            else:
+                odd.append(x)
+        plain, bare = list(plain.difference(cache)), list(bare.difference(cache))
         if self.lower:
-            easy = [x for x in atoms if x.isalpha()]
-            self.joined(easy, lambda ids: (np.r_[0, np.flatnonzero(self.edge[ids]) + 1], 0))
+            self.joined(plain, " ", lambda ids: (np.r_[0, np.flatnonzero(self.edge[ids]) + 1], 0))
         else:
-            easy = [x for x in atoms if x[0] == " " and x != " "]
-            self.joined(easy, lambda ids: (np.r_[np.flatnonzero(self.edge[ids]), len(ids)], 0))
-            bare = [x for x in atoms if x[0] != " " and x.isalpha()]
-            self.joined(bare, lambda ids: (np.r_[0, np.flatnonzero(ids == self.line) + 1, len(ids) + 1], 1))
-            easy += bare
-        if len(easy) < len(atoms):
-            rest = list(set(atoms).difference(easy))
-            for x, e in zip(rest, self.tool.encode_batch_fast(rest, add_special_tokens=False)):
-                cache[x] = np.array(e.ids, "<u4").tobytes()
-        for x, p in made.items():
-            # a part that is no safe piece of a text is still encoded alone here
-            cache[x] = b"".join(self.whole(a) if cache[a] is None else cache[a] for a in p)
+            self.joined(plain, " ", lambda ids: (np.r_[np.flatnonzero(self.edge[ids]), len(ids)], 0))
+            self.joined(bare, "\n", lambda ids: (np.r_[0, np.flatnonzero(ids == self.line) + 1, len(ids) + 1], 1))
+        stops = {mark + x[len(x.rstrip(STOPS)) :] for x in ended}.difference(cache)
+        rest = [x for x in odd if self.safe(x)]
+        rest += stops.difference(rest)
+        cache.update(zip(odd, [None] * len(odd)))
+        for k in range(0, len(rest), 1000):
+            part = rest[k : k + 1000]
+            cache.update((x, ids.tobytes()) for x, ids in zip(part, self.encoded([self.text_of(x) for x in part])))
+        for x in ended:
+            stem = x.rstrip(STOPS)
+            cache[x] = cache[stem] + cache[mark + x[len(stem) :]]
 
     def ids(self, texts: list[str | None]) -> list[bytes]:
-        cut = [self.pieces(t) if t and not (self.lower and ODD_BREAKS.search(t)) else None for t in texts]
-        if len(self.cache) > CACHE_PIECES:
-            # the short pieces are the frequent ones
-            self.cache = {k: v for k, v in self.cache.items() if len(k) <= KEPT_LENGTH}
-            if len(self.cache) > CACHE_PIECES // 2:
-                self.cache = {}
+        cut = [self.pieces(t) if t else None for t in texts]
         want: set[str] = set()
         for p in cut:
             if p:
                 want.update(p)
-        self.learn([x for x in want if x not in self.cache])
+        if len(self.cache) > CACHE_PIECES:
+            # what these texts use again is what is frequent
+            old, self.cache = self.cache, {}
+            self.cache.update((x, old[x]) for x in want if x in old)
+        self.learn(want.difference(self.cache))
         get, out = self.cache.__getitem__, []
         for t, p in zip(texts, cut):
             try:
@@ -151,7 +158,14 @@ def encoder(path: str) -> Encoder:
     return _kept[path]
 
 
-def by_bytes(texts: list, most: int = 4_000_000):
+def by_rows(batch, most: int = 512):
+    """(ids, texts) lists of short runs of an Arrow batch, so that few texts are held as Python objects at once."""
+    for k in range(0, batch.num_rows, most):
+        part = batch.slice(k, most)
+        yield part.column(0).to_pylist(), part.column(1).to_pylist()
+
+
+def by_bytes(texts: list, most: int = SLICE):
     """Slices (i, j) of a batch of at most so many characters, one text at least."""
     i = size = 0
     for j, t in enumerate(texts):

@@ -14,7 +14,7 @@ from unicodedata import normalize
 
 import numpy as np
 
-CACHE_PIECES = 300_000
+CACHE_PIECES = 1_000_000
 ENCODED_AT_ONCE = 500
 SLICE = 2_000_000
 STOPS = ".,;:!?"
@@ -96,16 +96,21 @@ class Encoder:
         """Put pieces that are not in the cache there; None for a piece at which a cut could matter."""
         cache, mark = self.cache, self.mark
         plain = {x for x in new if x.isalpha()}
-        bare, ended, odd = set(), [], []
+        bare, odd = set(), []
+        ended, stems, stops = [], [], []
         for x in new.difference(plain):
             stem = x.rstrip(STOPS)
             if stem.isalpha() and (stem[-1] < "\u0130" or not self.lower or normalize("NFC", stem[-1].lower())[-1].isalpha()):
                 plain.add(stem)
                 ended.append(x)
+                stems.append(stem)
+                stops.append(mark + x[len(stem) :])
             elif mark and stem[:1] == mark and stem[1:].isalpha():
                 bare.add(stem)
                 if len(stem) < len(x):
                     ended.append(x)
+                    stems.append(stem)
+                    stops.append(mark + x[len(stem) :])
             else:
                 odd.append(x)
         plain, bare = list(plain.difference(cache)), list(bare.difference(cache))
@@ -114,23 +119,20 @@ class Encoder:
         else:
             self.joined(plain, " ", lambda ids: (np.r_[np.flatnonzero(self.edge[ids]), len(ids)], 0))
             self.joined(bare, "\n", lambda ids: (np.r_[0, np.flatnonzero(ids == self.line) + 1, len(ids) + 1], 1))
-        stops = {mark + x[len(x.rstrip(STOPS)) :] for x in ended}.difference(cache)
         rest = [x for x in odd if self.safe(x)]
-        rest += stops.difference(rest)
+        rest += set(stops).difference(cache, rest)
         cache.update(zip(odd, [None] * len(odd)))
         for k in range(0, len(rest), 1000):
             part = rest[k : k + 1000]
             cache.update((x, ids.tobytes()) for x, ids in zip(part, self.encoded([self.text_of(x) for x in part])))
-        for x in ended:
-            stem = x.rstrip(STOPS)
-            cache[x] = cache[stem] + cache[mark + x[len(stem) :]]
+        for x, stem, stop in zip(ended, stems, stops):
+            cache[x] = cache[stem] + cache[stop]
 
     def ids(self, texts: list[str | None]) -> list[bytes]:
         cut = [self.pieces(t) if t else None for t in texts]
         want: set[str] = set()
-        for p in cut:
-            if p:
-                want.update(p)
+        for p in filter(None, cut):
+            want.update(p)
         if len(self.cache) > CACHE_PIECES:
             # what these texts use again is what is frequent
             old, self.cache = self.cache, {}
@@ -158,7 +160,7 @@ def encoder(path: str) -> Encoder:
     return _kept[path]
 
 
-def by_rows(batch, most: int = 512):
+def by_rows(batch, most: int = 1024):
     """(ids, texts) lists of short runs of an Arrow batch, so that few texts are held as Python objects at once."""
     for k in range(0, batch.num_rows, most):
         part = batch.slice(k, most)

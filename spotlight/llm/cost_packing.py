@@ -15,7 +15,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .tokenising import by_bytes, by_rows, encoder
+from .tokenising import LARGE_CACHE, by_bytes, by_rows, encoder
 
 SEQUENCE = 2048
 BLOCK_TOKENS = 2_097_152
@@ -60,10 +60,10 @@ def assign(lengths: list[int], size: int = SEQUENCE, linear: float = LINEAR, qua
     return out, n
 
 
-def pack(docs: DataFrame, path: str, id_col: str = "doc_id", text_col: str = "text", size: int = SEQUENCE, end_id: int = END_ID) -> DataFrame:
+def pack(docs: DataFrame, path: str, id_col: str = "doc_id", text_col: str = "text", size: int = SEQUENCE, end_id: int = END_ID, cache: int = LARGE_CACHE) -> DataFrame:
     """One row per piece: doc_id, start, length, ids (bytes, little-endian 32 bits), doc_tokens, sequence_id, offset, row.
 
-    path: a tokenizers file. A null text counts as empty (its end id alone is packed), a null or repeated
+    path: a tokenizers file; cache: pieces of text that a Python worker keeps encoded. A null text counts as empty (its end id alone is packed), a null or repeated
     doc_id is kept as it is (row tells rows of one document apart), other columns are ignored, an empty
     table gives no rows. sequence_id is unique: partition number times 2**33 plus a count.
     """
@@ -72,7 +72,7 @@ def pack(docs: DataFrame, path: str, id_col: str = "doc_id", text_col: str = "te
     def run(batches):
         import pyarrow as pa
 
-        enc = encoder(path)
+        enc = encoder(path, cache)
         base = TaskContext.get().partitionId() << 33
         ids: list[tuple] = []
         held = sequences = rows = 0

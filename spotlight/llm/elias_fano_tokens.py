@@ -18,7 +18,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import scratch
-from .tokenising import by_bytes, by_rows, encoder
+from .tokenising import LARGE_CACHE, by_bytes, by_rows, encoder
 
 MAGIC = b"EFTK"
 HEAD = struct.Struct("<4sIIQQIQ")  # magic, bytes an id, low bits, documents, tokens, flags, bytes of the high part
@@ -108,7 +108,7 @@ def write(docs: DataFrame, path: str, out: str, id_col: str = "doc_id", text_col
     def run(batches):
         import pyarrow as pa
 
-        enc, part, seq, before = encoder(path), TaskContext.get().partitionId(), 0, 0
+        enc, part, seq, before = encoder(path, LARGE_CACHE), TaskContext.get().partitionId(), 0, 0
         narrow = len(enc.edge) <= 65536
         end = np.array([end_id], "<u4").tobytes()
         names, ids, held = [], [], 0

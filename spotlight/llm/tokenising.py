@@ -14,9 +14,10 @@ from unicodedata import normalize
 
 import numpy as np
 
-CACHE_PIECES = 1_000_000
+CACHE_PIECES = 300_000
+LARGE_CACHE = 1_000_000  # some 200 MB in a Python worker
 ENCODED_AT_ONCE = 500
-SLICE = 2_000_000
+SLICE = 1_000_000
 STOPS = ".,;:!?"
 BARE = "\x1f"  # begins a piece that no space precedes; a text that holds it is encoded whole
 ODD_BREAKS = re.compile(r"[\x1c-\x1f]")
@@ -39,6 +40,7 @@ class Encoder:
         self.tool.no_truncation()
         self.lower = '"type":"Lowercase"' in self.tool.to_str().replace(" ", "")
         self.mark = "" if self.lower else BARE
+        self.most = CACHE_PIECES
         self.cache: dict[str, bytes | None] = {}
         size = self.tool.get_vocab_size()
         names = [self.tool.id_to_token(i) or "" for i in range(size)]
@@ -133,7 +135,7 @@ class Encoder:
         want: set[str] = set()
         for p in filter(None, cut):
             want.update(p)
-        if len(self.cache) > CACHE_PIECES:
+        if len(self.cache) > self.most:
             # what these texts use again is what is frequent
             old, self.cache = self.cache, {}
             self.cache.update((x, old[x]) for x in want if x in old)
@@ -150,17 +152,18 @@ class Encoder:
 _kept: dict[str, Encoder] = {}
 
 
-def encoder(path: str) -> Encoder:
-    """One encoder for each file and Python worker."""
+def encoder(path: str, most: int = CACHE_PIECES) -> Encoder:
+    """One encoder for each file and Python worker, which keeps about so many pieces."""
     import os
 
     os.environ["TOKENIZERS_PARALLELISM"] = "false"
     if path not in _kept:
         _kept[path] = Encoder(path)
+    _kept[path].most = most
     return _kept[path]
 
 
-def by_rows(batch, most: int = 1024):
+def by_rows(batch, most: int = 512):
     """(ids, texts) lists of short runs of an Arrow batch, so that few texts are held as Python objects at once."""
     for k in range(0, batch.num_rows, most):
         part = batch.slice(k, most)

@@ -40,7 +40,7 @@ def test_components(spark):
 
 
 # tokenising
-ODD = ["", " a  b ", "x\n\ny", "a<|endoftext|> b it's'll 12 3½ ²", "ＡÅ é́ x", "\x1ca b", "don't stop\tme", "ΑΣ σας İI", "foo.bar, baz!?", "  ", "\n", "日本語 テスト", "a​b 😀 😀😀", "_x_ y_", "ﬁ ǅ", "one.\ntwo, three.\n\nfour", "a .. b", " , ", "<|startoftext|>x <|endoftext|>."]
+ODD = ["", " a  b ", "x\n\ny", "a<|endoftext|> b it's'll 12 3½ ²", "ＡÅ é́ x", "\x1ca b", "don't stop\tme", "ΑΣ σας İI", "foo.bar, baz!?", "  ", "\n", "日本語 テスト", "a​b 😀 😀😀", "_x_ y_", "ﬁ ǅ", "one.\ntwo, three.\n\nfour", "a .. b", " , ", "<|startoftext|>x <|endoftext|>.", "x \n y", "\nq w\n e", "a\x1fb c", "\u0130\u0130. x", "\u0958. \u0958, x", "end.\n", "\n\nq"]
 
 
 @pytest.mark.parametrize("name", ["byte_bpe_50k.json", "word_bpe_49k.json"])

@@ -5,6 +5,10 @@ pass) and compares each with the next WINDOW vectors by cosine in double precisi
 to components. The number of passes grows with the rows so that a pair at the threshold meets in some window with the
 stated chance. Equal vectors are one class that is compared once. Within a component, links are then counted exactly by
 products of blocks, so a dense group loses none of its links to the window's bound.
+
+The chance holds for any data: a pair that shares the key prefix of a pass is compared, in the window where the run of
+rows with that prefix fits in it, else by products of blocks of the crowded run. Angles in a sample tell how crowded runs
+of each prefix length will be and so which length is cheapest; the passes follow from the length.
 """
 
 from __future__ import annotations
@@ -16,7 +20,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import components, cut, local_roots
+from .common import components, cut, local_roots, sampled
 
 THRESHOLD = 0.9
 WINDOW = 128
@@ -24,15 +28,30 @@ BITS = 63
 RECALL = 0.995
 BLOCK = 512
 PASSES_AT_ONCE = 16
+SAMPLE = 2000  # vectors whose angles tell how crowded prefixes are (for the choice of their length only)
+ROW_COST = 512  # comparisons that cost as much as to send and sort one row
 
 
-def passes_for(rows: int, threshold: float = THRESHOLD, window: int = WINDOW, recall: float = RECALL) -> int:
-    """Passes after which a pair at the threshold has met in a window with chance recall: log2(rows / window) bits must agree."""
-    bits = max(1.0, math.log2(max(rows, 2) / window) + 1)
+def passes_for(bits: int, threshold: float = THRESHOLD, recall: float = RECALL) -> int:
+    """Passes after which a pair at the threshold has shared a key prefix of that many bits with chance recall."""
     once = (1 - math.acos(threshold) / math.pi) ** bits
     return max(4, math.ceil(math.log(1 - recall) / math.log(1 - once)))
 
 
+def prefix_bits(rows: int, agree: np.ndarray, threshold: float = THRESHOLD, window: int = WINDOW) -> int:
+    """Cheapest prefix length; agree has the chance per hash bit that two rows agree, for pairs of a sample.
+
+    The shortest one considered leaves unrelated vectors half a window to a prefix.
+    """
+    least = math.ceil(max(1.0, math.log2(max(rows, 2) / window) + 1))
+
+    def cost(bits: int) -> float:
+        mates = rows * float((agree**bits).mean()) if len(agree) else 0.0
+        return passes_for(bits, threshold) * (ROW_COST + window + max(0.0, mates - window) / 2)
+
+    return min(range(least, BITS + 1), key=cost)
+
+
 def planes(dim: int, turn: int) -> np.ndarray:
     return np.random.default_rng([20240229, dim, turn]).standard_normal((dim, BITS))
 
@@ -67,8 +86,8 @@ def valid(vectors: DataFrame, id_col: str, vec_col: str, kind: str) -> DataFrame
     return vectors.select(F.col(id_col).cast("long").alias("vec_id"), F.col(vec_col).alias("v")).mapInArrow(run, "vec_id long, dim int, raw binary")
 
 
-def window_links(classes: DataFrame, turns: range, kind: str, threshold: float, window: int) -> DataFrame:
-    """Edges (a, b) that span the verified pairs of these passes."""
+def hashed(classes: DataFrame, turns: range, kind: str, raw: bool = True) -> DataFrame:
+    """dim, turn, hash, node (and raw) of each class in each pass."""
 
     def keys(batches):
         import pyarrow as pa
@@ -85,7 +104,76 @@ def window_links(classes: DataFrame, turns: range, kind: str, threshold: float,
                     bits = (x @ planes(int(dim), turn)) > 0
                     key = (bits.astype(np.int64) << np.arange(BITS - 1, -1, -1)).sum(1)
                     m = len(at)
-                    yield pa.RecordBatch.from_arrays([pa.array(np.full(m, dim, np.int32)), pa.array(np.full(m, turn, np.int32)), pa.array(key), own, pa.array(part, pa.binary())], names=["dim", "turn", "hash", "node", "raw"])
+                    cols = [pa.array(np.full(m, dim, np.int32)), pa.array(np.full(m, turn, np.int32)), pa.array(key), own]
+                    yield pa.RecordBatch.from_arrays([*cols, *([pa.array(part, pa.binary())] if raw else [])], names=["dim", "turn", "hash", "node", *(["raw"] if raw else [])])
+
+    return classes.select("node", "dim", "raw").mapInArrow(keys, "dim int, turn int, hash long, node long" + ", raw binary" * raw)
+
+
+def agreement(classes: DataFrame, kind: str) -> np.ndarray:
+    """Chance per hash bit that two rows agree, for each pair of a sample (0 for vectors of unlike length)."""
+    some = sampled(classes.select("dim", "raw"), SAMPLE, "raw").collect()
+    dims = np.array([r["dim"] for r in some])
+    out = np.zeros((len(some), len(some)))
+    for d in np.unique(dims):
+        at = np.flatnonzero(dims == d)
+        x = unit([bytes(some[k]["raw"]) for k in at], kind)
+        out[np.ix_(at, at)] = 1 - np.arccos(np.clip(x @ x.T, -1, 1)) / np.pi
+    return out[np.triu_indices(len(some), 1)].astype(np.float32)
+
+
+def crowded_links(classes: DataFrame, turns: range, bits: int, kind: str, threshold: float, window: int) -> DataFrame | None:
+    """Edges (a, b) that span the verified pairs in runs of more than window rows with the same prefix; none without such runs."""
+
+    def compare(batches):
+        import pyarrow as pa
+
+        def links(rows):
+            """Spanning edges of whole groups of rows, each given by its group, side, node and raw."""
+            left, right = [np.zeros(0, np.int64)], [np.zeros(0, np.int64)]
+            starts = [0, *(k for k in range(1, len(rows)) if rows[k][0] != rows[k - 1][0]), len(rows)]
+            for one, two in zip(starts, starts[1:]):
+                x = unit([r[3] for r in rows[one:two]], kind)
+                far = sum(not r[1] for r in rows[one:two])
+                if far == len(x):
+                    i, j = np.nonzero(np.triu(x @ x.T >= threshold, 1))
+                else:
+                    i, j = np.nonzero(x[:far] @ x[far:].T >= threshold)
+                    j = j + far
+                left.append(one + i)
+                right.append(one + j)
+            root = local_roots(len(rows), np.concatenate(left), np.concatenate(right))
+            ends = [(rows[k][2], rows[int(root[k])][2]) for k in np.flatnonzero(root != np.arange(len(rows)))]
+            return pa.RecordBatch.from_arrays([pa.array([e[k] for e in ends], pa.int64()) for k in (0, 1)], names=["a", "b"])
+
+        held: list[tuple] = []
+        for batch in batches:
+            group = zip(*[batch.column(n).to_pylist() for n in ("dim", "turn", "prefix", "one", "two")])
+            held += zip(group, *[batch.column(n).to_pylist() for n in ("side", "node", "raw")])
+            whole = len(held)
+            while whole and held[whole - 1][0] == held[-1][0]:
+                whole -= 1
+            if whole:
+                yield links(held[:whole])
+                held = held[whole:]
+        if held:
+            yield links(held)
+
+    run = ["dim", "turn", "prefix"]
+    prefix = F.shiftright("hash", BITS - bits).alias("prefix")
+    crowds = cut(hashed(classes, turns, kind, raw=False).groupBy("dim", "turn", prefix).count().where(F.col("count") > window))
+    if crowds.isEmpty():
+        return None
+    crowds = crowds.select(*run, F.ceil(F.col("count") / BLOCK).cast("long").alias("blocks"))
+    rows = hashed(classes, turns, kind).select("dim", "turn", prefix, "node", "raw").join(crowds, run).withColumn("block", F.pmod(F.xxhash64("raw"), F.col("blocks")))
+    pairs = F.transform(F.sequence(F.lit(0).cast("long"), F.col("blocks") - 1), lambda j: F.struct(F.least("block", j).alias("one"), F.greatest("block", j).alias("two"), F.when(F.col("block") <= j, 0).otherwise(1).alias("side")))
+    spread = rows.select(*run, "node", "raw", F.explode(pairs).alias("at")).select(*run, "at.one", "at.two", "at.side", "node", "raw")
+    group = [*run, "one", "two"]
+    return spread.repartition(*group).sortWithinPartitions(*group, "side").mapInArrow(compare, "a long, b long").distinct()
+
+
+def window_links(classes: DataFrame, turns: range, kind: str, threshold: float, window: int) -> DataFrame:
+    """Edges (a, b) that span the verified pairs of these passes."""
 
     def compare(batches):
         import pyarrow as pa
@@ -138,9 +226,8 @@ def window_links(classes: DataFrame, turns: range, kind: str, threshold: float,
         edges = spanning([r[1:] for r in rows])
         return pa.table({"a": pa.array([e[0] for e in edges], pa.int64()), "b": pa.array([e[1] for e in edges], pa.int64())})
 
-    sent = classes.select("node", "dim", "raw").mapInArrow(keys, "dim int, turn int, hash long, node long, raw binary")
     order = ["dim", "turn", "hash", "node"]
-    ordered = sent.repartitionByRange(*order).sortWithinPartitions(*order).select("dim", "turn", "node", "raw")
+    ordered = hashed(classes, turns, kind).repartitionByRange(*order).sortWithinPartitions(*order).select("dim", "turn", "node", "raw")
     found = cut(ordered.mapInArrow(compare, "a long, b long, border long, place long, dim int, turn int, node long, raw binary"))
     # the last rows of a partition and the first of the next meet under the same border number
     borders = found.where("border is not null").select("border", "place", "dim", "turn", "node", "raw")
@@ -192,10 +279,13 @@ def near_duplicates(vectors: DataFrame, id_col: str = "vec_id", vec_col: str = "
     rows = cut(valid(vectors, id_col, vec_col, kind))
     good = rows.where("raw is not null and vec_id is not null")
     classes = cut(good.groupBy("dim", "raw").agg(F.min("vec_id").alias("node"), F.count("*").alias("weight")).withColumn("mark", F.xxhash64("raw")))
-    turns = passes_for(classes.count(), threshold, window)
+    bits = prefix_bits(classes.count(), agreement(classes, kind), threshold, window)
+    turns = passes_for(bits, threshold)
     edges = None
     for first in range(0, turns, PASSES_AT_ONCE):
         some = window_links(classes, range(first, min(turns, first + PASSES_AT_ONCE)), kind, threshold, window)
+        crowd = crowded_links(classes, range(first, min(turns, first + PASSES_AT_ONCE)), bits, kind, threshold, window)
+        some = some if crowd is None else some.union(crowd)
         edges = cut(some if edges is None else edges.union(some).distinct())
     own = good.join(classes.select("dim", "raw", "node", "mark", "weight"), ["dim", "raw"]).select("vec_id", "node", "mark", "weight")
     own = cut(own)

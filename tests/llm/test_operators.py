@@ -81,6 +81,28 @@ def test_projection_neardup(spark):
     assert projection_neardup.near_duplicates(none).count() == 0
 
 
+def test_projection_neardup_in_dense_cone(spark):
+    """Pairs just above the threshold inside a crowd of vectors that are alike, but below it."""
+    rng = np.random.default_rng(12)
+
+    def at(cosine, x, other):  # unit vectors at that cosine to x
+        other = other - (other * x).sum(1, keepdims=True) * x
+        return cosine * x + np.sqrt(1 - cosine**2) * other / np.linalg.norm(other, axis=1, keepdims=True)
+
+    axis = np.zeros((1, 256))
+    axis[0, 0] = 1.0
+    x = at(np.sqrt(0.84), axis, rng.standard_normal((4000, 256)))
+    x[3700:] = at(0.905, x[:300], axis - x[:300] + 0.6 * rng.standard_normal((300, 256)) / 16)
+    hit = brute_links(x)
+    want = common.local_roots(len(x), *np.nonzero(hit))
+    rows = [(i, v.tolist()) for i, v in enumerate(x)]
+    got = {r["vec_id"]: r for r in projection_neardup.near_duplicates(spark.createDataFrame(rows, "vec_id long, embedding array<double>")).collect()}
+    linked = np.flatnonzero(hit.any(1))
+    assert len(linked) >= 600 and hit.sum() < 8000
+    assert np.mean([got[i]["component_id"] == want[i] for i in linked]) >= 0.99
+    assert sum(got[i]["n_links"] for i in linked) >= 0.99 * hit.sum()
+
+
 # op 2
 def test_telephony_tables_and_adpcm():
     mu, al = telephony_audio.mulaw_table(), telephony_audio.alaw_table()

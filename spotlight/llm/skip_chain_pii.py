@@ -183,7 +183,7 @@ class Field:
     def added(self, text: str, base: list[tuple[str, int, int]]) -> list[tuple[str, int, int]]:
         """Spans beyond the base ones: candidates that the field labels with at least LEAST, apart from base spans."""
         cands = candidates(text)
-        if not cands or not base:
+        if not cands:
             return []
         tokens = [c[0] for c in cands]
         y = labels(cands, base)
@@ -247,6 +247,7 @@ def fit(docs: DataFrame, text_col: str = "text", id_col: str = "doc_id") -> Fiel
 def find(docs: DataFrame, field: Field | None = None, id_col: str = "doc_id", text_col: str = "text", masked: bool = False, keep: list[str] | None = None) -> DataFrame:
     """doc_id, base (array of kind, start, end), added (the same) of every row; with masked, the text with spans replaced by [KIND].
 
+    The field labels every document with candidate tokens, with or without base spans.
     keep: other columns to carry. A null text counts as empty (and stays null when masked); null and repeated ids are
     kept; an empty table gives no rows. Whole texts are read, one at a time, so memory is bounded by the longest.
     """
@@ -262,11 +263,11 @@ def find(docs: DataFrame, field: Field | None = None, id_col: str = "doc_id", te
             for cell in batch.column(1):
                 text = cell.as_py()
                 base = base_spans(text) if text else []
-                more = field.added(text, base) if base else []
+                more = field.added(text, base) if text else []
                 one.append([{"kind": k, "start": a, "end": b} for k, a, b in base])
                 two.append([{"kind": k, "start": a, "end": b} for k, a, b in more])
                 if masked:
-                    texts.append(mask(text, base + more) if base else text)
+                    texts.append(mask(text, base + more) if base or more else text)
             cols = [batch.column(0), pa.array(one, kind), pa.array(two, kind), *([pa.array(texts, pa.string())] if masked else []), *[batch.column(2 + k) for k in range(len(keep))]]
             yield pa.RecordBatch.from_arrays(cols, names=["doc_id", "base", "added", *(["text"] if masked else []), *[f"keep{k}" for k in range(len(keep))]])
 

@@ -223,6 +223,18 @@ def test_pii_find(spark, odd_docs):
     assert skip_chain_pii.find(empty(spark)).count() == 0
 
 
+def test_pii_without_any_base_span(spark):
+    texts = [f"some words and user{k}.{k % 97:02d}@mail{k % 9}.example.com here, or +1 (222) 555-{k % 10000:04d} with {k} of them version 4.0." for k in range(300)]
+    field = skip_chain_pii.Field.fit(texts)
+    text = "some words or 1 (222) 555-0199 with apples"
+    assert skip_chain_pii.base_spans(text) == []
+    docs = spark.createDataFrame([(1, text), (2, "plain words 3. and 4.0 only"), (3, None)], "doc_id long, text string")
+    got = {r["doc_id"]: r for r in skip_chain_pii.find(docs, field, masked=True).collect()}
+    assert "555-0199" in {text[s["start"] : s["end"]] for s in got[1]["added"]} and {s["kind"] for s in got[1]["added"]} == {"phone"}
+    assert "555-0199" not in got[1]["text"] and "[PHONE]" in got[1]["text"]
+    assert got[2]["text"] == "plain words 3. and 4.0 only" and got[3]["text"] is None
+
+
 # op 5
 def brute_join(rows, n, percent):
     sets = {}

@@ -3,7 +3,7 @@
 Base patterns find emails, IPv4 addresses, payment cards and phone numbers. A chain over the
 tokens around such material has node potentials from token shapes and neighbours, chain
 potentials between adjacent tokens and skip edges between tokens that repeat or resemble
-one another anywhere in the document; loopy sum-product messages make their labels agree. Tokens
+one another anywhere in the document, through a hub node where they are more than two; loopy sum-product messages make their labels agree. Tokens
 without a digit, @ or + and without a like among labelled ones can only be outside, so the graph
 leaves them out. Weights are fitted to base labels on a bounded sample.
 """
@@ -27,7 +27,8 @@ FIT_CHARS = 50_000  # longer rows are left out of the fitting sample (all are sc
 HASHED = 1 << 12
 SKIP_BONUS = 2.5
 LEAST = 0.9
-ROUNDS = 8
+ROUNDS = 200  # at most; messages stop when they have settled
+SETTLED = 1e-3
 NEAR = 0.8
 
 DOMAIN = re.compile(r"[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+)+")
@@ -159,7 +160,10 @@ class Field:
         return cls(w, np.clip(chain, -2, 2))
 
     def beliefs(self, unary: np.ndarray, edges: list[tuple[int, int, np.ndarray]], rounds: int = ROUNDS) -> np.ndarray:
-        """Marginals by damped loopy sum-product messages over edges (i, j, log potential by label of i and j)."""
+        """Marginals by damped loopy sum-product messages over edges (i, j, log potential by label of i and j).
+
+        Messages go on until none changes by more than SETTLED, or for that many rounds.
+        """
         n, m = unary.shape
         if edges:
             a = np.array([e[0] for e in edges] + [e[1] for e in edges])
@@ -174,12 +178,24 @@ class Field:
                 top = z.max(1)
                 new = top + np.log(np.exp(z - top[:, None, :]).sum(1))
                 new -= new.max(1, keepdims=True)
+                moved = np.abs(new - msg).max()
                 msg = 0.5 * msg + 0.5 * new
+                if moved <= SETTLED:
+                    break
             unary = unary.copy()
             np.add.at(unary, b, msg)
         p = np.exp(unary - unary.max(1, keepdims=True))
         return p / p.sum(1, keepdims=True)
 
+    def marginals(self, tokens: list[str], unary: np.ndarray, chain: list[tuple[int, int, np.ndarray]]) -> np.ndarray:
+        """Beliefs of tokens with these node potentials under the chain's edges and the skip edges."""
+        n, m = unary.shape
+        links = skips(tokens)
+        direct, spoke = SKIP_BONUS * np.eye(m), spoke_bonus(m) * np.eye(m)
+        hubs = max((j for _, j in links), default=0) + 1 - n
+        edges = chain + [(i, j, direct if i < n and j < n else spoke) for i, j in links]
+        return self.beliefs(np.vstack([unary, np.zeros((max(hubs, 0), m))]), edges)[:n]
+
     def added(self, text: str, base: list[tuple[str, int, int]]) -> list[tuple[str, int, int]]:
         """Spans beyond the base ones: candidates that the field labels with at least LEAST, apart from base spans."""
         cands = candidates(text)
@@ -191,10 +207,8 @@ class Field:
         for k, label in enumerate(y):  # base spans are evidence
             if label:
                 unary[k, label] += 8.0
-        agree = SKIP_BONUS * np.eye(len(KINDS) + 1)
-        edges = [(k, k + 1, self.chain) for k in range(len(cands) - 1) if cands[k + 1][1] - cands[k][2] <= 1]
-        edges += [(i, j, agree) for i, j in skips(tokens)]
-        p = self.beliefs(unary, edges)
+        chain = [(k, k + 1, self.chain) for k in range(len(cands) - 1) if cands[k + 1][1] - cands[k][2] <= 1]
+        p = self.marginals(tokens, unary, chain)
         out = []
         for k, (token, s, _) in enumerate(cands):
             kind = int(p[k].argmax())
@@ -206,35 +220,55 @@ class Field:
         return out
 
 
+def spoke_bonus(labels: int) -> float:
+    """Bonus of a hub's edges at which two of them in a row bind as one direct edge of SKIP_BONUS does."""
+    r = np.exp(SKIP_BONUS)
+    return float(np.log(r + np.sqrt(r * r + r * (labels - 2) - (labels - 1))))
+
+
 def skips(tokens: list[str]) -> list[tuple[int, int]]:
-    """Skip edges: each token to the previous one of the same key, and the first of each key to keys alike.
+    """Skip edges among tokens that repeat and keys alike; numbers from len(tokens) up are hubs, always second.
 
-    Keys are alike when the shorter is a prefix of at least NEAR of the longer, or their digits (seven or more) are
-    equal. Links go from neighbour to neighbour, so their number grows with the tokens only.
+    All tokens of a key, or all keys with the same seven or more digits, are linked directly where they are two, else
+    through a hub, so each is two steps from any other. A key is linked with every key that it is a prefix of at least
+    NEAR of, by its hub or only token. Edges grow with the tokens, those of prefixes with their characters.
     """
-    where: dict[str, int] = {}
-    first: dict[str, int] = {}
-    out = []
+    where: dict[str, list[int]] = {}
     for k, t in enumerate(tokens):
         key = t.strip(TRIM).lower()
-        if len(key) < 4:
-            continue
-        if key in where:
-            out.append((where[key], k))
-        else:
-            first[key] = k
-        where[key] = k
+        if len(key) >= 4:
+            where.setdefault(key, []).append(k)
+    out: list[tuple[int, int]] = []
+    hubs = len(tokens)
+
+    def together(group: list[int]) -> int:
+        """Links a group and returns the node that stands for it."""
+        nonlocal hubs
+        if len(group) == 2:
+            out.append((group[0], group[1]))
+        if len(group) <= 2:
+            return group[0]
+        out.extend((k, hubs) for k in group)
+        hubs += 1
+        return hubs - 1
+
+    stands = {key: together(group) for key, group in where.items()}
     digits = defaultdict(list)
-    for key, k in first.items():
+    for key, k in stands.items():
         d = re.sub(r"[^0-9]", "", key)
         if len(d) >= 7:
             digits[d].append(k)
     for same in digits.values():
-        out += list(zip(same, same[1:]))
-    names = sorted(first)
-    for a, b in zip(names, names[1:]):
-        if b.startswith(a) and len(a) >= NEAR * len(b):
-            out.append((first[a], first[b]))
+        together(same)
+    shorter: list[str] = []  # prefixes of the key at hand, each of the next
+    for key in sorted(stands):
+        while shorter and not key.startswith(shorter[-1]):
+            shorter.pop()
+        for own in reversed(shorter):
+            if len(own) < NEAR * len(key):
+                break
+            out.append(tuple(sorted((stands[own], stands[key]))))
+        shorter.append(key)
     return out
 
 

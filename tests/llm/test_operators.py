@@ -235,6 +235,27 @@ def test_pii_without_any_base_span(spark):
     assert got[2]["text"] == "plain words 3. and 4.0 only" and got[3]["text"] is None
 
 
+def test_skip_links_reach_every_repeat_and_extension():
+    names = ["bob.stone@mail.example", "bob.stone@mail.example-archive.internal.net", "bob.stone@mail.example.co"]
+    assert skip_chain_pii.skips(names) == [(0, 2)]
+    rng = random.Random(13)
+    keys = sorted({"".join(rng.choice("ab") for _ in range(rng.randint(4, 12))) for _ in range(300)})
+    want = {(i, j) for i, a in enumerate(keys) for j, b in enumerate(keys) if a != b and b.startswith(a) and len(a) >= 0.8 * len(b)}
+    assert set(skip_chain_pii.skips(keys)) == {tuple(sorted(e)) for e in want} and want
+    field = skip_chain_pii.Field(np.zeros((1, 5)), np.zeros((5, 5)))
+    for repeats in (2, 3, 40):
+        unary = np.zeros((repeats, 5))
+        unary[0, 1] = 8.0
+        p = field.marginals(["555-0101"] * repeats, unary, [])[1:, 1]
+        assert np.allclose(p, p[0], atol=1e-3) and p[0] > 0.74
+    line = [(k, k + 1, 2.5 * np.eye(5)) for k in range(29)]  # evidence must cross a long chain
+    unary = np.zeros((30, 5))
+    unary[0, 1] = 50.0
+    step = np.exp(2.5 * np.eye(5))
+    exact = np.linalg.matrix_power(step / step.sum(0), 12)[0, 0]
+    assert np.allclose(field.beliefs(unary, line)[12, 1], exact, atol=1e-3)
+
+
 # op 5
 def brute_join(rows, n, percent):
     sets = {}

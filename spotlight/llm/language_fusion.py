@@ -1,22 +1,23 @@
 """Language identification by Bayesian fusion of evidence.
 
 log P(language | row) = log P(text | language), tempered, + log P(declared language | language) + log P(address suffix |
-language) + log P(language | host). The text model is naive Bayes over hashed byte trigrams, fitted on a bounded
-sample of labelled rows. The confusion of declared languages and suffixes and the priors of hosts are grouped aggregates
+language) + log P(language | host). The languages are the distinct labels of all rows. The text model is naive Bayes
+over hashed byte trigrams, fitted on a bounded sample of labelled rows, in which each language has a part. The confusion of declared languages and suffixes and the priors of hosts are grouped aggregates
 over all rows, smoothed from global to top-level domain to site to host.
 """
 
 from __future__ import annotations
 
 import numpy as np
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import cut, sampled
+from .common import cut
 
 BUCKETS = 1 << 15
-TRAIN_ROWS = 2000  # labelled rows that the text model is fitted on, at most
-TRAIN_CHARS = 50_000  # longer rows are left out of the fitting sample (all are classified whole)
+TRAIN_ROWS = 2000  # labelled rows that the text model is fitted on, at most (more only where there are more languages: one row each)
+LEAST_ROWS = 50  # rows of each language among them, where it has so many and the languages are few enough
+TRAIN_CHARS = 50_000  # of longer rows one piece of that length is taken for the fitting (all are classified whole)
 TEXT_TRUST = 40.0  # trigrams after which the text's likelihood stops growing
 SMOOTH = 5.0
 LEAST = 0.5
@@ -48,13 +49,39 @@ class TextModel:
         return total / max(n, 1) * min(n, TEXT_TRUST)
 
 
+def quotas(counts: dict[str, int], limit: int) -> dict[str, int]:
+    """Rows of each label in a sample of limit rows: in proportion, after a least part for each."""
+    total = sum(counts.values())
+    if total <= limit:
+        return dict(counts)
+    least = {k: min(n, max(1, min(LEAST_ROWS, limit // len(counts)))) for k, n in counts.items()}
+    rest = max(0, limit - sum(least.values()))
+    return {k: min(n, least[k] + rest * n // total) for k, n in counts.items()}
+
+
 def fit(rows: DataFrame, text: str = "text", label: str = "label") -> TextModel:
-    """Text model of at most TRAIN_ROWS labelled rows, chosen by a hash."""
-    some = rows.where(F.col(label).isNotNull() & F.col(text).isNotNull() & (F.length(text) <= TRAIN_CHARS) & (F.length(text) > 0))
+    """Text model of about TRAIN_ROWS labelled rows, chosen by a hash among the rows of each label; every label has some."""
+    some = rows.where(F.col(label).isNotNull() & F.col(text).isNotNull() & (F.length(text) > 0))
+    counts = {r["l"]: r["n"] for r in some.groupBy(F.col(label).cast("string").alias("l")).agg(F.count("*").alias("n")).collect()}
+    if not counts:
+        return TextModel([], [])
     keys = [c for c in ("key", "doc_id", "page_id") if c in some.columns][:1]
-    some = some.select(F.col(text).cast("binary").alias("t"), F.col(label).alias("l"), *[F.col(c).alias("k") for c in keys])
-    some = sampled(some, TRAIN_ROWS, *(["k"] if keys else []), "t", "l").collect()
-    return TextModel([bytes(r["t"]) for r in some], [r["l"] for r in some])
+    mark = F.xxhash64(*[F.col(c) for c in keys], F.col(text), F.col(label))
+    pieces = F.ceil(F.length(text) / TRAIN_CHARS).cast("long")
+    piece = F.substring(F.col(text), (F.pmod(F.xxhash64(mark), pieces) * TRAIN_CHARS + 1).cast("int"), F.lit(TRAIN_CHARS))
+    marked = some.select(F.col(label).cast("string").alias("l"), mark.alias("mark"), piece.cast("binary").alias("t"))
+    quota = quotas(counts, TRAIN_ROWS)
+    # tasks send a share of each label and not its whole quota each
+    told = [(k, q, min(1.0, (1.1 * q + 20) / counts[k])) for k, q in quota.items()]
+    limits = F.broadcast(rows.sparkSession.createDataFrame(told, "l string, quota long, share double"))
+    drawn = marked.join(limits, "l").where((F.col("share") >= 1.0) | (F.pmod("mark", F.lit(1 << 32)) < F.col("share") * float(1 << 32)))
+    drawn = drawn.withColumn("at", F.row_number().over(Window.partitionBy("l").orderBy("mark", "t"))).where("at <= quota").select("l", "t").collect()
+    texts, labels = [bytes(r["t"]) for r in drawn], [r["l"] for r in drawn]
+    missing = sorted(set(counts) - set(labels))  # all rows of a label may share one hash
+    if missing:
+        more = marked.where(F.col("l").isin(missing)).groupBy("l").agg(F.min_by("t", "mark").alias("t")).collect()
+        texts, labels = texts + [bytes(r["t"]) for r in more], labels + [r["l"] for r in more]
+    return TextModel(texts, labels)
 
 
 def evidence(rows: DataFrame, model: TextModel) -> DataFrame:

@@ -373,6 +373,18 @@ def test_language_accuracy(spark):
     assert held.join(language_fusion.of_documents(held, model), "doc_id").where("not accepted and n_chars > 40").count() <= 0.02 * held.count()
 
 
+def test_languages_of_rare_and_long_rows(spark):
+    rng = random.Random(14)
+    say = lambda letters, n: " ".join("".join(rng.choice(letters) for _ in range(5)) for _ in range(n))
+    rows = [(k, say("abcdefg", 8), "aa", "h") for k in range(6000)] + [(6000, say("hijklm", 10), "bb", "h"), (6001, say("nopqrs", 12000), "cc", "h")]
+    docs = spark.createDataFrame(rows, DOCS)
+    assert language_fusion.fit(docs.withColumn("label", F.col("lang"))).languages == ["aa", "bb", "cc"]
+    got = {r["doc_id"]: r["language"] for r in language_fusion.of_documents(docs).where("doc_id >= 5999").collect()}
+    assert got == {5999: "aa", 6000: "bb", 6001: "cc"}
+    assert sum(language_fusion.quotas({"a": 10**9, "b": 3, "c": 700}, 2000).values()) <= 2000
+    assert language_fusion.quotas({"a": 10**9, "b": 3, "c": 700}, 2000)["b"] == 3
+
+
 def test_language_odd(spark, odd_docs):
     got = language_fusion.of_documents(odd_docs).collect()
     assert len(got) == 7 and not any(r["accepted"] for r in got if r["doc_id"] in (2, 3))

@@ -4,7 +4,9 @@ Words unique in both sides are anchors; the longest increasing subsequence of an
 fixes them; the gaps between are aligned in the same way, and a gap without anchors by common
 prefix and suffix. Coverage is the share of the template's words that were aligned. A
 template can reach the threshold only if one of its trigger words occurs (a set larger than the
-words it may lack), so only the surroundings of trigger words are aligned.
+words it may lack), so only the surroundings of trigger words are aligned. Templates that differ by a name or a version
+only have words that a find must align whatever its coverage; the first of them is their trigger. Of overlapping finds
+the best covered is kept, and of equally covered ones that of most words.
 """
 
 from __future__ import annotations
@@ -24,15 +26,59 @@ TEMPLATES = {
     "apache-2.0": "you may not use this file except in compliance with the License. You may obtain a copy of the License at http://www.apache.org/licenses/LICENSE-2.0 Unless required by applicable law or agreed to in writing, software distributed under the License is distributed on an AS IS BASIS, WITHOUT WARRANTIES OR CONDITIONS OF ANY KIND, either express or implied.",
     "gpl-3.0-notice": "This work is licensed under the GNU General Public License, version 3.",
     "gpl": "This program is free software: you can redistribute it and/or modify it under the terms of the GNU General Public License as published by the Free Software Foundation",
+    "lgpl": "This program is free software: you can redistribute it and/or modify it under the terms of the GNU Lesser General Public License as published by the Free Software Foundation",
+    "agpl": "This program is free software: you can redistribute it and/or modify it under the terms of the GNU Affero General Public License as published by the Free Software Foundation",
+    "gpl-2.0-notice": "This work is licensed under the GNU General Public License, version 2.",
+    "lgpl-2.1-notice": "This work is licensed under the GNU Lesser General Public License, version 2.1.",
+    "lgpl-3.0-notice": "This work is licensed under the GNU Lesser General Public License, version 3.",
+    "agpl-3.0-notice": "This work is licensed under the GNU Affero General Public License, version 3.",
+    "mpl-2.0-notice": "Licensed under the Mozilla Public License, Version 2.0.",
+    "bsd-notice": "Released under the BSD License.",
+    "bsd-2-clause-notice": "Released under the BSD 2-Clause License.",
+    "bsd-3-clause-notice": "Released under the BSD 3-Clause License.",
     "cc-by-nc-4.0-notice": "Licensed under CC BY-NC 4.0.",
-    "bsd-3-clause": "Redistribution and use in source and binary forms, with or without modification, are permitted provided that the following conditions are met: Redistributions of source code must retain the above copyright notice, this list of conditions and the following disclaimer.",
+    "cc-by-4.0-notice": "Licensed under CC BY 4.0.",
+    "cc-by-sa-4.0-notice": "Licensed under CC BY-SA 4.0.",
+    "cc-by-nd-4.0-notice": "Licensed under CC BY-ND 4.0.",
+    "cc-by-nc-sa-4.0-notice": "Licensed under CC BY-NC-SA 4.0.",
+    "cc-by-nc-nd-4.0-notice": "Licensed under CC BY-NC-ND 4.0.",
+    "bsd-2-clause": "Redistribution and use in source and binary forms, with or without modification, are permitted provided that the following conditions are met: Redistributions of source code must retain the above copyright notice, this list of conditions and the following disclaimer. Redistributions in binary form must reproduce the above copyright notice, this list of conditions and the following disclaimer in the documentation and/or other materials provided with the distribution.",
+    "bsd-3-clause": "Redistribution and use in source and binary forms, with or without modification, are permitted provided that the following conditions are met: Redistributions of source code must retain the above copyright notice, this list of conditions and the following disclaimer. Redistributions in binary form must reproduce the above copyright notice, this list of conditions and the following disclaimer in the documentation and/or other materials provided with the distribution. Neither the name of the copyright holder nor the names of its contributors may be used to endorse or promote products derived from this software without specific prior written permission.",
+}
+# Words by which a license differs from its likes; the first is the rarest in other texts.
+NEEDED = {
+    "mit-notice": ("mit",),
+    "apache-2.0-notice": ("apache", "2.0"),
+    "apache-2.0": ("license-2.0",),
+    "gpl-3.0-notice": ("gnu", "general", "3"),
+    "gpl-2.0-notice": ("gnu", "general", "2"),
+    "gpl": ("gnu", "general"),
+    "lgpl": ("lesser",),
+    "agpl": ("affero",),
+    "lgpl-2.1-notice": ("lesser", "2.1"),
+    "lgpl-3.0-notice": ("lesser", "3"),
+    "agpl-3.0-notice": ("affero", "3"),
+    "mpl-2.0-notice": ("mozilla", "2.0"),
+    "bsd-notice": ("bsd",),
+    "bsd-2-clause-notice": ("bsd", "2-clause"),
+    "bsd-3-clause-notice": ("bsd", "3-clause"),
+    "bsd-3-clause": ("neither", "endorse"),
+    "bsd-2-clause": ("reproduce",),
+    "cc-by-4.0-notice": ("cc", "by", "4.0"),
+    "cc-by-nc-4.0-notice": ("by-nc", "cc", "4.0"),
+    "cc-by-sa-4.0-notice": ("by-sa", "cc", "4.0"),
+    "cc-by-nd-4.0-notice": ("by-nd", "cc", "4.0"),
+    "cc-by-nc-sa-4.0-notice": ("by-nc-sa", "cc", "4.0"),
+    "cc-by-nc-nd-4.0-notice": ("by-nc-nd", "cc", "4.0"),
 }
 THRESHOLD = 0.8
 WORD = re.compile(r"[^\W_]+(?:[.-][^\W_]+)*")
+WHOLE = re.compile(r"^([0-9]+)\.0$")
 
 
 def words(text: str) -> list[tuple[str, int, int]]:
-    return [(m[0].lower(), m.start(), m.end()) for m in WORD.finditer(text)]
+    """Lowered words with their places; a whole version such as 3.0 counts as 3."""
+    return [(WHOLE.sub(r"\1", m[0].lower()), m.start(), m.end()) for m in WORD.finditer(text)]
 
 
 def rising(pairs: list[tuple[int, int]]) -> list[tuple[int, int]]:
@@ -81,12 +127,18 @@ def align(a: list[str], b: list[str]) -> list[tuple[int, int]]:
 
 
 class Scanner:
-    def __init__(self, templates: dict[str, str] = TEMPLATES, threshold: float = THRESHOLD):
+    def __init__(self, templates: dict[str, str] = TEMPLATES, threshold: float = THRESHOLD, needed: dict[str, tuple[str, ...]] = NEEDED):
         self.threshold = threshold
         self.words = {k: [w for w, *_ in words(v)] for k, v in templates.items()}
+        must = {k: [WHOLE.sub(r"\1", w) for w in needed.get(k, ())] for k in templates}
+        # places of the needed words in the template; a template without such words needs none
+        self.needed = {k: {self.words[k].index(w) for w in v if w in self.words[k]} for k, v in must.items()}
         spread = Counter(w for v in self.words.values() for w in set(v))
         self.triggers: dict[str, list[str]] = defaultdict(list)
         for name, own in self.words.items():
+            if self.needed[name]:
+                self.triggers[next(w for w in must[name] if w in own)].append(name)
+                continue
             count, lack = Counter(own), int((1 - threshold) * len(own) + 1e-9)
             taken = 0
             for w in sorted(count, key=lambda w: (-len(w), spread[w], w)):
@@ -94,10 +146,10 @@ class Scanner:
                 taken += count[w]
                 if taken > lack:
                     break
-        self.quick = re.compile("|".join(map(re.escape, sorted(self.triggers, key=len, reverse=True))), re.I)
+        self.quick = re.compile(rf"(?<![^\W_])(?:{'|'.join(map(re.escape, sorted(self.triggers, key=len, reverse=True)))})(?![^\W_])", re.I)
 
     def scan(self, text: str) -> list[tuple[str, int, int, float]]:
-        """(license, start, end, coverage) in code points, by start; overlapping finds of one template are merged to the best."""
+        """(license, start, end, coverage) in code points, by start; of overlapping finds the best is kept."""
         if not self.quick.search(text):
             return []
         all_words = words(text)
@@ -122,16 +174,21 @@ class Scanner:
                         run = []
                     run.append(p)
                 best = max([*runs, run], key=len)
-                if len(best) >= self.threshold * len(own):
+                if self.needed[name] <= {p[1] for p in best} and len(best) >= self.threshold * len(own):
                     first, last = lo + best[0][0], lo + best[-1][0]
-                    out.append((name, all_words[first][1], all_words[last][2], len(best) / len(own)))
+                    out.append((len(best) / len(own), len(best), first, last, name))
                     done = last
                     k += 1
                     while k < len(places) and places[k] <= last:
                         k += 1
                 else:
                     k += 1
-        return sorted(out, key=lambda x: (x[1], x[0]))
+        kept: list[tuple] = []  # by place, so that only neighbours can overlap
+        for find in sorted(out, key=lambda x: (-x[0], -x[1], x[2], x[4])):
+            at = bisect_left(kept, find[2], key=lambda x: x[2])
+            if (at == 0 or kept[at - 1][3] < find[2]) and (at == len(kept) or kept[at][2] > find[3]):
+                kept.insert(at, find)
+        return [(name, all_words[first][1], all_words[last][2], share) for share, _, first, last, name in kept]
 
 
 def scan(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", templates: dict[str, str] = TEMPLATES, threshold: float = THRESHOLD) -> DataFrame:

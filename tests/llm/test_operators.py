@@ -450,6 +450,33 @@ def test_license_scan(spark, odd_docs):
     assert license_align.scan(empty(spark)).count() == 0
 
 
+LIKES = {
+    "Released under the BSD License.": "bsd-notice",
+    "Licensed under the MIT License.": "mit-notice",
+    "Licensed under CC BY 4.0.": "cc-by-4.0-notice",
+    "Licensed under CC BY-SA 4.0": "cc-by-sa-4.0-notice",
+    "Licensed under CC BY-NC 4.0": "cc-by-nc-4.0-notice",
+    "This work is licensed under the GNU General Public License, version 2.": "gpl-2.0-notice",
+    "This work is licensed under the GNU General Public License, version 3.0.": "gpl-3.0-notice",
+    "This work is licensed under the GNU Lesser General Public License, version 3.": "lgpl-3.0-notice",
+    "Licensed under the Mozilla Public License, Version 2.0.": "mpl-2.0-notice",
+    "Released under the Foo License.": None,
+    "Licensed under the Apache License, Version 1.1.": None,
+}
+
+
+@pytest.mark.parametrize("text", LIKES)
+def test_license_of_like_wording(text):
+    found = license_align.Scanner().scan(f"some words. {text} and words after")
+    assert [f[0] for f in found] == ([LIKES[text]] if LIKES[text] else [])
+
+
+def test_license_conditions_of_two_and_three_clauses():
+    tool = license_align.Scanner()
+    for name in ("bsd-2-clause", "bsd-3-clause"):
+        assert [f[0] for f in tool.scan(license_align.TEMPLATES[name])] == [name]
+
+
 # op 10
 def test_arc_versions():
     for version in (1, 2):

@@ -36,9 +36,10 @@ def answer(df: DataFrame) -> DataFrame:
     return longs(df.drop("region_id"))
 
 
-def logged_workload(base: query.Base) -> DataFrame:
-    """Workload of the first objects, k from the object's number; the oracle can say the same."""
-    objects = base.cells.select("object").distinct().where(F.col("object") <= LOG_OBJECTS)
+def logged_workload(base: query.Base, most: int | None = LOG_OBJECTS) -> DataFrame:
+    """Workload of the first objects, k from the object's number; the oracle can say the same. All objects where most is None."""
+    objects = base.cells.select("object").distinct()
+    objects = objects if most is None else objects.where(F.col("object") <= most)
     n = objects.count()
     return objects.select(F.col("object").cast("long").alias("query_id"), "object", (1 + (F.col("object") * 7) % 20).cast("int").alias("k"), F.lit(1.0 / max(n, 1)).alias("prob"))
 
@@ -213,6 +214,19 @@ SELECT {', '.join(f'CAST(a_{c} AS BIGINT) AS a_{c}, CAST(b_{c} AS BIGINT) AS b_{
 )
 
 
+def _similarity_all(spark, sf_dir):
+    """Similarity of each region of an answer to every region."""
+    cube = query.even_cube(base_of(spark, sf_dir, P.low()), M)
+    cols = [*cube.base.spec.region_cols, "n_tuples"]
+    answers = query.top_regions(cube, 3, K).select("region_id")
+    a = cube.regions.join(answers, "region_id").select(*[F.col(c).alias(f"a_{c}") for c in cols])
+    b = cube.regions.select(*[F.col(c).alias(f"b_{c}") for c in cols])
+    return longs(diverse.similarity(b.crossJoin(F.broadcast(a)), cube.regions.select("region_id", "n_tuples"), cube, "a_", "b_"))
+
+
+add("region_similarity_all", _similarity_all)
+
+
 # samples, bounds, survivors
 def _samples(spark, sf_dir):
     base = base_of(spark, sf_dir, P.low())
@@ -266,9 +280,9 @@ add(
 
 
 # cost model
-def _logged_ranks(spark, sf_dir):
+def _logged_ranks(spark, sf_dir, most=LOG_OBJECTS):
     base = base_of(spark, sf_dir, P.low())
-    return workload.ranks(base.cells, base.spec, base.n, logged_workload(base))
+    return workload.ranks(base.cells, base.spec, base.n, logged_workload(base, most))
 
 
 COST_AT = [3, 8]
@@ -307,6 +321,30 @@ SELECT round(min(c), 6) AS expected_cost FROM (SELECT p1, p2, sum(prob * CASE WH
 add("tuned_cost", _tuned_cost, _pair_sql)
 
 
+# the same over all objects; too slow for SQL
+add("unit_cost_all", lambda s, d: longs(costmodel.unit_cost(_logged_ranks(s, d, None), 5)))
+add("query_cost_exact_all", lambda s, d: longs(costmodel.query_cost(_logged_ranks(s, d, None), COST_AT)))
+add("query_cost_strict_all", lambda s, d: longs(costmodel.query_cost(_logged_ranks(s, d, None), COST_AT, mode="strict")))
+add("expected_cost_all", lambda s, d: costmodel.expected_cost(_logged_ranks(s, d, None), COST_AT).select(F.round("expected_cost", 6).alias("expected_cost")))
+add("kth_ranks_all", lambda s, d: longs(costmodel.kth_ranks(_logged_ranks(s, d, None))))
+
+
+def _tuned_cost_all(spark, sf_dir):
+    """Least expected cost of one or two positions among all, for the uniform workload.
+
+    Only positions just behind a query's k-th rank are tried: the largest such one up to any other position settles the
+    same queries at no higher a cost, so no position is lost.
+    """
+    base = base_of(spark, sf_dir, P.low())
+    ranks = workload.ranks(base.cells, base.spec, base.n, workload.uniform(base.cells, 60, 160))
+    tried = [r[0] for r in costmodel.kth_ranks(ranks).where("kth is not null").select(F.col("kth") + 1).distinct().collect()]
+    _, cost = tuner.program(tuner.Gains.of(ranks, sorted(tried) or [2]), 2, "strict")
+    return spark.createDataFrame([(round(cost, 6),)], "expected_cost double")
+
+
+add("tuned_cost_all", _tuned_cost_all)
+
+
 def _tuned_positions(spark, sf_dir):
     base = base_of(spark, sf_dir, P.low())
     return spark.createDataFrame([(i + 1, p) for i, p in enumerate(tuned_cube(base).positions)], "ordinal long, position long")

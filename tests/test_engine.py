@@ -266,3 +266,35 @@ def test_late_rows(spark):
     assert stream.day_cells(df).count() == 2
     bounds_of = bounds.from_samples(F.lit(5), F.array(F.lit(9), F.lit(5), F.lit(1)), F.lit(20), [2, 6, 9])
     assert tuple(spark.range(1).select(*bounds_of).first()) == (3, 6)
+
+
+def test_cost_queries_over_all_objects(spark):
+    """Brute force on all 100 objects, of which the queries with SQL take ten."""
+    from spotlight.plans import profiles, queries
+
+    folder = "/root/testdata/sf0.01"
+    base = queries.base_of(spark, folder, profiles.low())
+    every = scores.ranked(scores.all_scores(base.cells, base.spec, base.n), base.spec).select("object", "rank").collect()
+    by = {}
+    for r in every:
+        by.setdefault(r["object"], []).append(r["rank"])
+    assert len(by) > queries.LOG_OBJECTS
+    k = {o: 1 + (o * 7) % 20 for o in by}
+    got = {r["query_id"]: r["kth"] for r in queries.QUERIES["kth_ranks_all"](spark, folder).collect()}
+    assert got == {o: sorted(r)[k[o] - 1] if len(r) >= k[o] else None for o, r in by.items()}
+    got = {r["query_id"]: r["cost"] for r in queries.QUERIES["unit_cost_all"](spark, folder).collect()}
+    below = {o: sum(x < 5 for x in r) for o, r in by.items()}
+    assert got == {o: below[o] if below[o] >= k[o] else len(r) for o, r in by.items()}
+    load = workload.uniform(base.cells, 60, 160).collect()
+    costs = []
+    for q in load:
+        n = np.searchsorted(np.sort(by[q["object"]]), np.arange(1, len(by) + 2))  # ranked before each position
+        costs.append(np.where(n >= q["k"], n, len(by[q["object"]])))
+    costs = np.array(costs)
+    settled = np.array([np.searchsorted(np.sort(by[q["object"]]), np.arange(1, len(by) + 2)) >= q["k"] for q in load])
+    least = min(np.where(settled[:, [i]], costs[:, [i]], costs[:, i:]).mean(0).min() for i in range(costs.shape[1]))
+    assert queries.QUERIES["tuned_cost_all"](spark, folder).first()[0] == pytest.approx(least, abs=1e-5)
+    pairs = queries.QUERIES["region_similarity_all"](spark, folder)
+    cube = query.even_cube(base, queries.M)
+    assert pairs.count() == queries.K * cube.regions.count()
+    assert pairs.where("a_l_discount_lo = b_l_discount_lo and a_l_discount_hi = b_l_discount_hi and a_l_linestatus_lo = b_l_linestatus_lo and a_l_linestatus_hi = b_l_linestatus_hi and a_c_l_linenumber = b_c_l_linenumber and sim = 1").count() == queries.K

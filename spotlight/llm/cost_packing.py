@@ -15,7 +15,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .tokenising import LARGE_CACHE, by_bytes, by_rows, encoder
+from .tokenising import LARGE_CACHE, encoder, slices
 
 SEQUENCE = 2048
 BLOCK_TOKENS = 2_097_152
@@ -76,13 +76,12 @@ def pack(docs: DataFrame, path: str, id_col: str = "doc_id", text_col: str = "te
         base = TaskContext.get().partitionId() << 33
         ids: list[tuple] = []
         held = sequences = rows = 0
-        end = np.array([end_id], "<u4").tobytes()
 
         def flush():
             nonlocal sequences, rows
             pieces, n = assign([len(x[1]) // 4 for x in ids], size)
-            for k in range(0, len(pieces), 4096):
-                part = pieces[k : k + 4096]
+            for k in range(0, len(pieces), 1024):
+                part = pieces[k : k + 1024]
                 yield pa.RecordBatch.from_arrays(
                     [
                         pa.array([ids[d][0] for d, *_ in part], pa.int64()),
@@ -101,15 +100,14 @@ def pack(docs: DataFrame, path: str, id_col: str = "doc_id", text_col: str = "te
             ids.clear()
 
         for batch in batches:
-            for names, texts in by_rows(batch):
-                for i, j in by_bytes(texts):
-                    for name, raw in zip(names[i:j], enc.ids(texts[i:j])):
-                        raw += end
-                        ids.append((name, raw))
-                        held += len(raw) // 4
-                    if held >= BLOCK_TOKENS:
-                        yield from flush()
-                        held = 0
+            for names, texts in slices(batch):
+                flat, ends = enc.ended(texts, end_id)
+                raw, at = flat.tobytes(), (4 * ends).tolist()
+                ids += zip(names.to_pylist(), [raw[i:j] for i, j in zip(at, at[1:])])
+                held += len(flat)
+                if held >= BLOCK_TOKENS:
+                    yield from flush()
+                    held = 0
         if ids:
             yield from flush()
 

@@ -10,16 +10,18 @@ which the cut could matter is encoded whole.
 from __future__ import annotations
 
 import re
+from itertools import repeat
 from unicodedata import normalize
 
 import numpy as np
 
 CACHE_PIECES = 300_000
-LARGE_CACHE = 1_000_000  # some 200 MB in a Python worker
+LARGE_CACHE = 800_000  # some 200 MB in a Python worker
 ENCODED_AT_ONCE = 500
-SLICE = 1_000_000
+SLICE = 4_000_000
 STOPS = ".,;:!?"
 BARE = "\x1f"  # begins a piece that no space precedes; a text that holds it is encoded whole
+NEW = object()
 ODD_BREAKS = re.compile(r"[\x1c-\x1f]")
 ODD_ENDS = "\x85" + chr(0x200B) + chr(0xFEFF) + chr(0x180E)
 
@@ -42,6 +44,8 @@ class Encoder:
         self.mark = "" if self.lower else BARE
         self.most = CACHE_PIECES
         self.cache: dict[str, bytes | None] = {}
+        if hasattr(self.tool.model, "_resize_cache"):
+            self.tool.model._resize_cache(0)  # each piece comes once, so the library's own cache would only cost
         size = self.tool.get_vocab_size()
         names = [self.tool.id_to_token(i) or "" for i in range(size)]
         # a piece's first id begins with the byte-level space sign, or its last one with the end-of-word sign
@@ -54,16 +58,6 @@ class Encoder:
     def whole(self, text: str) -> bytes:
         return self.encoded([text])[0].tobytes()
 
-    def pieces(self, text: str) -> list[str] | None:
-        """Pieces of a text, or None where it can't be cut."""
-        if self.lower:
-            return None if ODD_BREAKS.search(text) else text.split()
-        if BARE in text:
-            return None
-        if "\n" in text and "\n\n" not in text and " \n" not in text and "\n " not in text and text[0] != "\n" and text[-1] != "\n":
-            text = text.replace("\n", f" {BARE}\n {BARE}")
-        return (BARE + text).split(" ")
-
     def text_of(self, piece: str) -> str:
         if self.lower:
             return piece
@@ -76,77 +70,139 @@ class Encoder:
         bare = piece[1:] if piece[:1] == BARE else piece
         return bool(bare) and bare == bare.strip() and bare[0] not in ODD_ENDS and bare[-1] not in ODD_ENDS
 
-    def joined(self, some: list[str], glue: str, split_at) -> None:
-        """Encode words in a few texts; split_at(ids) finds the bounds of their ids, one more than words, and what to leave out."""
+    def joined(self, some: list[str], glue: str, split_at, mark: str = "") -> None:
+        """Encode words in a few texts; split_at(ids) finds the bounds of their ids, one more than words, and what to leave out.
+
+        mark: what their pieces begin with, beside the word.
+        """
+        lead = glue if glue == " " and not self.lower else ""
         for k in range(0, len(some), 8 * ENCODED_AT_ONCE):
             parts = [some[i : i + ENCODED_AT_ONCE] for i in range(k, min(k + 8 * ENCODED_AT_ONCE, len(some)), ENCODED_AT_ONCE)]
-            for part, ids in zip(parts, self.encoded([(glue if glue == " " and not self.lower else "") + glue.join(p) for p in map(self.words, parts)])):
+            for part, ids in zip(parts, self.encoded([lead + glue.join(p) for p in parts])):
                 at, skip = split_at(ids)
+                if mark:
+                    part = [mark + x for x in part]
                 if len(at) != len(part) + 1 or at[0] != 0 or at[-1] - skip != len(ids):
                     self.cache.update((x, self.whole(self.text_of(x))) for x in part)
                     continue
                 raw, ends = ids.tobytes(), (at * 4).tolist()
-                if skip:
-                    self.cache.update(zip(part, [raw[i : j - 4 * skip] for i, j in zip(ends, ends[1:])]))
-                else:
-                    self.cache.update(zip(part, [raw[i:j] for i, j in zip(ends, ends[1:])]))
+                self.cache.update(zip(part, [raw[i : j - 4 * skip] for i, j in zip(ends, ends[1:])]))
 
-    def words(self, some: list[str]) -> list[str]:
-        return [x[1:] for x in some] if some[0][0] == BARE else some
+    def learn(self, new) -> None:
+        """Put an Arrow array of pieces that are not in the cache there; None for a piece at which a cut could matter.
+
+        A word that punctuation ends is put together from the word and its end, so each word is encoded once.
+        """
+        import pyarrow as pa
+        import pyarrow.compute as pc
 
-    def learn(self, new: set[str]) -> None:
-        """Put pieces that are not in the cache there; None for a piece at which a cut could matter."""
         cache, mark = self.cache, self.mark
-        plain = {x for x in new if x.isalpha()}
-        bare, odd = set(), []
-        ended, stems, stops = [], [], []
-        for x in new.difference(plain):
-            stem = x.rstrip(STOPS)
-            if stem.isalpha() and (stem[-1] < "\u0130" or not self.lower or normalize("NFC", stem[-1].lower())[-1].isalpha()):
-                plain.add(stem)
-                ended.append(x)
-                stems.append(stem)
-                stops.append(mark + x[len(stem) :])
-            elif mark and stem[:1] == mark and stem[1:].isalpha():
-                bare.add(stem)
-                if len(stem) < len(x):
-                    ended.append(x)
-                    stems.append(stem)
-                    stops.append(mark + x[len(stem) :])
-            else:
-                odd.append(x)
-        plain, bare = list(plain.difference(cache)), list(bare.difference(cache))
+        listed = lambda x: x.to_numpy(zero_copy_only=False).tolist()
+        bare = pc.starts_with(new, mark) if mark else pa.array(np.zeros(len(new), bool))
+        body = pc.if_else(bare, pc.utf8_slice_codeunits(new, 1), new) if mark else new
+        stem = pc.utf8_rtrim(body, STOPS)
+        word = pc.utf8_is_alpha(stem)
+        if self.lower:  # a last letter that changes with its case or with what follows
+            late = pc.and_(word, pc.match_substring_regex(stem, "[\u0130-\U0010ffff]$"))
+            wrong = [k for k in np.flatnonzero(np.array(late)).tolist() if not normalize("NFC", stem[k].as_py()[-1].lower())[-1].isalpha()]
+            if wrong:
+                keep = np.array(word)
+                keep[wrong] = False
+                word = pa.array(keep)
+        plain = [x for x in listed(pc.unique(stem.filter(pc.and_not(word, bare)))) if x not in cache]
         if self.lower:
             self.joined(plain, " ", lambda ids: (np.r_[0, np.flatnonzero(self.edge[ids]) + 1], 0))
         else:
             self.joined(plain, " ", lambda ids: (np.r_[np.flatnonzero(self.edge[ids]), len(ids)], 0))
-            self.joined(bare, "\n", lambda ids: (np.r_[0, np.flatnonzero(ids == self.line) + 1, len(ids) + 1], 1))
+            first = [x for x in listed(pc.unique(stem.filter(pc.and_(word, bare)))) if mark + x not in cache]
+            self.joined(first, "\n", lambda ids: (np.r_[0, np.flatnonzero(ids == self.line) + 1, len(ids) + 1], 1), mark)
+        odd = listed(new.filter(pc.invert(word)))
+        ends = pc.and_(word, pc.less(pc.binary_length(stem), pc.binary_length(body)))
+        pieces, stems = listed(new.filter(ends)), listed(stem.filter(ends))
+        # an end stands alone, without a space before it; stems keep their piece's mark
+        cuts = [len(x) + (len(p) > 0 and bool(mark) and p[0] == mark) for p, x in zip(pieces, stems)]
+        stops = [mark + p[k:] for p, k in zip(pieces, cuts)]
         rest = [x for x in odd if self.safe(x)]
         rest += set(stops).difference(cache, rest)
         cache.update(zip(odd, [None] * len(odd)))
         for k in range(0, len(rest), 1000):
             part = rest[k : k + 1000]
             cache.update((x, ids.tobytes()) for x, ids in zip(part, self.encoded([self.text_of(x) for x in part])))
-        for x, stem, stop in zip(ended, stems, stops):
-            cache[x] = cache[stem] + cache[stop]
+        cache.update((p, cache[p[:k]] + cache[stop]) for p, k, stop in zip(pieces, cuts, stops))
 
-    def ids(self, texts: list[str | None]) -> list[bytes]:
-        cut = [self.pieces(t) if t else None for t in texts]
-        want: set[str] = set()
-        for p in filter(None, cut):
-            want.update(p)
+    def cut(self, texts):
+        """(lists of pieces, whether a cut could matter) of an Arrow array of texts; both as Arrow arrays."""
+        import pyarrow as pa
+        import pyarrow.compute as pc
+
+        if self.lower:
+            return pc.utf8_split_whitespace(texts), pc.match_substring_regex(texts, ODD_BREAKS.pattern)
+        odd = pc.match_substring(texts, BARE)
+        lines = pc.match_substring(texts, "\n")
+        if pc.any(lines).as_py():
+            for near in ("\n\n", " \n", "\n "):
+                lines = pc.and_not(lines, pc.match_substring(texts, near))
+            lines = pc.and_not(lines, pc.or_(pc.starts_with(texts, "\n"), pc.ends_with(texts, "\n")))
+            texts = pc.if_else(lines, pc.replace_substring(texts, "\n", f" {BARE}\n {BARE}"), texts)
+        return pc.split_pattern(pc.binary_join_element_wise(pa.scalar(BARE, texts.type), texts, pa.scalar("", texts.type)), " "), odd
+
+    def flat(self, texts) -> tuple[np.ndarray, np.ndarray]:
+        """(ids of an Arrow array of texts one after another, where each text's begin and the last one's end); nulls have none.
+
+        Pieces are told apart by Arrow, so each distinct one of the array is looked up once; the rest is array work.
+        """
+        import pyarrow as pa
+
+        texts = texts.cast(pa.large_string()).fill_null("")
+        lists, odd = self.cut(texts)
+        coded = lists.values.dictionary_encode()
+        some = coded.dictionary.to_numpy(zero_copy_only=False).tolist()
         if len(self.cache) > self.most:
             # what these texts use again is what is frequent
             old, self.cache = self.cache, {}
-            self.cache.update((x, old[x]) for x in want if x in old)
-        self.learn(want.difference(self.cache))
-        get, out = self.cache.__getitem__, []
-        for t, p in zip(texts, cut):
-            try:
-                out.append(b"".join(map(get, p)) if p is not None else self.whole(t) if t else b"")
-            except TypeError:  # one of its pieces is None: a cut there could matter
-                out.append(self.whole(t))
-        return out
+            self.cache.update((x, old[x]) for x in some if x in old)
+        raws = list(map(self.cache.get, some, repeat(NEW)))
+        if new := [k for k, x in enumerate(raws) if x is NEW]:
+            self.learn(coded.dictionary.take(pa.array(new)))
+            for k in new:
+                raws[k] = self.cache[some[k]]
+        at, place = lists.offsets.to_numpy().astype(np.int64), coded.indices.to_numpy()
+        whole = np.array(odd, bool)
+        if None in raws:
+            bad = np.cumsum(np.r_[False, np.array([x is None for x in raws])[place]])
+            whole |= bad[at[1:]] > bad[at[:-1]]
+            raws = [x or b"" for x in raws]
+        size = np.fromiter(map(len, raws), np.int64, len(raws)) // 4
+        first, own = np.cumsum(size) - size, size[place]
+        ends = np.r_[0, np.cumsum(own)]
+        kind = np.int32 if max(ends[-1], size.sum()) < 2**31 else np.int64
+        ids = np.frombuffer(b"".join(raws), "<u4")[np.repeat((first[place] - ends[:-1]).astype(kind), own) + np.arange(ends[-1], dtype=kind)]
+        ends = ends[at]
+        return self.with_whole(texts, whole, ids, ends) if whole.any() else (ids, ends)
+
+    def with_whole(self, texts, whole: np.ndarray, ids: np.ndarray, ends: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """ids and ends with the ids of some texts replaced by those of the uncut texts."""
+        parts, size, done = [], np.diff(ends), 0
+        for k in np.flatnonzero(whole):
+            own = self.encoded([texts[int(k)].as_py()])[0]
+            parts += [ids[ends[done] : ends[k]], own]
+            size[k], done = len(own), k + 1
+        return np.concatenate([*parts, ids[ends[done] :]]), np.r_[0, np.cumsum(size)]
+
+    def ended(self, texts, end_id: int) -> tuple[np.ndarray, np.ndarray]:
+        """As flat, with an end id after each text."""
+        ids, ends = self.flat(texts)
+        n = len(ends) - 1
+        out = np.full(len(ids) + n, end_id, "<u4")
+        out[np.arange(len(ids)) + np.repeat(np.arange(n), np.diff(ends))] = ids
+        return out, ends + np.arange(n + 1)
+
+    def ids(self, texts: list[str | None]) -> list[bytes]:
+        import pyarrow as pa
+
+        flat, ends = self.flat(pa.array(texts, pa.large_string()))
+        raw, at = flat.astype("<u4").tobytes(), (4 * ends).tolist()
+        return [raw[i:j] for i, j in zip(at, at[1:])]
 
 
 _kept: dict[str, Encoder] = {}
@@ -163,24 +219,17 @@ def encoder(path: str, most: int = CACHE_PIECES) -> Encoder:
     return _kept[path]
 
 
-def by_rows(batch, most: int = 512):
-    """(ids, texts) lists of short runs of an Arrow batch, so that few texts are held as Python objects at once."""
-    for k in range(0, batch.num_rows, most):
-        part = batch.slice(k, most)
-        yield part.column(0).to_pylist(), part.column(1).to_pylist()
-
-
-def by_bytes(texts: list, most: int = SLICE):
-    """Slices (i, j) of a batch of at most so many characters, one text at least."""
-    i = size = 0
-    for j, t in enumerate(texts):
-        n = len(t or "")
-        if j > i and size + n > most:
-            yield i, j
-            i, size = j, 0
-        size += n
-    if i < len(texts):
-        yield i, len(texts)
+def slices(batch, most: int = SLICE, rows: int = 8192):
+    """(ids, texts) arrays of runs of an Arrow batch of at most so many bytes of text each; one row at least."""
+    import pyarrow.compute as pc
+
+    ends = np.cumsum(pc.binary_length(batch.column(1)).fill_null(0).to_numpy())
+    i = 0
+    while i < len(ends):
+        j = int(np.searchsorted(ends, (ends[i - 1] if i else 0) + most, side="right"))
+        j = max(i + 1, min(j, i + rows))
+        yield batch.column(0).slice(i, j - i), batch.column(1).slice(i, j - i)
+        i = j
 
 
 def vocabulary(name: str) -> str:

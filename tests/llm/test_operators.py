@@ -46,7 +46,8 @@ ODD = ["", " a  b ", "x\n\ny", "a<|endoftext|> b it's'll 12 3½ ²", "ＡÅ é́
 @pytest.mark.parametrize("name", ["byte_bpe_50k.json", "word_bpe_49k.json"])
 def test_encoder_equals_library(name, words):
     rng = random.Random(1)
-    texts = ODD + [" ".join(rng.choice(words) + rng.choice(["", "", ".", ",", ".\nUp", "'s", " 42", " –"]) for _ in range(200)) for _ in range(20)]
+    spaces = [chr(c) for c in range(0x3100) if chr(c).isspace() or c in (0x180E, 0x200B, 0x2060)]
+    texts = ODD + [f"ab{c}cd. {c} ef{c}" for c in spaces] + [" ".join(rng.choice(words) + rng.choice(["", "", ".", ",", ".\nUp", "'s", " 42", " –"]) for _ in range(200)) for _ in range(20)]
     enc = Encoder(vocabulary(name))
     want = [np.array(e.ids, "<u4").tobytes() for e in enc.tool.encode_batch(texts, add_special_tokens=False)]
     assert enc.ids(texts) == want
@@ -162,6 +163,30 @@ def test_assign_is_exact_and_balanced():
     assert sorted(seqs) == list(range(n))
 
 
+def test_assign_takes_the_lowest_cost_with_room():
+    """Each whole remainder goes where a plain search over all sequences puts it; a cut one fills the roomiest."""
+    rng = random.Random(4)
+    for _ in range(30):
+        lengths = [rng.choice([1, 3, 9, 17, 40, 64, 65, 200]) for _ in range(rng.randint(1, 40))]
+        pieces, n = cost_packing.assign(lengths, size=64)
+        full = sum(x // 64 for x in lengths)
+        cost, room = [0.0] * (n - full), [64] * (n - full)
+        rest = [p for p in pieces if p[3] >= full]
+        left = {d: x % 64 for d, x in enumerate(lengths)}
+        assert [left[d] for d, *_ in dict((p[0], p) for p in rest).values()] == sorted((x % 64 for x in lengths if x % 64), reverse=True)
+        for d, start, length, s, offset in rest:
+            s -= full
+            fits = [k for k in range(len(room)) if room[k] >= left[d]]
+            if fits:
+                assert length == left[d] and s == min(fits, key=lambda k: (cost[k], k))
+            else:
+                assert s == min(range(len(room)), key=lambda k: (-room[k], k)) and length == room[s]
+            assert offset == 64 - room[s]
+            cost[s] += cost_packing.LINEAR * length + cost_packing.QUADRATIC * length * length
+            room[s] -= length
+            left[d] -= length
+
+
 def test_pack(spark, odd_docs):
     path = vocabulary("byte_bpe_50k.json")
     got = cost_packing.pack(odd_docs, path).collect()
@@ -405,8 +430,12 @@ def test_boundaries():
     for n, most in ((1, 0), (5, 3), (400, 100_000), (300, 300)):
         v = np.sort(rng.integers(0, most + 1, n))
         b = elias_fano_tokens.Boundaries.of(v, int(v[-1]))
-        assert b.all().tolist() == v.tolist() and [b.select(i) for i in range(n)] == v.tolist()
-    assert 8 * (len(b.low) + len(b.high)) <= n * (3 + max(0, np.log2(max(most / n, 1)))) + 16
+        assert b.span(0, n).tolist() == v.tolist() and [b.select(i) for i in range(n)] == v.tolist()
+        for _ in range(20):
+            i, j = sorted(rng.integers(0, n + 1, 2))
+            assert b.span(i, j).tolist() == v[i:j].tolist()
+    # superblock counts and all: far below the 64 bits of a plain offset
+    assert 8 * (len(b.low) + len(b.high) + 4 * len(b.ranks)) <= n * (3 + max(0, np.log2(max(most / n, 1)))) + 16
 
 
 def test_token_files(spark, odd_docs):
@@ -423,6 +452,15 @@ def test_token_files(spark, odd_docs):
     assert elias_fano_tokens.through_files(empty(spark), path).count() == 0
 
 
+def test_token_lookup(spark, odd_docs, tmp_path):
+    path = vocabulary("word_bpe_49k.json")
+    enc = Encoder(path)
+    elias_fano_tokens.write(odd_docs, path, str(tmp_path / "t"))
+    wanted = spark.createDataFrame([(5,), (4,), (99,), (None,), (3,)], "k long")
+    got = sorted((r["doc_id"], bytes(r["ids"])) for r in elias_fano_tokens.lookup(spark, str(tmp_path / "t"), wanted).collect())
+    assert got == sorted((r["doc_id"], enc.whole(r["text"] or "") + b"\x01\0\0\0") for r in odd_docs.where("doc_id in (3, 4, 5)").collect())
+
+
 # op 9
 def test_align():
     rng = random.Random(2)

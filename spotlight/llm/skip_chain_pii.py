@@ -4,8 +4,9 @@ Base patterns find emails, IPv4 addresses, payment cards and phone numbers. A ch
 tokens around such material has node potentials from token shapes and neighbours, chain
 potentials between adjacent tokens and skip edges between tokens that repeat or resemble
 one another anywhere in the document, through a hub node where they are more than two; loopy sum-product messages make their labels agree. Tokens
-without a digit, @ or + and without a like among labelled ones can only be outside, so the graph
-leaves them out. Weights are fitted to base labels on a bounded sample.
+without a digit, @ or + are in the graph where they are most of an address in the text; the others can only be outside. Node, chain and
+skip weights are fitted together, by pseudo-likelihood of base labels on a bounded sample. Labelled tokens that stand
+next to one another are one span.
 """
 
 from __future__ import annotations
@@ -25,7 +26,9 @@ OUTSIDE = 0
 FIT_ROWS = 1000  # rows with candidate tokens that the weights are fitted on, at most
 FIT_CHARS = 50_000  # longer rows are left out of the fitting sample (all are scanned whole)
 HASHED = 1 << 12
-SKIP_BONUS = 2.5
+SKIP_PRIOR = 2.5  # the skip weight where the sample says nothing
+STEPS, RATE = 150, 8.0
+DIGITS = {"email": 0, "ip": 4, "card": 13, "phone": 7}  # fewest digits of an added span
 LEAST = 0.9
 ROUNDS = 200  # at most; messages stop when they have settled
 SETTLED = 1e-3
@@ -103,11 +106,20 @@ def features(tokens: list[str], k: int) -> list[int]:
     return [slot("s", own), slot("d", digits), slot("@", "@" in bare, "." in bare), slot("sb", own, before), slot("sa", own, after), slot("+", "+" in bare, digits > 0), slot("share", int(4 * digits / max(len(bare), 1)))]
 
 
+def key_of(token: str) -> str:
+    return token.strip(TRIM).lower()
+
+
 def candidates(text: str) -> list[tuple[str, int, int]]:
-    """Tokens that the field labels."""
+    """Tokens that the field labels: those with a digit, @ or +, and words that are most of an address among them."""
     if not ("@" in text or "+" in text or DIGIT.search(text)):
         return []
-    return [(m[0], *m.span()) for m in ACTIVE.finditer(text)]
+    out = [(m[0], *m.span()) for m in ACTIVE.finditer(text)]
+    keys = {key_of(t) for t, *_ in out if "@" in t}
+    like = {k[: k.index("@")] for k in keys if "@" in k and k.index("@") >= NEAR * len(k)}
+    if like:
+        out = sorted(out + [(m[0], *m.span()) for m in TOKEN.finditer(text) if key_of(m[0]) in like], key=lambda c: c[1])
+    return out
 
 
 def labels(cands, spans) -> list[int]:
@@ -125,39 +137,49 @@ def labels(cands, spans) -> list[int]:
 
 
 class Field:
-    """Weights of nodes (hashed features by label) and of chain edges (label by label)."""
+    """Weights of nodes (hashed features by label), of chain edges (label by label) and of skip edges (for equal labels)."""
 
-    def __init__(self, nodes: np.ndarray, chain: np.ndarray):
-        self.nodes, self.chain = nodes, chain
+    def __init__(self, nodes: np.ndarray, chain: np.ndarray, skip: float = SKIP_PRIOR):
+        self.nodes, self.chain, self.skip = nodes, chain, skip
 
     @classmethod
-    def fit(cls, texts: list[str], steps: int = 150, rate: float = 1.0) -> "Field":
-        """Maximum likelihood of base labels for the nodes by gradient steps; chain weights from label counts of neighbours."""
+    def fit(cls, texts: list[str], steps: int = STEPS, rate: float = RATE) -> "Field":
+        """Maximum pseudo-likelihood of base labels, by gradient steps on all weights together: each token's label given
+        its features, its neighbours' labels and the share of each label among the tokens it is linked with."""
         n = len(KINDS) + 1
-        rows, ys, pairs = [], [], np.ones((n, n))
+        rows, ys, left, right, linked = [], [], [], [], []
         for t in texts:
             cands = candidates(t)
             y = labels(cands, base_spans(t))
             tokens = [c[0] for c in cands]
+            touch = [s[1] - e[2] <= 1 for e, s in zip(cands, cands[1:])]
             rows += [features(tokens, k) for k in range(len(tokens))]
             ys += y
-            for (_, _, e), (_, s, _), p, q in zip(cands, cands[1:], y, y[1:]):
-                if s - e <= 1:
-                    pairs[p, q] += 1
-        w = np.zeros((HASHED, n))
+            left += [y[k - 1] if k and touch[k - 1] else -1 for k in range(len(y))]
+            right += [y[k + 1] if k + 1 < len(y) and touch[k] else -1 for k in range(len(y))]
+            linked += shares(tokens, y, n)
+        w, chain, skip = np.zeros((HASHED, n)), np.zeros((n, n)), SKIP_PRIOR
         w[:, OUTSIDE] += 0.2
-        if rows:
-            x, y = np.array(rows), np.eye(n)[ys]
-            for _ in range(steps):
-                z = w[x].sum(1)
-                p = np.exp(z - z.max(1, keepdims=True))
-                p /= p.sum(1, keepdims=True)
-                g = np.zeros_like(w)
-                np.add.at(g, x.ravel(), np.repeat((y - p) / len(x), x.shape[1], axis=0))
-                w += rate * 8 * g - 1e-4 * w
-        joint = pairs / pairs.sum()
-        chain = np.log(joint / (joint.sum(1, keepdims=True) * joint.sum(0, keepdims=True)))
-        return cls(w, np.clip(chain, -2, 2))
+        if not rows:
+            return cls(w, chain, skip)
+        x, y, share = np.array(rows), np.eye(n)[ys], np.array(linked)
+        left, right = np.array(left), np.array(right)
+        has_left, has_right, has_link = left >= 0, right >= 0, share.sum(1) > 0
+        for _ in range(steps):
+            z = w[x].sum(1) + skip * share
+            z[has_left] += chain[left[has_left]]
+            z[has_right] += chain[:, right[has_right]].T
+            p = np.exp(z - z.max(1, keepdims=True))
+            p /= p.sum(1, keepdims=True)
+            off = (y - p) / len(x)
+            g, c = np.zeros_like(w), np.zeros_like(chain)
+            np.add.at(g, x.ravel(), np.repeat(off, x.shape[1], axis=0))
+            np.add.at(c, left[has_left], off[has_left])
+            np.add.at(c.T, right[has_right], off[has_right])
+            w += rate * g - 1e-4 * w
+            chain += rate * c - 1e-3 * chain
+            skip = max(0.0, skip + rate * float((off * share)[has_link].sum()) - 1e-3 * (skip - SKIP_PRIOR))
+        return cls(w, chain, skip)
 
     def beliefs(self, unary: np.ndarray, edges: list[tuple[int, int, np.ndarray]], rounds: int = ROUNDS) -> np.ndarray:
         """Marginals by damped loopy sum-product messages over edges (i, j, log potential by label of i and j).
@@ -191,7 +213,7 @@ class Field:
         """Beliefs of tokens with these node potentials under the chain's edges and the skip edges."""
         n, m = unary.shape
         links = skips(tokens)
-        direct, spoke = SKIP_BONUS * np.eye(m), spoke_bonus(m) * np.eye(m)
+        direct, spoke = self.skip * np.eye(m), spoke_bonus(m, self.skip) * np.eye(m)
         hubs = max((j for _, j in links), default=0) + 1 - n
         edges = chain + [(i, j, direct if i < n and j < n else spoke) for i, j in links]
         return self.beliefs(np.vstack([unary, np.zeros((max(hubs, 0), m))]), edges)[:n]
@@ -209,21 +231,47 @@ class Field:
                 unary[k, label] += 8.0
         chain = [(k, k + 1, self.chain) for k in range(len(cands) - 1) if cands[k + 1][1] - cands[k][2] <= 1]
         p = self.marginals(tokens, unary, chain)
-        out = []
-        for k, (token, s, _) in enumerate(cands):
+        out: list[list] = []
+        for k, (token, start, end) in enumerate(cands):
             kind = int(p[k].argmax())
-            if kind and not y[k] and p[k, kind] >= LEAST:
-                bare = token.strip(TRIM)
-                s += token.index(bare)
-                if bare and not any(a < s + len(bare) and s < b for _, a, b in base):
-                    out.append((KINDS[kind - 1], s, s + len(bare)))
-        return out
+            if not kind or y[k] or p[k, kind] < LEAST:
+                continue
+            bare = token.strip(TRIM)
+            if not bare:
+                continue
+            start += token.index(bare)
+            if out and out[-1][0] == kind and out[-1][3] == k - 1 and cands[k][1] - cands[k - 1][2] <= 1:
+                out[-1][2:] = [start + len(bare), k]
+            else:
+                out.append([kind, start, start + len(bare), k])
+        found = [(KINDS[kind - 1], a, b) for kind, a, b, _ in out]
+        enough = lambda kind, a, b: sum(c.isdigit() for c in text[a:b]) >= DIGITS[kind]
+        return [s for s in found if enough(*s) and not any(a < s[2] and s[1] < b for _, a, b in base)]
+
+
+def spoke_bonus(labels: int, bonus: float = SKIP_PRIOR) -> float:
+    """Bonus of a hub's edges at which two of them in a row bind as one direct edge of this bonus does."""
+    r = np.exp(bonus)
+    return float(np.log(r + np.sqrt(r * r + r * (labels - 2) - (labels - 1))))
 
 
-def spoke_bonus(labels: int) -> float:
-    """Bonus of a hub's edges at which two of them in a row bind as one direct edge of SKIP_BONUS does."""
-    r = np.exp(SKIP_BONUS)
-    return float(np.log(r + np.sqrt(r * r + r * (labels - 2) - (labels - 1))))
+def shares(tokens: list[str], y: list[int], n: int) -> list[list[float]]:
+    """For each token the share of each label among the tokens it is linked with, by an edge or through a hub."""
+    around: list[list[int]] = [[] for _ in tokens]
+    hubs: dict[int, list[int]] = defaultdict(list)
+    for i, j in skips(tokens):
+        if i < len(tokens) and j < len(tokens):
+            around[i].append(y[j])
+            around[j].append(y[i])
+        elif i < len(tokens):
+            hubs[j].append(i)
+    counts = [np.bincount(a, minlength=n).astype(float) if a else np.zeros(n) for a in around]
+    for group in hubs.values():
+        total = np.bincount([y[i] for i in group], minlength=n)
+        for i in group:
+            counts[i] += total
+            counts[i][y[i]] -= 1
+    return [(c / c.sum() if c.sum() else c).tolist() for c in counts]
 
 
 def skips(tokens: list[str]) -> list[tuple[int, int]]:

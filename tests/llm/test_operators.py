@@ -255,11 +255,61 @@ def test_pii_without_any_base_span(spark):
     assert skip_chain_pii.base_spans(text) == []
     docs = spark.createDataFrame([(1, text), (2, "plain words 3. and 4.0 only"), (3, None)], "doc_id long, text string")
     got = {r["doc_id"]: r for r in skip_chain_pii.find(docs, field, masked=True).collect()}
-    assert "555-0199" in {text[s["start"] : s["end"]] for s in got[1]["added"]} and {s["kind"] for s in got[1]["added"]} == {"phone"}
+    assert any("555-0199" in text[s["start"] : s["end"]] for s in got[1]["added"]) and {s["kind"] for s in got[1]["added"]} == {"phone"}
     assert "555-0199" not in got[1]["text"] and "[PHONE]" in got[1]["text"]
     assert got[2]["text"] == "plain words 3. and 4.0 only" and got[3]["text"] is None
 
 
+def test_marginals_against_enumeration():
+    """Exact on trees; close on small graphs with loops, whose beliefs are compared with sums over all labellings."""
+    from itertools import product
+
+    rng = np.random.default_rng(11)
+    field = skip_chain_pii.Field(np.zeros((1, 3)), np.zeros((3, 3)))
+    for loops in (False, True):
+        for _ in range(15):
+            n = 6
+            pairs = [(int(rng.integers(0, k)), k) for k in range(1, n)] + ([(0, 5), (1, 4)] if loops else [])
+            edges = [(i, j, rng.normal(0, 0.7, (3, 3)) + 0.8 * np.eye(3)) for i, j in dict.fromkeys(pairs)]
+            unary = rng.normal(0, 1, (n, 3))
+            exact = np.zeros((n, 3))
+            for y in product(range(3), repeat=n):
+                w = np.exp(sum(unary[k, v] for k, v in enumerate(y)) + sum(e[y[i], y[j]] for i, j, e in edges))
+                exact[range(n), y] += w
+            exact /= exact.sum(1, keepdims=True)
+            assert np.abs(field.beliefs(unary, edges) - exact).max() < (0.12 if loops else 2e-3)
+
+
+def planted_pii(rng, k):
+    """A text with base spans and what base patterns leave: a phone without its plus sign or with a number run on, an address cut short."""
+    word = lambda: "".join(rng.choice("aeioulnrst") for _ in range(rng.randint(2, 8)))
+    phone, mail = f"+1 ({rng.randint(200, 999)}) 555-{rng.randint(0, 9999):04d}", f"{word()}.{word()}{k}@mail{k % 7}.example.com"
+    ip = f"{rng.randint(11, 99)}.{rng.randint(0, 255)}.{rng.randint(0, 255)}.{rng.randint(0, 255)}"
+    parts = [(word(), 0), (mail, 0), (word(), 0), (phone, 0), (word(), 0), (ip, 0), (f"version {rng.randint(1, 9)}.0", 0), (word(), 0), (f"{rng.randint(10**15, 10**16 - 1)}x", 0)]
+    extra = [[(phone[1:], 1), (word(), 0)], [(phone, 1), (ip, 0), (word(), 0)], [(mail[: mail.index("@") + 8], 1), (word(), 0)], [(word(), 0), (str(k), 0)]][k % 4]
+    text, spans = "", []
+    for part, hidden in parts + extra:
+        if hidden:
+            spans.append((len(text), len(text) + len(part)))
+        text += part + " "
+    return text, spans
+
+
+def test_field_finds_what_base_patterns_leave():
+    """Held-out precision and recall of added spans, by characters."""
+    rng = random.Random(21)
+    field = skip_chain_pii.Field.fit([planted_pii(rng, 4 * k + 3)[0] for k in range(400)])  # texts that hide nothing
+    hit = wrong = missed = 0
+    for k in range(400, 700):
+        text, spans = planted_pii(rng, k)
+        base = skip_chain_pii.base_spans(text)
+        covered = {i for _, a, b in base for i in range(a, b)}
+        want = {i for a, b in spans for i in range(a, b) if text[i].isalnum()} - covered
+        got = {i for _, a, b in field.added(text, base) for i in range(a, b) if text[i].isalnum()}
+        hit, wrong, missed = hit + len(got & want), wrong + len(got - want - covered), missed + len(want - got)
+    assert hit / (hit + wrong) >= 0.9 and hit / (hit + missed) >= 0.5, (hit, wrong, missed)
+
+
 def test_skip_links_reach_every_repeat_and_extension():
     names = ["bob.stone@mail.example", "bob.stone@mail.example-archive.internal.net", "bob.stone@mail.example.co"]
     assert skip_chain_pii.skips(names) == [(0, 2)]

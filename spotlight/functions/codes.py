@@ -8,6 +8,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from ..spec import CubeSpec, Rng
+from . import exact
 
 MOST_CODES = 20_000  # of one dimension; more would make the lattice itself unusable, so it is an error
 
@@ -38,15 +39,16 @@ def binned(df: DataFrame, rng: Rng):
 
 
 class Codes:
-    """Coded facts of a spec. n: codes per dimension; tables: (value, code) per dimension, ordered by value, nulls first.
+    """Coded facts of a spec, whose measure is in whole units (functions.exact). n: codes per dimension; tables: (value, code) per dimension, ordered by value, nulls first.
 
-    Facts are read once: they are aggregated to the finest cells of their raw values (kept), from which the code
+    Facts are read once (a FLOAT or DOUBLE measure's column once more): they are aggregated to the finest cells of their raw values (kept), from which the code
     tables are taken. A code table is bounded by MOST_CODES, which is checked, so it is gathered and broadcast.
     """
 
     def __init__(self, facts: DataFrame, spec: CubeSpec):
-        self.spec, self.dims = spec, (*spec.cats, *spec.ranges)
         rows = facts.where(spec.where) if spec.where else facts
+        spec = exact.whole_units(rows, spec)
+        self.spec, self.dims = spec, (*spec.cats, *spec.ranges)
         cols = [(d.column if d in spec.cats else binned(rows, d)).alias(f"v{k}") for k, d in enumerate(self.dims)]
         raw = rows.select(*cols, F.expr(spec.obj).alias("object"), F.expr(spec.measure).alias("m")).where("object is not null")
         for k, d in enumerate(self.dims):

@@ -19,18 +19,48 @@ def count(spec: CubeSpec, n: dict[str, int]) -> int:
     return prod(n[c.name] + c.roll for c in spec.cats) * prod(intervals(n[r.name]) for r in spec.ranges)
 
 
+def strides(spec: CubeSpec, n: dict[str, int]) -> dict[str, int]:
+    """What one step of each dimension adds to an identifier; ValueError where identifiers exceed 64 bits."""
+    out, step = {}, 1
+    for d in reversed((*spec.cats, *spec.ranges)):
+        out[d.name] = step
+        step *= n[d.name] + 1 if d in spec.cats else max(intervals(n[d.name]), 1)
+    if step >= 2**63:
+        raise ValueError("the lattice exceeds 64-bit identifiers; bin a dimension")
+    return out
+
+
+def place(lo: Column, hi: Column, size: int) -> Column:
+    """Number of an interval among those of codes 1..size, by low end, then high end."""
+    lo, hi = lo.cast("long"), hi.cast("long")
+    return F.shiftright((lo - 1) * (2 * size + 2 - lo), 1) + (hi - lo)
+
+
 def region_id(spec: CubeSpec, n: dict[str, int], col=F.col) -> Column:
     """BIGINT identifier; its order is that of the region columns, an open category (code 0) first."""
+    steps = strides(spec, n)
     out = F.lit(0).cast("long")
-    if (prod(n[c.name] + 1 for c in spec.cats) * prod(intervals(n[r.name]) for r in spec.ranges)) >= 2**63:
-        raise ValueError("the lattice exceeds 64-bit identifiers; bin a dimension")
     for c in spec.cats:
-        out = out * (n[c.name] + 1) + col(f"c_{c.name}")
+        out = out + col(f"c_{c.name}").cast("long") * steps[c.name]
+    for r in spec.ranges:
+        out = out + place(col(f"{r.name}_lo"), col(f"{r.name}_hi"), n[r.name]) * steps[r.name]
+    return out
+
+
+def decoded(spec: CubeSpec, n: dict[str, int], rid: Column | None = None) -> list[Column]:
+    """The region columns of an identifier, by arithmetic."""
+    rid = F.col("region_id") if rid is None else rid
+    steps, out = strides(spec, n), []
+    digit = lambda d, size: F.pmod(F.call_function("div", rid, F.lit(steps[d.name]).cast("long")), F.lit(size).cast("long"))
+    for c in spec.cats:
+        out.append(digit(c, n[c.name] + 1).cast("int").alias(f"c_{c.name}"))
     for r in spec.ranges:
         size = n[r.name]
-        lo, hi = col(f"{r.name}_lo").cast("long"), col(f"{r.name}_hi").cast("long")
-        out = out * intervals(size) + F.expr("0") + (lo - 1) * (2 * size - lo + 2) / 2 + (hi - lo)
-        out = out.cast("long")
+        at, d = digit(r, max(intervals(size), 1)), 2 * size + 1
+        ahead = lambda a, size=size: F.shiftright(a * (2 * size + 1 - a), 1)
+        guess = F.floor((d - F.sqrt(F.lit(float(d * d)) - 8.0 * at)) / 2).cast("long")
+        low = guess - F.when(ahead(guess) > at, 1).otherwise(0) + F.when(ahead(guess + 1) <= at, 1).otherwise(0)
+        out += [(low + 1).cast("int").alias(f"{r.name}_lo"), (low + 1 + at - ahead(low)).cast("int").alias(f"{r.name}_hi")]
     return out
 
 

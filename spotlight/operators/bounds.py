@@ -29,11 +29,12 @@ def from_samples(score: Column, sample: Column, n_objects: Column, positions: li
     return best, F.least(F.greatest(worst, best), cap).cast("long")
 
 
-def from_bands(score: Column, head: Column, norm: Column, half: Column, n_objects: Column, positions: list[int]) -> tuple[Column, Column]:
-    """(best, worst) rank where each sampled score lies within half of norm * head; the first one is exact, as its norm is one (or, for a head stored as one, the score itself)."""
+def from_bands(score: Column, head: Column, shift: Column, norm: Column, half: Column, n_objects: Column, positions: list[int], exact_first: bool = True) -> tuple[Column, Column]:
+    """(best, worst) rank where each sampled score lies within half of norm * head + shift; the first one is exact where bands keep it."""
     at = _array(positions)
-    low = F.transform(norm, lambda c, i: F.when(i == 0, c * head).otherwise(c * head - half))
-    high = F.transform(norm, lambda c, i: F.when(i == 0, c * head).otherwise(c * head + half))
+    first = lambda i: F.when((i == 0) & F.lit(exact_first), 0.0).otherwise(half)
+    low = F.transform(norm, lambda c, i: c * head + shift - first(i))
+    high = F.transform(norm, lambda c, i: c * head + shift + first(i))
     above = F.size(F.filter(low, lambda x: x > score))
     best = F.when(above > 0, F.try_element_at(at, F.greatest(above, F.lit(1))) + 1).otherwise(F.lit(1).cast("long"))
     not_below = F.size(F.filter(high, lambda x: x >= score))

@@ -9,20 +9,25 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-PARAMS = {"calls": (F.lit, 0.0, 1.0), "tuples": (None, None, None)}
+# calls, tuples, a column (cost to verify a region), or two columns (cost to read the target's score in a region, cost to verify it)
+Params = str | Column | tuple[Column, Column]
 
 
-def region_cost(params: str | Column) -> Column:
+def region_cost(params: Params) -> Column:
     """Cost to verify a region: 1 (calls), its tuples (tuples), or a column."""
-    return F.lit(1.0) if params == "calls" else F.col("n_tuples").cast("double") if params == "tuples" else params
+    if isinstance(params, tuple):
+        return params[1].cast("double")
+    return F.lit(1.0) if isinstance(params, str) and params == "calls" else F.col("n_tuples").cast("double") if isinstance(params, str) else params.cast("double")
 
 
-def target_cost(params: str | Column) -> Column:
-    """Cost to read a region's target score: 0 (calls), the target's tuples (tuples)."""
-    return F.col("n_target").cast("double") if params == "tuples" else F.lit(0.0)
+def target_cost(params: Params) -> Column:
+    """Cost to read a region's target score: 0 (calls or a column alone), the target's tuples (tuples), or a column."""
+    if isinstance(params, tuple):
+        return params[0].cast("double")
+    return F.col("n_target").cast("double") if isinstance(params, str) and params == "tuples" else F.lit(0.0)
 
 
-def query_cost(ranks: DataFrame, positions: list[int], params: str | Column = "calls", mode: str = "exact") -> DataFrame:
+def query_cost(ranks: DataFrame, positions: list[int], params: Params = "calls", mode: str = "exact") -> DataFrame:
     """(query_id, k, prob, position, cost). mode "exact" counts regions ranked right at the position too, which execution
     keeps unless the position before is adjacent; "strict" counts those before it only."""
     cost = region_cost(params)
@@ -41,12 +46,12 @@ def query_cost(ranks: DataFrame, positions: list[int], params: str | Column = "c
     return rows.select("query_id", "k", "prob", position.alias("position"), (spent + F.col("read")).alias("cost"))
 
 
-def unit_cost(ranks: DataFrame, position: int, params: str | Column = "calls", mode: str = "strict") -> DataFrame:
+def unit_cost(ranks: DataFrame, position: int, params: Params = "calls", mode: str = "strict") -> DataFrame:
     """query_cost of a vector of one position."""
     return query_cost(ranks, [position], params, mode)
 
 
-def expected_cost(ranks: DataFrame, positions: list[int], params: str | Column = "calls", mode: str = "exact") -> DataFrame:
+def expected_cost(ranks: DataFrame, positions: list[int], params: Params = "calls", mode: str = "exact") -> DataFrame:
     """One row: the workload's expected cost."""
     return query_cost(ranks, positions, params, mode).agg(F.sum(F.col("prob") * F.col("cost")).alias("expected_cost"))
 

@@ -5,6 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..functions import lattice
 from ..spec import CubeSpec
 
 
@@ -14,19 +15,20 @@ def even_positions(n: int, m: int) -> list[int]:
     return sorted({1 + (j * n) // m for j in range(m)}) if m > 0 else []
 
 
-def build(scores: DataFrame, spec: CubeSpec, positions: list[int]) -> DataFrame:
+def build(scores: DataFrame, catalog: DataFrame, spec: CubeSpec, n: dict, positions: list[int]) -> DataFrame:
     """(region_id, region columns, n_objects, n_tuples, sample): sample has the scores, times the order's sign, at the positions that exist.
 
-    The filter rn <= last position lets Spark cut every partition to that many rows a region before the shuffle; counts
-    come from an aggregate of their own.
+    The filter rn <= last position lets Spark cut every partition to that many rows a region before the shuffle. catalog
+    has the regions' sizes (aggs.sizes).
     """
-    keys = ["region_id", *spec.region_cols]
-    counts = scores.groupBy(*keys).agg(F.count("*").alias("n_objects"), F.sum("n").cast("long").alias("n_tuples"))
+    counts = catalog.select("region_id", "n_objects", "n_tuples")
     empty = F.array().cast(f"array<{dict(scores.dtypes)['score']}>")
     if not positions:
-        return counts.withColumn("sample", empty)
-    order = Window.partitionBy("region_id").orderBy((F.col("score") * spec.better).desc(), "object")
-    top = scores.select("region_id", "object", "score").withColumn("rn", F.row_number().over(order)).where(F.col("rn") <= max(positions)).where(F.col("rn").isin(positions))
-    samples = top.groupBy("region_id").agg(F.sort_array(F.collect_list(F.struct("rn", (F.col("score") * spec.better).alias("x")))).alias("p"))
+        return counts.select("region_id", *lattice.decoded(spec, n), "n_objects", "n_tuples", empty.alias("sample"))
+    order = Window.partitionBy("region_id").orderBy(F.col("x").desc(), "object")
+    top = scores.select("region_id", "object", (F.col("score") * spec.better).alias("x")).withColumn("rn", F.row_number().over(order))
+    top = top.where(F.col("rn") <= max(positions)).where(F.col("rn").isin(positions))
+    samples = top.groupBy("region_id").agg(F.sort_array(F.collect_list(F.struct("rn", "x"))).alias("p"))
     samples = samples.select("region_id", F.transform("p", lambda e: e["x"]).alias("sample"))
-    return counts.join(samples, "region_id", "left").withColumn("sample", F.coalesce("sample", empty))
+    out = counts.join(samples, "region_id", "left").withColumn("sample", F.coalesce("sample", empty))
+    return out.select("region_id", *lattice.decoded(spec, n), "n_objects", "n_tuples", "sample")

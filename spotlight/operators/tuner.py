@@ -8,18 +8,18 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..functions import aggs
 from . import costmodel
 
-MOST_CANDIDATES = 400  # positions that the program considers; more objects are thinned to a grid dense at low ranks
+def candidates_of(ranks: DataFrame) -> list[int]:
+    """Positions among which an optimal vector lies, whatever the number of objects: just behind a query's k-th rank, or at it.
 
-
-def candidates_for(n: int, most: int = MOST_CANDIDATES, step: int | None = None) -> list[int]:
-    """Candidate positions 2..n: all, every step-th, or (for large n) a geometric grid that starts dense."""
-    if step:
-        return list(range(2, n + 1, step))
-    if n - 1 <= most:
-        return list(range(2, n + 1))
-    return sorted({int(x) for x in np.unique(np.round(np.geomspace(2, n, most)))})
+    A position settles the queries whose k-th rank is before it. Moved down to just behind the last such rank it settles
+    the same ones and leaves no more regions, so others than these settle nothing better; they can only serve the next
+    position by being adjacent to it, which the k-th rank itself does. At most two for each query of the workload.
+    """
+    rows = costmodel.kth_ranks(ranks).where("kth is not null").select("kth").distinct().collect()
+    return sorted({p for r in rows for p in (r["kth"], r["kth"] + 1)})
 
 
 class Gains:
@@ -34,8 +34,10 @@ class Gains:
         """Grouped in Spark: at most queries times candidates numbers reach the driver."""
         cand = np.array(candidates)
         cost = costmodel.region_cost(params)
-        slot = F.size(F.filter(F.array(*[F.lit(int(c)) for c in candidates]), lambda c: c < F.col("rank")))
-        rows = ranks.groupBy("query_id", "k", "prob", slot.alias("slot"), F.array_contains(F.array(*[F.lit(int(c)).cast("long") for c in candidates]), F.col("rank")).alias("hit")).agg(F.count("*").alias("n"), F.sum(cost).alias("c")).collect()
+        ladder = F.array(*[F.lit(int(c)).cast("long") for c in candidates]) if candidates else F.array().cast("array<bigint>")
+        slotted = ranks.withColumn("slot", aggs.below(ladder, F.col("rank"), len(candidates)))
+        hit = F.coalesce(F.try_element_at(ladder, F.col("slot") + 1) == F.col("rank"), F.lit(False))
+        rows = slotted.groupBy("query_id", "k", "prob", "slot", hit.alias("hit")).agg(F.count("*").alias("n"), F.sum(cost).alias("c")).collect()
         ids = sorted({(r["query_id"], r["k"], r["prob"]) for r in rows})
         place = {q: i for i, q in enumerate(ids)}
         count, spent, right = (np.zeros((len(ids), len(cand) + 1)) for _ in range(3))
@@ -52,17 +54,16 @@ class Gains:
 
     def matrix(self, mode: str) -> np.ndarray:
         """gain[l, i]: saving of adding candidate i after last position l (l = 0: none yet), for queries not settled before."""
-        m = len(self.candidates)
-        settled = self.count >= self.k[:, None]
-        save = self.full[:, None] - self.before
-        out = np.full((m + 1, m), -np.inf)
-        for i in range(m):
-            here = self.prob * settled[:, i]
-            for l in range(i + 1):
-                fresh = here if l == 0 else here * ~settled[:, l - 1]
-                last = self.candidates[l - 1] if l else 0
-                extra = self.right_at[:, i] if mode == "exact" and last < self.candidates[i] - 1 else 0.0
-                out[l, i] = (fresh * (save[:, i] - extra)).sum()
+        m, cand = len(self.candidates), np.array(self.candidates)
+        settled = (self.count >= self.k[:, None]).astype(float)
+        here = self.prob[:, None] * settled
+        save = here * (self.full[:, None] - self.before)
+        exact = save - here * self.right_at if mode == "exact" else save
+        open_ = np.vstack([np.ones((1, len(self.full))), 1 - settled.T])  # not settled by the last position
+        out = open_ @ exact
+        follows = np.r_[0, cand][:, None] == cand[None, :] - 1
+        out = np.where(follows, open_ @ save, out)
+        out[np.tril(np.ones((m + 1, m), bool), -1)] = -np.inf  # positions rise
         return out
 
     def cost(self, chosen: list[int], mode: str = "exact") -> float:
@@ -116,15 +117,21 @@ def brute_force(gains: Gains, m: int, mode: str = "exact") -> tuple[list[int], f
 
 
 def optimal_positions(ranks: DataFrame, m: int, n: int, params="calls", mode: str = "exact", step: int | None = None, fill: bool = True) -> tuple[list[int], float]:
-    """(positions, expected cost). fill: unused positions continue the last one geometrically, so that m is honoured for larger k."""
-    gains = Gains.of(ranks, candidates_for(n, step=step), params)
+    """(positions, expected cost). step: consider every step-th position only (else all, by candidates_of). fill: unused positions continue the last one geometrically, so that m is honoured for larger k."""
+    gains = Gains.of(ranks, list(range(2, n + 1, step)) if step else candidates_of(ranks), params)
     positions, cost = program(gains, m, mode)
-    if fill and len(positions) < min(m, n):
-        spare = [p for p in (int(round(x)) for x in np.geomspace(max(positions[-1] if positions else 1, 1), n, m + 2)) if p not in positions]
+    return filled(positions, m, n) if fill else positions, cost
+
+
+def filled(positions: list[int], m: int, n: int) -> list[int]:
+    """Positions with those that an optimal vector left unused, continuing the last one geometrically up to n, so that m is honoured for larger k."""
+    out = sorted(positions)
+    if len(out) < min(m, n):
+        spare = [p for p in (int(round(x)) for x in np.geomspace(max(out[-1] if out else 1, 1), n, m + 2)) if p not in out]
         for p in dict.fromkeys(spare):
-            if len(positions) < m:
-                positions = sorted({*positions, p})
-    return positions, cost
+            if len(out) < m:
+                out = sorted({*out, p})
+    return out
 
 
 def refine(ranks: DataFrame, positions: list[int], weight: str, n: int, rounds: int = 1, tries=(-2, -1, 1, 2)) -> list[int]:

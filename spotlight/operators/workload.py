@@ -2,29 +2,37 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+import numpy as np
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..spec import CubeSpec
 from . import scores
+from .query import Base
+
+
+BUCKETS = 4096  # by hash of the object; what a place is looked up in
 
 
 def uniform(objects: DataFrame, size: int, k_most: int, seed: int = 42) -> DataFrame:
-    """(query_id, object, k, prob): objects and k uniform, by seeded hashes of the query number; the same on every run."""
-    listed = objects.select("object").distinct()
-    n = listed.count()
-    spark = objects.sparkSession
-    if not n or not size:
-        return spark.createDataFrame([], f"query_id long, object {dict(listed.dtypes)['object']}, k int, prob double")
-    pick = spark.range(size).select(
-        F.col("id").alias("query_id"),
-        F.pmod(F.xxhash64(F.lit(seed), F.lit("object"), "id"), F.lit(n)).alias("place"),
-        (F.pmod(F.xxhash64(F.lit(seed), F.lit("k"), "id"), F.lit(k_most)) + 1).cast("int").alias("k"),
-        F.lit(1.0 / size).alias("prob"),
-    )
-    # the i-th object by order: only the places drawn are kept, so a sorted index is built once
-    numbered = listed.orderBy("object").rdd.zipWithIndex().toDF(["o", "place"]).select(F.col("o.object").alias("object"), "place")
-    return numbered.join(F.broadcast(pick), "place").select("query_id", "object", "k", "prob")
+    """(query_id, object, k, prob): objects and k uniform, by a seed; the same on every run.
+
+    A place among all objects is found through the sizes of hash buckets, and only the buckets that hold a place are
+    sorted, so objects are neither gathered nor sorted as a whole. size is the number of queries, which the driver draws.
+    """
+    listed = objects.select("object").distinct().withColumn("bucket", F.pmod(F.xxhash64("object"), F.lit(BUCKETS)).cast("int"))
+    spark, kind = objects.sparkSession, dict(listed.dtypes)["object"]
+    counts = sorted(listed.groupBy("bucket").count().collect())
+    ends = np.cumsum([r["count"] for r in counts])
+    if not len(ends) or not size:
+        return spark.createDataFrame([], f"query_id long, object {kind}, k int, prob double")
+    rng = np.random.default_rng(seed)
+    places, ks = rng.integers(0, int(ends[-1]), size), rng.integers(1, k_most + 1, size)
+    at = np.searchsorted(ends, places, side="right")
+    drawn = [(i, counts[b]["bucket"], int(p - ends[b] + counts[b]["count"] + 1), int(k), 1.0 / size) for i, (p, b, k) in enumerate(zip(places, at, ks))]
+    picks = spark.createDataFrame(drawn, "query_id long, bucket int, place int, k int, prob double")
+    held = listed.join(F.broadcast(picks.select("bucket").distinct()), "bucket", "left_semi")
+    numbered = held.withColumn("place", F.row_number().over(Window.partitionBy("bucket").orderBy("object")))
+    return numbered.join(F.broadcast(picks), ["bucket", "place"]).select("query_id", "object", "k", "prob")
 
 
 def fixed_k(objects: DataFrame, size: int, k: int, seed: int = 42) -> DataFrame:
@@ -39,9 +47,10 @@ def from_log(log: DataFrame) -> DataFrame:
     return counted.select(F.xxhash64("object", "k").alias("query_id"), "object", F.col("k").cast("int").alias("k"), (F.col("n") / F.lit(float(max(total, 1)))).alias("prob"))
 
 
-def ranks(cells: DataFrame, spec: CubeSpec, n: dict, workload: DataFrame) -> DataFrame:
-    """(query_id, k, prob, region_id, rank, n_objects, n_tuples) of every query object in every region where it occurs; all regions are ranked once."""
-    every = scores.all_scores(cells, spec, n)
-    sized = scores.catalog(every, spec).select("region_id", "n_objects", "n_tuples")
-    ranked = scores.ranked(every, spec).select("region_id", "object", "rank", F.col("n").alias("n_target"))
-    return ranked.join(workload, "object").join(sized, "region_id").select("query_id", "k", "prob", "region_id", "rank", "n_objects", "n_tuples", "n_target")
+def ranks(base: Base, workload: DataFrame) -> DataFrame:
+    """(query_id, k, prob, region_id, rank, n_objects, n_tuples, n_target) of every query object in every region where it occurs; scores are computed once."""
+    targets = workload.select("object").distinct()
+    found = scores.ranks_of(base.cells, base.spec, base.n, targets, targets.count())
+    sized = base.catalog.select("region_id", "n_objects", "n_tuples")
+    out = found.withColumnRenamed("n", "n_target").join(workload, "object").join(sized, "region_id")
+    return out.select("query_id", "k", "prob", "region_id", "rank", "n_objects", "n_tuples", "n_target")

@@ -40,3 +40,19 @@ def geo(spark: SparkSession, sf_dir: str) -> DataFrame:
     region = table(spark, sf_dir, "region").select("r_regionkey", "r_name")
     places = supplier.join(nation, supplier.s_nationkey == nation.n_nationkey).join(region, nation.n_regionkey == region.r_regionkey)
     return line.join(places, line.l_suppkey == places.s_suppkey)
+
+
+def labelled(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """documents with their labels; documents without a label are left out."""
+    docs = table(spark, sf_dir, "documents").select("doc_id", "lang", "source", "n_chars")
+    return docs.join(table(spark, sf_dir, "labels").select("doc_id", "quality"), "doc_id")
+
+
+def segments(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The star with each order's customer."""
+    line = table(spark, sf_dir, "lineitem").select("l_orderkey", "l_partkey", "l_extendedprice")
+    orders = table(spark, sf_dir, "orders").select("o_orderkey", "o_custkey", "o_orderdate")
+    part = table(spark, sf_dir, "part").select("p_partkey", "p_brand")
+    customer = table(spark, sf_dir, "customer").select("c_custkey", "c_mktsegment", "c_acctbal")
+    made = line.join(orders, line.l_orderkey == orders.o_orderkey).join(part, line.l_partkey == part.p_partkey)
+    return made.join(customer, made.o_custkey == customer.c_custkey)

@@ -52,13 +52,15 @@ class Agg:
 
 
 _N = "count(m)"
+POWERS = {"sum": 1, "avg": 1, "min": 1, "max": 1, "median": 1, "stddev": 1, "variance": 2}  # of the measure's unit in the score
 
 
 def aggregate(kind: str, expression: str | None = None) -> Agg:
     """Named aggregates: sum, count, avg, variance, stddev, min, max, median, count_distinct, expr.
 
-    Sums are exact for BIGINT and DECIMAL measures; squares are kept in DECIMAL(38,0). expression: for expr, any SQL
-    aggregate over m, applied to all rows of a region and object.
+    Sums and squares are exact: a measure that isn't whole is counted in whole units of its last decimal place
+    (functions.exact); squares are kept in DECIMAL(38,0). expression: for expr, any SQL aggregate over m as it is, applied
+    to all rows of a region and object.
     """
     n = {"n": _N}
     add = {"n": "sum"}
@@ -78,8 +80,27 @@ def aggregate(kind: str, expression: str | None = None) -> Agg:
     return Agg(kind, n | {"s": whole}, {}, "s", holistic=True)
 
 
+def python_aggregate(spark, name: str, function) -> Agg:
+    """Aggregate by a Python function of the array of a region's and object's measures (nulls left out), as a pandas UDF.
+
+    Batches of arrays go through Arrow; a measure that isn't whole comes in whole units, as for the named aggregates.
+    """
+    import pandas as pd
+    from pyspark.sql.functions import pandas_udf
+
+    def over(values):
+        return pd.Series([float(function(v)) for v in values], dtype="float64")
+
+    over.__annotations__ = {"values": pd.Series, "return": pd.Series}
+    spark.udf.register(name, pandas_udf(over, "double"))
+    return Agg(f"python:{name}", {"n": _N, "s": "collect_list(m)"}, {}, f"{name}(s)", holistic=True)
+
+
 @dataclass(frozen=True)
 class CubeSpec:
+    """scale: decimal places of a measure that isn't whole; taken from the data where it is unset. unit: set when the codes are made (functions.exact); the
+    measure then counts whole units of 1 / unit."""
+
     cats: tuple
     ranges: tuple
     obj: str
@@ -87,6 +108,8 @@ class CubeSpec:
     agg: Agg = field(default_factory=lambda: aggregate("sum"))
     descending: bool = True
     where: str | None = None
+    scale: int | None = None
+    unit: int = 1
 
     @property
     def cat_cols(self) -> list[str]:
@@ -104,3 +127,13 @@ class CubeSpec:
     def better(self) -> int:
         """Scores times this are better when larger."""
         return 1 if self.descending else -1
+
+    def shown(self, score: Column) -> Column:
+        """A score, counted in whole units, in the measure's own unit."""
+        power = POWERS.get(self.agg.kind, 0)
+        return score if self.unit == 1 or not power else score.cast("double") / float(self.unit**power)
+
+    def told(self) -> dict:
+        """What distinguishes this spec from others, as plain values."""
+        dims = [[d.name, d.expr or d.name, getattr(d, "roll", None), str(getattr(d, "binning", None))] for d in (*self.cats, *self.ranges)]
+        return {"dims": dims, "object": self.obj, "measure": self.measure, "unit": self.unit, "agg": [self.agg.kind, self.agg.init, self.agg.final], "descending": self.descending, "where": self.where}

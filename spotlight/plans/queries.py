@@ -6,15 +6,18 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions import lattice
+from .. import shared
+from ..functions import aggs
 from ..operators import banded, baselines, costmodel, diverse, metrics, query, sample_cube, scores, tuner, workload
 from ..sources import tables
+from ..spec import CubeSpec
 from ..streaming import cells as stream
+from . import experiments as E
 from . import profiles as P
 
 QUERIES: dict = {}
 ORACLES: dict[str, str] = {}
 M, K = 10, 10
-LOG_OBJECTS = 10
 
 
 def add(name: str, run, sql: str | None = None) -> None:
@@ -23,8 +26,7 @@ def add(name: str, run, sql: str | None = None) -> None:
         ORACLES[name] = sql
 
 
-def base_of(spark: SparkSession, sf_dir: str, profile: P.Profile) -> query.Base:
-    return query.Base.of(profile.facts(spark, sf_dir), profile.spec)
+base_of = E.base_of
 
 
 def longs(df: DataFrame, *but: str) -> DataFrame:
@@ -36,11 +38,10 @@ def answer(df: DataFrame) -> DataFrame:
     return longs(df.drop("region_id"))
 
 
-def logged_workload(base: query.Base, most: int | None = LOG_OBJECTS) -> DataFrame:
-    """Workload of the first objects, k from the object's number; the oracle can say the same. All objects where most is None."""
+def logged_workload(base: query.Base) -> DataFrame:
+    """Workload of all objects, k from the object's number; the oracle can say the same."""
     objects = base.cells.select("object").distinct()
-    objects = objects if most is None else objects.where(F.col("object") <= most)
-    n = objects.count()
+    n = base.objects
     return objects.select(F.col("object").cast("long").alias("query_id"), "object", (1 + (F.col("object") * 7) % 20).cast("int").alias("k"), F.lit(1.0 / max(n, 1)).alias("prob"))
 
 
@@ -48,7 +49,7 @@ def logged_workload(base: query.Base, most: int | None = LOG_OBJECTS) -> DataFra
 def _catalog(profile):
     def run(spark, sf_dir):
         base = base_of(spark, sf_dir, profile)
-        return longs(scores.catalog(base.scores, base.spec).drop("region_id"))
+        return longs(base.catalog.drop("region_id"))
 
     region = ", ".join(profile.spec.region_cols)
     return run, f"{P.brute_sql(profile)} SELECT DISTINCT {region}, n_objects, n_tuples FROM ranks"
@@ -80,20 +81,30 @@ def _target_scores(profile, route=None):
     def run(spark, sf_dir):
         base = base_of(spark, sf_dir, profile)
         if route:
-            from ..functions import aggs
-
             got = aggs.scores(base.cells.where(F.col("object") == profile.target), base.spec, base.n, route)
         else:
             got = scores.target_scores(base.cells, base.spec, base.n, profile.target)
-        return longs(got.drop("region_id", "object"))
+        return longs(got.withColumn("score", base.spec.shown(F.col("score"))).drop("region_id", "object"))
 
     region = ", ".join(profile.spec.region_cols)
-    return run, f"{P.brute_sql(profile)} SELECT {region}, n, score FROM ranks WHERE object = {P.literal(profile.target)}"
+    return run, f"{P.brute_sql(profile)} SELECT {region}, n, {P.shown_score(profile)} AS score FROM ranks WHERE object = {P.literal(profile.target)}"
 
 
 for _a in ("sum", "avg", "variance", "count", "min", "max", "median"):
     add(f"target_scores_{_a}", *_target_scores(P.low(_a)))
 add("target_scores_sum_merge", *_target_scores(P.low(), "merge"))
+add("target_scores_stddev", *_target_scores(P.low("stddev")))
+add("target_scores_distinct", *_target_scores(P.low("count_distinct")))
+add("target_scores_double", *_target_scores(P.low_double()))
+add("target_scores_double_variance", *_target_scores(P.low_double("variance")))
+
+
+def _target_scores_many(spark, sf_dir):
+    base = base_of(spark, sf_dir, P.low())
+    return longs(scores.target_scores(base.cells, base.spec, base.n, E.test_objects(base)).drop("region_id"))
+
+
+add("target_scores_many", _target_scores_many, f"{E.test_sql(P.low())} SELECT {', '.join(P.low().spec.region_cols)}, object, n, score FROM ranks WHERE object IN (SELECT object FROM tests)")
 
 
 # true ranks
@@ -110,27 +121,41 @@ def _ranks(profile):
 
 add("exact_ranks_desc", *_ranks(P.low()))
 add("exact_ranks_asc", *_ranks(P.low(descending=False)))
+add("exact_ranks_double", *_ranks(P.low_double()))
+
+
+def _all_ranks(spark, sf_dir):
+    """Rank of every test object in every region, by counting between the targets' scores."""
+    base = base_of(spark, sf_dir, P.medium())
+    tests = E.test_objects(base)
+    got = scores.ranks_of(base.cells, base.spec, base.n, tests, E.N_TESTS)
+    return longs(got.select(*lattice.decoded(base.spec, base.n), "object", "n", "rank"))
+
+
+add("ranks_of_many", _all_ranks, f"{E.test_sql(P.medium())} SELECT {', '.join(P.medium().spec.region_cols)}, object, n, CAST(rnk AS BIGINT) AS rank FROM ranks WHERE object IN (SELECT object FROM tests)")
 add("global_rank", lambda spark, d: query.global_rank(base_of(spark, d, P.low()), 3), f"{P.brute_sql(P.low())} SELECT CAST(rnk AS BIGINT) AS rank, n_objects FROM ranks WHERE object = 3 AND c_l_linenumber = 0 AND l_discount_lo = 1 AND l_linestatus_lo = 1 AND l_discount_hi = (SELECT n FROM n0) AND l_linestatus_hi = (SELECT n FROM n1)")
 
 
 # spotlight queries: five methods, one answer
-def tuned_cube(base: query.Base, m: int = M, size: int = 60, k_most: int = 160) -> query.Cube:
-    n = base.cells.select("object").distinct().count()
-    load = workload.uniform(base.cells, size, k_most)
-    ranks = workload.ranks(base.cells, base.spec, base.n, load)
-    positions, _ = tuner.optimal_positions(ranks, m, n)
+def tuned_cube(base: query.Base, m: int = M, size: int = E.QUERIES_LOGGED, k_most: int = E.K_MOST) -> query.Cube:
+    ranks = shared.cut(workload.ranks(base, workload.uniform(base.cells, size, k_most)))
+    positions, _ = tuner.optimal_positions(ranks, m, base.objects)
     return query.cube_at(base, positions)
 
 
-def _spotlight(profile, method, k=K, weight="percentile", where=None, m=M, eps=0.05, **more):
+def _spotlight(profile, method, k=K, weight="percentile", where=None, m=M, eps=0.05, how="head", cap="region", **more):
     def run(spark, sf_dir):
         base = base_of(spark, sf_dir, profile)
         if method == "scan":
             got = baselines.scan_all(base, profile.target, k, weight, where)
         elif method == "store":
-            got = baselines.store_all_query(base, base.scores, profile.target, k, weight, where)
+            path = shared.scratch(spark, "store-all")
+            baselines.store_all_build(base, path)
+            got = baselines.store_all_query(base, spark.read.parquet(path), profile.target, k, weight, where)
         else:
-            cube = {"even": lambda: query.even_cube(base, m), "tuned": lambda: tuned_cube(base, m), "banded": lambda: banded.banded_cube(tuned_cube(base, m), eps)}[method]()
+            cube = {"even": lambda: query.even_cube(base, m), "tuned": lambda: tuned_cube(base, m), "banded": lambda: banded.banded_cube(tuned_cube(base, m), eps, how)}[method]()
+            cube.regions = shared.cut(cube.regions)
+            cube.cap = cap
             got = query.top_regions(cube, profile.target, k, weight, where, **more)
         order = [*profile.spec.region_cols, "score", "rank", "n_objects", "n_tuples", "value"]
         return answer(got.select(*order))
@@ -140,6 +165,15 @@ def _spotlight(profile, method, k=K, weight="percentile", where=None, m=M, eps=0
 
 for _m in ("scan", "store", "even", "tuned", "banded"):
     add(f"spotlight_{_m}", _spotlight(P.low(), _m), P.top_sql(P.low(), K))
+for _m in ("scan", "store", "even", "tuned", "banded"):
+    add(f"spotlight_double_{_m}", _spotlight(P.low_double(), _m), P.top_sql(P.low_double(), K))
+add("spotlight_double_medium", _spotlight(P.medium_double(), "tuned"), P.top_sql(P.medium_double(), K))
+for _h in ("minmax", "length", "none"):
+    add(f"spotlight_banded_{_h}", _spotlight(P.low(), "banded", how=_h), P.top_sql(P.low(), K))
+add("spotlight_banded_wide", _spotlight(P.low(), "banded", eps=1000.0), P.top_sql(P.low(), K))
+add("spotlight_global_cap", _spotlight(P.low(), "even", cap="global"), P.top_sql(P.low(), K))
+for _a in ("avg", "variance", "count", "max", "median"):
+    add(f"spotlight_{_a}", _spotlight(P.low(_a), "even"), P.top_sql(P.low(_a), K))
 add("spotlight_waves", _spotlight(P.low(), "even", verify="waves"), P.top_sql(P.low(), K))
 add("spotlight_no_samples", _spotlight(P.low(), "even", m=0), P.top_sql(P.low(), K))
 add("spotlight_medium_even", _spotlight(P.medium(), "even"), P.top_sql(P.medium(), K))
@@ -156,6 +190,8 @@ _not_all = "not (c_event_type = 0 and day_lo = 1 and day_hi = 30)"
 add("spotlight_case_events", _spotlight(P.case_events(), "even", 3, where=_not_all), P.top_sql(P.case_events(), 3, where=_not_all))
 add("spotlight_case_documents", _spotlight(P.case_documents(), "even"), P.top_sql(P.case_documents(), K))
 add("spotlight_star", _spotlight(P.star_brands(), "tuned"), P.top_sql(P.star_brands(), K))
+add("spotlight_case_labels", _spotlight(P.case_labels(), "even"), P.top_sql(P.case_labels(), K))
+add("spotlight_segments", _spotlight(P.star_segments(), "even"), P.top_sql(P.star_segments(), K))
 add("spotlight_geo", _spotlight(P.geo_suppliers(), "even"), P.top_sql(P.geo_suppliers(), K))
 
 
@@ -183,48 +219,75 @@ def _diverse(theta):
     return run
 
 
+_low_region = ", ".join(P.low().spec.region_cols)
+_sized = f"cat AS (SELECT DISTINCT {_low_region}, n_tuples FROM ranks)"
+
+
+def _both(a: str, b: str) -> str:
+    """SQL of the region that two regions share, as conditions on a row c of cat."""
+    spec, parts = P.low().spec, []
+    for c in spec.cat_cols:
+        parts.append(f"c.{c} = greatest({a}.{c}, {b}.{c}) AND ({a}.{c} = 0 OR {b}.{c} = 0 OR {a}.{c} = {b}.{c})")
+    for r in spec.ranges:
+        parts.append(f"c.{r.name}_lo = greatest({a}.{r.name}_lo, {b}.{r.name}_lo) AND c.{r.name}_hi = least({a}.{r.name}_hi, {b}.{r.name}_hi)")
+    return " AND ".join(parts)
+
+
+def _diverse_sql(theta: float, k: int) -> str:
+    """Answers one by one: the best region that no earlier answer is like."""
+    steps = [P.brute_sql(P.low()), _sized, "t AS (SELECT * FROM ranks WHERE object = 3)", f"a0 AS (SELECT *, CAST(rnk AS DOUBLE) / n_objects AS value FROM t ORDER BY value, {_low_region} LIMIT 1)"]
+    for i in range(1, k):
+        left = "t" if i == 1 else f"t{i - 1}"
+        steps.append(f"t{i} AS (SELECT u.* FROM {left} u, a{i - 1} b LEFT JOIN cat c ON {_both('u', 'b')} WHERE CAST(coalesce(c.n_tuples, 0) AS DOUBLE) / (u.n_tuples + b.n_tuples - coalesce(c.n_tuples, 0)) < {theta})")
+        steps.append(f"a{i} AS (SELECT *, CAST(rnk AS DOUBLE) / n_objects AS value FROM t{i} ORDER BY value, {_low_region} LIMIT 1)")
+    each = " UNION ALL ".join(f"SELECT CAST({i + 1} AS BIGINT) AS place, {_low_region}, score, CAST(rnk AS BIGINT) AS rank, n_objects, n_tuples, value FROM a{i}" for i in range(k))
+    return f"{', '.join(steps)} {each}"
+
+
 for _t in (0.3, 0.6, 0.9):
-    add(f"diverse_{int(10 * _t):02d}", _diverse(_t))
+    add(f"diverse_{int(10 * _t):02d}", _diverse(_t), _diverse_sql(_t, 5))
 
 
 def _similarity(spark, sf_dir):
-    base = base_of(spark, sf_dir, P.low())
-    cube = query.Cube(base, "even", [], sample_cube.build(base.scores, base.spec, []))
-    rows = cube.regions.where("c_l_linenumber <= 1 and l_discount_lo = 1 and l_linestatus_lo = 1")
-    cols = [*base.spec.region_cols, "n_tuples"]
-    a, b = rows.select(*[F.col(c).alias(f"a_{c}") for c in cols]), rows.select(*[F.col(c).alias(f"b_{c}") for c in cols])
-    pairs = a.join(b, F.col("a_l_linestatus_hi") == F.col("b_l_linestatus_hi"))
-    return longs(diverse.similarity(pairs, cube.regions.select("region_id", "n_tuples"), cube, "a_", "b_"))
+    """Every similarity of each region of an answer to every region."""
+    cube = query.even_cube(base_of(spark, sf_dir, P.low()), M)
+    cube.regions = shared.cut(cube.regions)
+    cols = [*cube.base.spec.region_cols, "n_tuples"]
+    answers = query.top_regions(cube, 3, K).select("region_id")
+    a = cube.regions.join(answers, "region_id").select(*[F.col(c).alias(f"a_{c}") for c in cols], F.lit(1).alias("one"))
+    b = cube.regions.select(*[F.col(c).alias(f"b_{c}") for c in cols], F.lit(1).alias("one"))
+    out = b.join(F.broadcast(a), "one").drop("one")
+    for kind in diverse.SIMILARITIES:
+        out = diverse.similarity(out, cube.regions.select("region_id", "n_tuples"), cube, "a_", "b_", kind).withColumnRenamed("sim", kind)
+    return longs(out)
 
 
-_sim_cols = ["c_l_linenumber", "l_discount_lo", "l_discount_hi", "l_linestatus_lo", "l_linestatus_hi"]
-_low_codes = P.brute_sql(P.low()).split(",\ne AS")[0]
+_sim_cols = P.low().spec.region_cols
 add(
     "region_similarity",
     _similarity,
-    f"""{_low_codes},
-d AS (SELECT max(r_l_discount) AS nd, max(r_l_linestatus) AS ns FROM f),
-g AS (SELECT c AS c_l_linenumber, 1 AS l_discount_lo, dh AS l_discount_hi, 1 AS l_linestatus_lo, sh AS l_linestatus_hi FROM (SELECT unnest([0, 1]) AS c), (SELECT unnest(range(1, nd + 1)) AS dh FROM d), (SELECT unnest(range(1, ns + 1)) AS sh FROM d)),
-h AS (SELECT CASE WHEN c_l_linenumber = 1 THEN 1 ELSE 0 END AS one, r_l_discount AS x, r_l_linestatus AS y, count(*) AS n FROM f GROUP BY ALL),
-t AS (SELECT g.*, (SELECT CAST(sum(n) AS BIGINT) FROM h WHERE (g.c_l_linenumber = 0 OR one = 1) AND x <= g.l_discount_hi AND y <= g.l_linestatus_hi) AS n_tuples FROM g),
-p AS (SELECT {', '.join(f'a.{c} AS a_{c}' for c in [*_sim_cols, 'n_tuples'])}, {', '.join(f'b.{c} AS b_{c}' for c in [*_sim_cols, 'n_tuples'])},
-  (SELECT CAST(sum(n) AS BIGINT) FROM h WHERE (greatest(a.c_l_linenumber, b.c_l_linenumber) = 0 OR one = 1) AND x <= least(a.l_discount_hi, b.l_discount_hi) AND y <= least(a.l_linestatus_hi, b.l_linestatus_hi)) AS n_both
-  FROM t a JOIN t b ON a.l_linestatus_hi = b.l_linestatus_hi)
-SELECT {', '.join(f'CAST(a_{c} AS BIGINT) AS a_{c}, CAST(b_{c} AS BIGINT) AS b_{c}' for c in [*_sim_cols, 'n_tuples'])}, CAST(n_both AS DOUBLE) / (a_n_tuples + b_n_tuples - n_both) AS sim FROM p""",
+    f"""{P.brute_sql(P.low())}, {_sized},
+a AS (SELECT {_low_region}, n_tuples FROM (SELECT *, CAST(rnk AS DOUBLE) / n_objects AS value FROM ranks WHERE object = 3 ORDER BY value, {_low_region} LIMIT {K})),
+p AS (SELECT {', '.join(f'a.{c} AS a_{c}, b.{c} AS b_{c}' for c in [*_sim_cols, 'n_tuples'])}, coalesce(c.n_tuples, 0) AS n FROM a, cat b LEFT JOIN cat c ON {_both('a', 'b')})
+SELECT * EXCLUDE (n), CAST(n AS DOUBLE) / (a_n_tuples + b_n_tuples - n) AS jaccard, CAST(2 * n AS DOUBLE) / (a_n_tuples + b_n_tuples) AS dice, n / sqrt(CAST(a_n_tuples AS DOUBLE) * b_n_tuples) AS cosine, CAST(n AS DOUBLE) / least(a_n_tuples, b_n_tuples) AS overlap FROM p""",
 )
 
 
-def _similarity_all(spark, sf_dir):
-    """Similarity of each region of an answer to every region."""
+def _answer_similarity(spark, sf_dir):
+    """Similarity of each two answers, and so the largest among them."""
     cube = query.even_cube(base_of(spark, sf_dir, P.low()), M)
-    cols = [*cube.base.spec.region_cols, "n_tuples"]
-    answers = query.top_regions(cube, 3, K).select("region_id")
-    a = cube.regions.join(answers, "region_id").select(*[F.col(c).alias(f"a_{c}") for c in cols])
-    b = cube.regions.select(*[F.col(c).alias(f"b_{c}") for c in cols])
-    return longs(diverse.similarity(b.crossJoin(F.broadcast(a)), cube.regions.select("region_id", "n_tuples"), cube, "a_", "b_"))
+    cube.regions = shared.cut(cube.regions)
+    got = diverse.answer_similarity(cube, query.top_regions(cube, 3, K))
+    return longs(got.drop("a_region_id", "b_region_id"))
 
 
-add("region_similarity_all", _similarity_all)
+add(
+    "answer_similarity",
+    _answer_similarity,
+    f"""{P.brute_sql(P.low())}, {_sized},
+a AS (SELECT {_low_region}, n_tuples, row_number() OVER (ORDER BY {_low_region}) AS i FROM (SELECT *, CAST(rnk AS DOUBLE) / n_objects AS value FROM ranks WHERE object = 3 ORDER BY value, {_low_region} LIMIT {K}))
+SELECT {', '.join(f'x.{c} AS a_{c}, y.{c} AS b_{c}' for c in [*_sim_cols, 'n_tuples'])}, CAST(coalesce(c.n_tuples, 0) AS DOUBLE) / (x.n_tuples + y.n_tuples - coalesce(c.n_tuples, 0)) AS sim FROM a x JOIN a y ON x.i < y.i LEFT JOIN cat c ON {_both('x', 'y')}""",
+)
 
 
 # samples, bounds, survivors
@@ -236,7 +299,6 @@ def _samples(spark, sf_dir):
     return longs(rows.withColumn("position", F.element_at(at, F.col("i") + 1)).drop("i"))
 
 
-_low_region = ", ".join(P.low().spec.region_cols)
 _even = f"pos AS (SELECT DISTINCT 1 + (j * n) // least({M}, n) AS position FROM (SELECT unnest(range(0, {M})) AS j), (SELECT count(DISTINCT object) AS n FROM f) WHERE j < least({M}, n))"
 _numbered = f"rn AS (SELECT {_low_region}, score, row_number() OVER (PARTITION BY {_low_region} ORDER BY score DESC, object) AS r FROM sc)"
 add("rank_samples_even", _samples, f"{P.brute_sql(P.low())},\n{_even},\n{_numbered} SELECT {_low_region}, score, CAST(position AS BIGINT) AS position FROM rn JOIN pos ON r = position")
@@ -280,13 +342,13 @@ add(
 
 
 # cost model
-def _logged_ranks(spark, sf_dir, most=LOG_OBJECTS):
+def _logged_ranks(spark, sf_dir):
     base = base_of(spark, sf_dir, P.low())
-    return workload.ranks(base.cells, base.spec, base.n, logged_workload(base, most))
+    return workload.ranks(base, logged_workload(base))
 
 
 COST_AT = [3, 8]
-_load = f"{P.brute_sql(P.low())}, wl AS (SELECT object AS query_id, 1 + (object * 7) % 20 AS k, 1.0::DOUBLE / (SELECT count(DISTINCT object) FROM f WHERE object <= {LOG_OBJECTS}) AS prob, rnk FROM ranks WHERE object <= {LOG_OBJECTS})"
+_load = f"{P.brute_sql(P.low())}, wl AS (SELECT object AS query_id, 1 + (object * 7) % 20 AS k, 1.0::DOUBLE / (SELECT count(DISTINCT object) FROM f) AS prob, rnk, n, n_tuples FROM ranks)"
 
 
 def _cost_sql(at, mode):
@@ -308,41 +370,30 @@ add("expected_cost", lambda s, d: costmodel.expected_cost(_logged_ranks(s, d), C
 add("kth_ranks", lambda s, d: longs(costmodel.kth_ranks(_logged_ranks(s, d))), f"{_load} SELECT CAST(query_id AS BIGINT) AS query_id, CAST(k AS BIGINT) AS k, prob, CAST(max(rnk) FILTER (WHERE r = k) AS BIGINT) AS kth FROM (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY rnk) AS r FROM wl) GROUP BY query_id, k, prob")
 
 
-def _tuned_cost(spark, sf_dir):
-    """Least expected cost of one or two positions among 2..12 for the logged workload."""
-    gains = tuner.Gains.of(_logged_ranks(spark, sf_dir), list(range(2, 13)))
-    _, cost = tuner.program(gains, 2, "strict")
-    return spark.createDataFrame([(round(cost, 6),)], "expected_cost double")
-
-
-_pair_sql = f"""{_load}, ps AS (SELECT a.p AS p1, b.p AS p2 FROM (SELECT unnest(range(2, 13)) AS p) a, (SELECT unnest(range(2, 13)) AS p) b WHERE a.p <= b.p),
-q AS (SELECT p1, p2, query_id, k, prob, count(*) AS n, count(*) FILTER (WHERE rnk < p1) AS n1, count(*) FILTER (WHERE rnk < p2) AS n2 FROM wl, ps GROUP BY ALL)
-SELECT round(min(c), 6) AS expected_cost FROM (SELECT p1, p2, sum(prob * CASE WHEN n1 >= k THEN n1 WHEN n2 >= k THEN n2 ELSE n END) AS c FROM q GROUP BY p1, p2)"""
-add("tuned_cost", _tuned_cost, _pair_sql)
-
-
-# the same over all objects; too slow for SQL
-add("unit_cost_all", lambda s, d: longs(costmodel.unit_cost(_logged_ranks(s, d, None), 5)))
-add("query_cost_exact_all", lambda s, d: longs(costmodel.query_cost(_logged_ranks(s, d, None), COST_AT)))
-add("query_cost_strict_all", lambda s, d: longs(costmodel.query_cost(_logged_ranks(s, d, None), COST_AT, mode="strict")))
-add("expected_cost_all", lambda s, d: costmodel.expected_cost(_logged_ranks(s, d, None), COST_AT).select(F.round("expected_cost", 6).alias("expected_cost")))
-add("kth_ranks_all", lambda s, d: longs(costmodel.kth_ranks(_logged_ranks(s, d, None))))
-
+add(
+    "query_cost_tuples",
+    lambda s, d: longs(costmodel.query_cost(_logged_ranks(s, d), [5], "tuples", "strict").drop("position")),
+    f"{_load}, q AS (SELECT query_id, k, prob, sum(n) AS own, sum(n_tuples) AS every, count(*) FILTER (WHERE rnk < 5) AS c, coalesce(sum(n_tuples) FILTER (WHERE rnk < 5), 0) AS part FROM wl GROUP BY query_id, k, prob) SELECT CAST(query_id AS BIGINT) AS query_id, CAST(k AS BIGINT) AS k, prob, CAST(own + CASE WHEN c >= k THEN part ELSE every END AS DOUBLE) AS cost FROM q",
+)
+add(
+    "query_cost_user",
+    lambda s, d: longs(costmodel.query_cost(_logged_ranks(s, d), [5], (F.col("n_target") * 2, F.col("n_tuples") + 1), "strict").drop("position")),
+    f"{_load}, q AS (SELECT query_id, k, prob, 2 * sum(n) AS own, sum(n_tuples + 1) AS every, count(*) FILTER (WHERE rnk < 5) AS c, coalesce(sum(n_tuples + 1) FILTER (WHERE rnk < 5), 0) AS part FROM wl GROUP BY query_id, k, prob) SELECT CAST(query_id AS BIGINT) AS query_id, CAST(k AS BIGINT) AS k, prob, CAST(own + CASE WHEN c >= k THEN part ELSE every END AS DOUBLE) AS cost FROM q",
+)
 
-def _tuned_cost_all(spark, sf_dir):
-    """Least expected cost of one or two positions among all, for the uniform workload.
 
-    Only positions just behind a query's k-th rank are tried: the largest such one up to any other position settles the
-    same queries at no higher a cost, so no position is lost.
-    """
-    base = base_of(spark, sf_dir, P.low())
-    ranks = workload.ranks(base.cells, base.spec, base.n, workload.uniform(base.cells, 60, 160))
-    tried = [r[0] for r in costmodel.kth_ranks(ranks).where("kth is not null").select(F.col("kth") + 1).distinct().collect()]
-    _, cost = tuner.program(tuner.Gains.of(ranks, sorted(tried) or [2]), 2, "strict")
+def _tuned_cost(spark, sf_dir):
+    """Least expected cost of one or two positions among all of them, for the logged workload."""
+    ranks = shared.cut(_logged_ranks(spark, sf_dir))
+    _, cost = tuner.program(tuner.Gains.of(ranks, tuner.candidates_of(ranks)), 2, "strict")
     return spark.createDataFrame([(round(cost, 6),)], "expected_cost double")
 
 
-add("tuned_cost_all", _tuned_cost_all)
+_pair_sql = f"""{_load}, ps AS (SELECT unnest(range(2, (SELECT count(DISTINCT object) + 2 FROM f))) AS p),
+c AS (SELECT query_id, any_value(k) AS k, any_value(prob) AS prob, p, count(*) FILTER (WHERE rnk < p) AS n, count(*) AS every FROM wl, ps GROUP BY query_id, p),
+q AS (SELECT a.p AS p1, b.p AS p2, sum(a.prob * CASE WHEN a.n >= a.k THEN a.n WHEN b.n >= b.k THEN b.n ELSE a.every END) AS cost FROM c a JOIN c b ON a.query_id = b.query_id AND a.p <= b.p GROUP BY 1, 2)
+SELECT round(min(cost), 6) AS expected_cost FROM q"""
+add("tuned_cost", _tuned_cost, _pair_sql)
 
 
 def _tuned_positions(spark, sf_dir):
@@ -369,15 +420,14 @@ add("band_cells_eps05", _band_cells(0.05))
 
 
 def _coverage(spark, sf_dir):
-    """Per region the number of regions with the same category whose normalised sample its own covers."""
+    """Per region the number of regions whose normalised sample its own covers."""
     base = base_of(spark, sf_dir, P.low())
-    rows = query.even_cube(base, M).regions.select(*base.spec.region_cols, banded.normalise(F.col("sample")).alias("norm"))
-    a, b = rows, rows.select(F.col("c_l_linenumber").alias("c"), F.col("norm").alias("other"))
-    hit = a.join(b, F.col("c_l_linenumber") == F.col("c")).where(banded.covers(F.col("norm"), F.col("other"), 0.5 / M))
+    rows = shared.cut(query.even_cube(base, M).regions.select(*base.spec.region_cols, banded.normalise(F.col("sample")).alias("norm")).withColumn("length", F.size("norm")))
+    hit = rows.join(rows.select("length", F.col("norm").alias("other")), "length").where(banded.covers(F.col("norm"), F.col("other"), 0.5 / M))
     return longs(hit.groupBy(*base.spec.region_cols).agg(F.count("*").alias("covered")))
 
 
-add("band_coverage", _coverage, f"{P.brute_sql(P.low())},\n{_even},\n{_numbered},\n{_shapes} SELECT {', '.join('a.' + c for c in _sim_cols)}, count(*) AS covered FROM w a JOIN w b ON a.c_l_linenumber = b.c_l_linenumber AND len(a.norm) = len(b.norm) AND len(list_filter(list_zip(a.norm, b.norm), lambda z: abs(z[1] - z[2]) > {0.5 / M})) = 0 GROUP BY ALL")
+add("band_coverage", _coverage, f"{P.brute_sql(P.low())},\n{_even},\n{_numbered},\n{_shapes} SELECT {', '.join('a.' + c for c in _sim_cols)}, count(*) AS covered FROM w a JOIN w b ON len(a.norm) = len(b.norm) AND len(list_filter(list_zip(a.norm, b.norm), lambda z: abs(z[1] - z[2]) > {0.5 / M})) = 0 GROUP BY ALL")
 
 
 def _stored(spark, sf_dir):
@@ -396,75 +446,86 @@ add(
     lambda s, d: stream.drained(stream.session_bursts(stream.source(s, d))).select("user_id", F.unix_micros("from_ts").alias("from_us"), "n", "s"),
     "SELECT user_id, epoch_us(min(ts)) AS from_us, count(*) AS n, CAST(sum(CAST(round(value * 100) AS BIGINT)) AS BIGINT) AS s FROM (SELECT *, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS g FROM (SELECT *, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts) < INTERVAL 6 HOURS THEN 0 ELSE 1 END AS fresh FROM events)) GROUP BY user_id, g",
 )
-add("stale_counts", lambda s, d: stream.drained(stream.stale_counts(stream.source(s, d)), "update"))
+add("stream_freshness", lambda s, d: stream.drained(stream.freshness(stream.source(s, d)), "update", ["event_type"]), "SELECT event_type, count(*) AS n_events, min(us) AS first_us, max(us) AS last_us, CAST(max(gap) AS BIGINT) AS longest_us FROM (SELECT event_type, epoch_us(ts) AS us, coalesce(epoch_us(ts) - lag(epoch_us(ts)) OVER (PARTITION BY event_type ORDER BY ts), 0) AS gap FROM events WHERE ts IS NOT NULL) GROUP BY event_type")
+add("stream_distinct", lambda s, d: stream.drained(stream.distinct_events(stream.source(s, d)), "append").groupBy("event_type").agg(F.count("*").alias("n")), "SELECT event_type, count(DISTINCT event_id) AS n FROM events GROUP BY event_type")
 
 
-# experiment reports
-def _report(profile, ks=(1, 10, 50), targets=(1, 3, 5)):
-    """Survivors and verified regions per method and k, mean over targets."""
+def _stream_static(spark, sf_dir):
+    people = tables.table(spark, sf_dir, "customer").select("c_custkey", "c_mktsegment")
+    met = stream.enriched(stream.source(spark, sf_dir), people, "user_id", "c_custkey")
+    return stream.drained(met.select("event_id", "event_type", "c_mktsegment"), "append").groupBy("event_type", "c_mktsegment").agg(F.count("*").alias("n"))
 
-    def run(spark, sf_dir):
-        base = base_of(spark, sf_dir, profile)
-        tuned = tuned_cube(base)
-        cubes = {"even": query.even_cube(base, M), "tuned": tuned, "banded": banded.banded_cube(tuned, 0.05)}
-        rows = []
-        for name, cube in cubes.items():
-            cube.regions = cube.regions.persist()
-            for k in ks:
-                got = []
-                for t in targets:
-                    left, _ = query.prune(cube.bounded(t), k)
-                    got.append(left.agg(F.count("*"), F.count_if(F.col("best") < F.col("worst"))).first())
-                rows.append((profile.name, name, k, sum(g[0] for g in got) / len(got), sum(g[1] for g in got) / len(got), metrics.stored_values(cube)))
-        return spark.createDataFrame(rows, "profile string, method string, k int, survivors double, verified double, stored_values long")
 
-    return run
+add("stream_static_join", _stream_static, "SELECT event_type, c_mktsegment, count(*) AS n FROM events LEFT JOIN customer ON user_id = c_custkey GROUP BY ALL")
 
 
-add("report_low", _report(P.low()))
-add("report_medium", _report(P.medium()))
-add("report_low_parts", _report(P.low_parts(), targets=(7, 11, 13)))
+def _merged(spark, sf_dir):
+    """Micro-batches of a few files kept as partials, added up when read."""
+    keys, out = ["event_type", "user_id"], shared.scratch(spark, "merged-cells")
+    events = stream.source(spark, sf_dir, files_at_once=1)
+    cells = events.select(*keys, F.lit(1).cast("long").alias("n"), F.round(F.col("value") * 100).cast("long").alias("s"))
+    merge = stream.merge_batch(out, keys)
+    cells.writeStream.foreachBatch(merge).option("checkpointLocation", shared.scratch(spark, "stream-state")).trigger(availableNow=True).start().awaitTermination()
+    return stream.merged_cells(spark, out, keys)
 
 
-def _bands(spark, sf_dir):
-    """Cells and stored values of the banded cube per band width."""
-    base = base_of(spark, sf_dir, P.low())
-    cube = tuned_cube(base)
-    cube.regions = cube.regions.persist()
-    rows = []
-    for eps in (0.01, 0.05, 0.1, 0.5, 1.0):
-        got = banded.banded_cube(cube, eps)
-        rows.append((eps, banded.cells_of(got), metrics.stored_values(got), metrics.stored_values(cube)))
-    return spark.createDataFrame(rows, "eps double, n_cells long, banded_values long, tuned_values long")
-
-
-def _sizes(spark, sf_dir):
-    """Stored values of sample cubes per number of positions, and of store-all."""
-    base = base_of(spark, sf_dir, P.low_parts())
-    full = base.scores.count()
-    rows = [(m, metrics.stored_values(query.even_cube(base, m)), full) for m in (2, 5, 10, 20, 50)]
-    return spark.createDataFrame(rows, "m int, even_values long, store_all_values long")
-
-
-def _workloads(spark, sf_dir):
-    """Survivors of cubes tuned on three workloads: the default, one with very large k, one that holds the test queries."""
-    base = base_of(spark, sf_dir, P.low_parts())
-    n = base.cells.select("object").distinct().count()
-    exact = spark.createDataFrame([(i, t, 10, 0.2) for i, t in enumerate((7, 11, 13, 17, 19))], "query_id long, object long, k int, prob double")
-    loads = {"default": workload.uniform(base.cells, 60, 160), "large": workload.uniform(base.cells, 60, 1500), "accurate": exact}
-    rows = []
-    for name, load in loads.items():
-        positions, cost = tuner.optimal_positions(workload.ranks(base.cells, base.spec, base.n, load), M, n)
-        cube = query.cube_at(base, positions)
-        cube.regions = cube.regions.persist()
-        left = [query.prune(cube.bounded(t), K)[0].count() for t in (7, 11, 13)]
-        rows.append((name, ",".join(map(str, positions)), cost, sum(left) / len(left)))
-    return spark.createDataFrame(rows, "tuned_on string, positions string, expected_cost double, survivors double")
-
-
-add("report_bands", _bands)
-add("report_sizes", _sizes)
-add("report_workloads", _workloads)
+add("stream_merged_cells", _merged, "SELECT event_type, user_id, count(*) AS n, CAST(sum(CAST(round(value * 100) AS BIGINT)) AS BIGINT) AS s FROM events GROUP BY ALL")
+
+
+def _refreshed(spark, sf_dir):
+    """The sample cube of the rows shipped up to 2000, refreshed for the later ones: samples as if built from all."""
+    p = P.low()
+    base = base_of(spark, sf_dir, p)
+    spec, facts = base.spec, p.facts(spark, sf_dir)
+    early = "l_shipdate < timestamp '2001-01-01'"
+    coded = [F.broadcast(base.codes.tables[d.name]) for d in (*spec.cats, *spec.ranges)]
+
+    def cells(rows):
+        """Cells of some rows under the codes of all."""
+        part = CubeSpec(spec.cats, spec.ranges, spec.obj, spec.measure, spec.agg, spec.descending)
+        raw = rows.select(*[d.column.alias(f"v{i}") for i, d in enumerate((*spec.cats, *spec.ranges))], F.expr(part.obj).alias("object"), F.expr(part.measure).alias("m"))
+        for i, (d, table) in enumerate(zip((*spec.cats, *spec.ranges), coded)):
+            name = f"c_{d.name}" if d in spec.cats else f"r_{d.name}"
+            raw = raw.join(table.select(F.col("value").alias("t"), F.col("code").alias(name)), F.col(f"v{i}").eqNullSafe(F.col("t"))).drop(f"v{i}", "t")
+        return raw.groupBy(*spec.cat_cols, *spec.code_cols, "object").agg(*[F.expr(e).alias(a) for a, e in spec.agg.init.items()])
+
+    before = query.Base(spec, base.codes, cells(facts.where(early)).persist(), base.n)
+    positions = sample_cube.even_positions(base.objects, M)
+    cube = stream.refreshed(query.cube_at(before, positions, "even"), base, cells(facts.where(f"not ({early})")))
+    at = F.array(*[F.lit(x).cast("long") for x in positions])
+    rows = cube.regions.select(*spec.region_cols, F.posexplode("sample").alias("i", "score"))
+    return longs(rows.withColumn("position", F.element_at(at, F.col("i") + 1)).drop("i"))
+
+
+add("refreshed_samples", _refreshed, ORACLES["rank_samples_even"])
+
+
+# experiments
+add("profile_cards", lambda s, d: _cards(s, d), " UNION ALL ".join(f"SELECT * FROM ({P.brute_sql(p)} SELECT '{p.name}' AS profile, (SELECT count(m) FROM f) AS n_rows, (SELECT count(DISTINCT object) FROM f) AS n_objects, (SELECT count(*) FROM (SELECT DISTINCT {', '.join(p.spec.region_cols)} FROM ranks)) AS n_regions, (SELECT count(*) FROM sc) AS store_all_values)" for p in (P.low(), P.medium(), P.low_parts(), P.case_events())))
+
+
+def _cards(spark, sf_dir):
+    out = None
+    for p in (P.low(), P.medium(), P.low_parts(), P.case_events()):
+        one = metrics.profile_card(base_of(spark, sf_dir, p)).select(F.lit(p.name).alias("profile"), "n_rows", "n_objects", "n_regions", "store_all_values")
+        out = one if out is None else out.union(one)
+    return out
+
+
+for _p in (P.low(), P.medium(), P.low_parts()):
+    add(f"survivors_by_k_{_p.name}", E.even_survivors(_p), E.even_survivors_sql(_p))
+add("report_k_medium", E.by_k(P.medium()))
+add("report_k_high", E.by_k(P.high()))
+add("report_k_medium_avg", E.by_k(P.medium("avg"), band=(18, 0.027)))
+add("report_m_medium", E.by_m(P.medium()))
+add("report_sizes", E.sizes(P.medium()), E.sizes_sql(P.medium()))
+add("report_sizes_parts", E.sizes(P.low_parts()), E.sizes_sql(P.low_parts()))
+add("report_sizes_tuned", E.tuned_sizes(P.medium()))
+add("report_workloads", E.workloads(P.medium()))
+add("report_bands", E.bands(P.medium()))
+add("report_matched", E.matched(P.medium()))
+add("report_objects", E.by_profile((P.low(), P.low_parts())))
+add("report_regions", E.by_profile((P.low(), P.medium(), P.high())))
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:

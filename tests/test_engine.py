@@ -7,6 +7,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from spotlight.functions import lattice
+from spotlight.functions import aggs
 from spotlight.operators import banded, baselines, bounds, costmodel, diverse, metrics, query, sample_cube, scores, tuner, workload
 from spotlight.plans import sqlfront
 from spotlight.sources import store
@@ -49,6 +50,9 @@ def test_worked_ranks(toy):
     for (a, lo, hi), (_, rank, n) in want.items():
         r = scores.exact_rank(toy.cells, SPEC, "t1", {"c_a": a, "b_lo": lo, "b_hi": hi}).first()
         assert (r["rank"], r["n_objects"]) == (rank, n)
+    assert scores.exact_rank(toy.cells, SPEC, "nobody", {"c_a": 0, "b_lo": 1, "b_hi": 5}).count() == 0
+    assert query.global_rank(toy, "nobody").count() == 0
+    assert query.children(toy, "nobody", {"c_a": 0, "b_lo": 1, "b_hi": 5}).count() == 0
     five = " or ".join(f"(c_a = {a} and b_lo = {lo} and b_hi = {hi})" for a, lo, hi in want)
     cube = query.even_cube(toy, 2)
     assert regions(query.top_regions(cube, "t1", 2, "one", five)) == [(1, 1, 1), (1, 1, 2)]
@@ -166,7 +170,7 @@ def test_program_equals_brute_force(mode):
 
 def test_model_equals_execution(spark, toy):
     load = spark.createDataFrame([(i, f"t{i % 4 + 1}", 1 + i % 6, 1 / 8) for i in range(8)], "query_id long, object string, k int, prob double")
-    ranks = workload.ranks(toy.cells, SPEC, toy.n, load).persist()
+    ranks = workload.ranks(toy, load).persist()
     for positions in ([2], [2, 3], [4]):
         by = {r["query_id"]: r["cost"] for r in costmodel.query_cost(ranks, positions).collect()}
         for q in load.collect():
@@ -191,6 +195,59 @@ def test_workloads(spark, toy):
     assert sorted(r["prob"] for r in workload.from_log(log).collect()) == pytest.approx([1 / 3, 2 / 3])
 
 
+def plain_cover(x, half):
+    """The greedy cover by trying every row each time: most uncovered rows first, the first such row on ties."""
+    hit = (np.abs(x[:, None, :] - x[None, :, :]) <= half).all(2)
+    open_, owner = np.ones(len(x), bool), np.full(len(x), -1)
+    while open_.any():
+        i = int((hit & open_).sum(1).argmax())
+        owner[hit[i] & open_] = i
+        open_ &= ~hit[i]
+    return owner
+
+
+def test_pick_equals_plain_cover():
+    rng = np.random.default_rng(5)
+    for _ in range(40):
+        x = np.round(rng.random((rng.integers(1, 60), rng.integers(1, 4))), int(rng.integers(1, 4)))
+        half = float(rng.choice([0.0, 0.01, 0.05, 0.1, 0.3, 2.0]))
+        assert (banded.pick(x, half)[1] == plain_cover(x, half)).all()
+        unique, first, times = np.unique(x, axis=0, return_index=True, return_counts=True)
+        order = np.argsort(first)
+        owner = banded.pick(unique[order], half, times[order])[1]
+        assert (first[order][owner] == plain_cover(x, half)[first[order]]).all()
+
+
+@pytest.mark.parametrize("eps", [0.01, 0.05, 0.1, 1.0])
+def test_band_cells_against_plain_cover(spark, eps):
+    """One cover over all regions, in tasks and in rounds, on the default profile."""
+    from spotlight.plans import profiles, queries
+
+    base = queries.base_of(spark, "/root/testdata/sf0.001", profiles.medium())
+    cube = query.even_cube(base, 4)
+    some = cube.regions.where("region_id % 41 = 0").persist()
+    rows = sorted((r["region_id"], [float(v) for v in r["sample"]]) for r in some.collect())
+    want = {}
+    for size in {len(x) for _, x in rows}:
+        mine = [(i, x) for i, x in rows if len(x) == size]
+        shapes = np.array([[v / x[0] for v in x] for _, x in mine])
+        want |= {mine[k][0]: mine[o][0] for k, o in enumerate(plain_cover(shapes, eps / 4))}
+    for most in (50_000, 0) if eps in (0.05, 1.0) else (50_000,):
+        got = {r["region_id"]: r["cell_id"] for r in banded.greedy(some, eps, 4, most=most).collect()}
+        assert got == want
+    cells = banded.cells_by_eps(query.Cube(base, "even", cube.positions, some), [eps, 0.0]).orderBy(F.desc("eps")).first()
+    assert (cells["n_regions"], cells["n_cells"]) == (len(rows), len(set(want.values())))
+
+
+def test_bands_hold_what_they_cover(spark):
+    """Scores right at a band's edge stay within the stored half width."""
+    rng = np.random.default_rng(6)
+    rows = [(k, 9, [float(h), float(h * (0.5 + d)), float(h * 0.25)]) for k, (h, d) in enumerate(zip(rng.uniform(1, 1e9, 400), rng.choice([-0.1, 0.0, 0.1, 0.1 - 1e-12, 1e-13 - 0.1], 400)))]
+    df = spark.createDataFrame(rows, "region_id long, n_objects long, sample array<double>")
+    for r in banded.greedy(df, 0.3, 3).collect():
+        assert all(abs(c * r["head"] + r["shift"] - x) <= r["half"] for c, x in zip(r["norm"], r["sample"]))
+
+
 def test_banded_shapes(spark):
     rows = [(1, 9, [10.0, 5.0, 1.0]), (2, 9, [20.0, 10.0, 2.0]), (3, 9, [10.0, 5.2, 1.1]), (4, 9, [10.0]), (5, 9, [0.0, -1.0, -2.0]), (6, 9, [-1.0, -2.0, -4.0])]
     df = spark.createDataFrame(rows, "region_id long, n_objects long, sample array<double>")
@@ -225,7 +282,8 @@ def test_store_round_trip(spark, toy, tmp_path):
     store.save(cube, str(tmp_path / "cube"))
     again = store.load(spark, str(tmp_path / "cube"), toy)
     assert regions(query.top_regions(again, "t1", 6)) == regions(query.top_regions(cube, "t1", 6))
-    assert baselines.store_all_build(toy, str(tmp_path / "all")) == 100
+    baselines.store_all_build(toy, str(tmp_path / "all"))
+    assert spark.read.parquet(str(tmp_path / "all")).count() == 100
 
 
 def test_statement(spark, toy):
@@ -257,44 +315,182 @@ def test_stream_merge_is_idempotent(spark, tmp_path):
     merge(batch, 0)
     for _ in range(2):
         merge(batch, 1)
-    assert sorted(map(tuple, spark.read.parquet(f"{tmp_path}/v1").collect())) == [("a", 2, 10), ("b", 4, 14)]
-
-
-def test_late_rows(spark):
-    rows = [("2024-01-01 10:00:00", "x", 1, 1.0), ("2024-01-05 10:00:00", "x", 1, 2.0)]
-    df = spark.createDataFrame(rows, "t string, event_type string, user_id long, value double").withColumn("ts", F.to_timestamp("t"))
-    assert stream.day_cells(df).count() == 2
+    want = [("a", 2, 10), ("b", 4, 14)]
+    assert sorted(map(tuple, stream.merged_cells(spark, str(tmp_path), ["k"]).collect())) == want
+    merge(batch, 2)
+    small = stream.compact(spark, str(tmp_path), ["k"], 1)
+    assert sorted(map(tuple, stream.merged_cells(spark, small, ["k"]).collect())) == want
+
+
+def events_stream(spark, folder, batches):
+    """A stream of files, one a micro-batch, in order."""
+    import os
+    import time
+
+    for i, rows in enumerate(batches):
+        part = spark.createDataFrame(rows, "t string, event_type string, user_id long, value double").withColumn("ts", F.to_timestamp("t"))
+        part.coalesce(1).write.parquet(f"{folder}/tmp{i}")
+        name = next(f for f in os.listdir(f"{folder}/tmp{i}") if f.endswith(".parquet"))
+        os.makedirs(f"{folder}/in", exist_ok=True)
+        os.rename(f"{folder}/tmp{i}/{name}", f"{folder}/in/{i}.parquet")
+        os.utime(f"{folder}/in/{i}.parquet", (time.time() - 1000 + i, time.time() - 1000 + i))
+    return spark.readStream.schema("t string, event_type string, user_id long, value double, ts timestamp").option("maxFilesPerTrigger", 1).parquet(f"{folder}/in")
+
+
+def test_late_rows_are_dropped(spark, tmp_path):
+    """Day cells in append mode: a row within the watermark counts, one of a sealed day doesn't."""
+    day = lambda d, v=1.0: (f"2024-01-{d:02d} 10:00:00", "x", 1, v)
+    events = events_stream(spark, str(tmp_path), [[day(1), day(2)], [day(6), day(7)], [day(1, 50.0), day(6, 3.0)], [day(20)], [day(21)]])
+    got = {r["day"].day: (r["n"], r["s"]) for r in stream.drained(stream.day_cells(events), "append").collect()}
+    assert got[1] == (1, 100) and got[6] == (2, 400)
+
+
+def test_freshness_does_not_depend_on_batches(spark, tmp_path):
+    rows = [(f"2024-01-01 {h:02d}:00:00", "xy"[h % 2], 1, 1.0) for h in (0, 1, 2, 5, 6, 9, 14, 15, 20)]
+    got = []
+    for name, cuts in (("a", [9]), ("b", [2, 5, 9])):
+        batches = [rows[i:j] for i, j in zip([0, *cuts], cuts)]
+        events = events_stream(spark, str(tmp_path / name), batches)
+        got.append(sorted(map(tuple, stream.drained(stream.freshness(events), "update", ["event_type"]).collect())))
+    assert got[0] == got[1] and [(r[0], r[1], r[4] // 3_600_000_000) for r in got[0]] == [("x", 5, 8), ("y", 4, 6)]
+
+
+def test_bounds_of_samples(spark):
     bounds_of = bounds.from_samples(F.lit(5), F.array(F.lit(9), F.lit(5), F.lit(1)), F.lit(20), [2, 6, 9])
     assert tuple(spark.range(1).select(*bounds_of).first()) == (3, 6)
 
 
-def test_cost_queries_over_all_objects(spark):
-    """Brute force on all 100 objects, of which the queries with SQL take ten."""
-    from spotlight.plans import profiles, queries
+@pytest.mark.parametrize("kind,agg", [("double", "sum"), ("double", "avg"), ("double", "variance"), ("double", "max"), ("float", "sum"), ("decimal(12,2)", "variance")])
+def test_measures_that_are_not_whole(spark, kind, agg):
+    """No rank exceeds the number of objects, all methods agree, and ranks are those of exact fractions."""
+    from fractions import Fraction
+
+    rng = random.Random(7)
+    rows = [(rng.choice("xy"), rng.randint(1, 4), rng.randint(1, 3), rng.randint(1, 12), round(rng.choice([rng.uniform(900, 105000), rng.uniform(0, 1), 0.1, 0.2, 0.3]), 2)) for _ in range(400)]
+    df = spark.createDataFrame(rows, "a string, b int, c int, obj int, m double").withColumn("m", F.col("m").cast(kind))
+    spec = CubeSpec((Cat("a"),), (Rng("b"), Rng("c")), "obj", "m", aggregate(agg))
+    base = query.Base.of(df, spec)
+    value = {"float": lambda m: Fraction(float(np.float32(m)))}.get(kind, lambda m: Fraction(str(m)))
+    groups = {}
+    for a, b, c, o, m in rows:
+        groups.setdefault((a, b, c), []).append((o, value(m)))
+    code = {"x": 1, "y": 2}
+
+    def score(vs):
+        mean = sum(vs) / len(vs)
+        return {"sum": sum(vs), "avg": mean, "max": max(vs), "variance": sum(v * v for v in vs) / len(vs) - mean * mean}[agg]
+
+    want = {}
+    for ca in (0, 1, 2):
+        for b0, b1 in [(i, j) for i in range(1, 5) for j in range(i, 5)]:
+            for c0, c1 in [(i, j) for i in range(1, 4) for j in range(i, 4)]:
+                by = {}
+                for (a, b, c), held in groups.items():
+                    if ca in (0, code[a]) and b0 <= b <= b1 and c0 <= c <= c1:
+                        for o, v in held:
+                            by.setdefault(o, []).append(v)
+                s = {o: score(v) for o, v in by.items()}
+                if 5 in s:
+                    want[ca, b0, b1, c0, c1] = (1 + sum(v > s[5] for v in s.values()), len(s), float(s[5]))
+    cube = query.even_cube(base, 3)
+    cube.regions = cube.regions.persist()
+    methods = [baselines.scan_all(base, 5, 999), query.top_regions(cube, 5, 999), query.top_regions(banded.banded_cube(cube, 0.3), 5, 999), baselines.store_all_query(base, base.scores, 5, 999)]
+    for got in methods:
+        seen = {(r["c_a"], r["b_lo"], r["b_hi"], r["c_lo"], r["c_hi"]): (r["rank"], r["n_objects"], r["score"]) for r in got.collect()}
+        assert seen.keys() == want.keys() and all(seen[k][:2] == want[k][:2] and seen[k][2] == pytest.approx(want[k][2], rel=1e-9, abs=1e-9) for k in want)
+    base.done()
+
 
-    folder = "/root/testdata/sf0.01"
-    base = queries.base_of(spark, folder, profiles.low())
-    every = scores.ranked(scores.all_scores(base.cells, base.spec, base.n), base.spec).select("object", "rank").collect()
-    by = {}
-    for r in every:
-        by.setdefault(r["object"], []).append(r["rank"])
-    assert len(by) > queries.LOG_OBJECTS
-    k = {o: 1 + (o * 7) % 20 for o in by}
-    got = {r["query_id"]: r["kth"] for r in queries.QUERIES["kth_ranks_all"](spark, folder).collect()}
-    assert got == {o: sorted(r)[k[o] - 1] if len(r) >= k[o] else None for o, r in by.items()}
-    got = {r["query_id"]: r["cost"] for r in queries.QUERIES["unit_cost_all"](spark, folder).collect()}
-    below = {o: sum(x < 5 for x in r) for o, r in by.items()}
-    assert got == {o: below[o] if below[o] >= k[o] else len(r) for o, r in by.items()}
-    load = workload.uniform(base.cells, 60, 160).collect()
-    costs = []
-    for q in load:
-        n = np.searchsorted(np.sort(by[q["object"]]), np.arange(1, len(by) + 2))  # ranked before each position
-        costs.append(np.where(n >= q["k"], n, len(by[q["object"]])))
-    costs = np.array(costs)
-    settled = np.array([np.searchsorted(np.sort(by[q["object"]]), np.arange(1, len(by) + 2)) >= q["k"] for q in load])
-    least = min(np.where(settled[:, [i]], costs[:, [i]], costs[:, i:]).mean(0).min() for i in range(costs.shape[1]))
-    assert queries.QUERIES["tuned_cost_all"](spark, folder).first()[0] == pytest.approx(least, abs=1e-5)
-    pairs = queries.QUERIES["region_similarity_all"](spark, folder)
-    cube = query.even_cube(base, queries.M)
-    assert pairs.count() == queries.K * cube.regions.count()
-    assert pairs.where("a_l_discount_lo = b_l_discount_lo and a_l_discount_hi = b_l_discount_hi and a_l_linestatus_lo = b_l_linestatus_lo and a_l_linestatus_hi = b_l_linestatus_hi and a_c_l_linenumber = b_c_l_linenumber and sim = 1").count() == queries.K
+def test_measures_without_a_finite_decimal(spark):
+    rows = spark.createDataFrame([("x", 1, "o", 1e300), ("x", 1, "p", 1.5)], "a string, b int, obj string, m double")
+    with pytest.raises(ValueError):
+        query.Base.of(rows, SPEC)
+    with pytest.raises(ValueError):
+        query.Base.of(rows.withColumn("m", F.lit(float("nan"))), SPEC)
+    wide = spark.createDataFrame([("x", 1, "o", 1e17 / 3), ("x", 1, "p", 0.125), ("x", 1, "p", 2e16)], "a string, b int, obj string, m double")
+    base = query.Base.of(wide, SPEC)
+    assert base.spec.unit == 1000 and [r["rank"] for r in baselines.scan_all(base, "p", 9).collect()] == [2, 2]
+    declared = CubeSpec((Cat("a"),), (Rng("b"),), "obj", "m", scale=1)
+    assert query.Base.of(rows.where("m < 9"), declared).spec.unit == 10
+
+
+def test_python_aggregate(spark):
+    from spotlight.spec import python_aggregate
+
+    spread = python_aggregate(spark, "spread_of", lambda v: max(v) - min(v))
+    base = query.Base.of(spark.createDataFrame(TOY, "a string, b int, obj string, m long"), CubeSpec((Cat("a"),), (Rng("b"),), "obj", "m", spread))
+    want = query.Base.of(spark.createDataFrame(TOY, "a string, b int, obj string, m long"), CubeSpec((Cat("a"),), (Rng("b"),), "obj", "m", aggregate("expr", "cast(max(m) - min(m) as double)")))
+    cols = ["region_id", "score", "rank", "n_objects"]
+    assert sorted(map(tuple, query.top_regions(query.even_cube(base, 2), "t1", 99).select(cols).collect())) == sorted(map(tuple, baselines.scan_all(want, "t1", 99).select(cols).collect()))
+
+
+def test_candidates_lose_nothing():
+    """The best vector over all positions costs what the best one over the candidates does."""
+    rng = np.random.default_rng(12)
+    for mode in ("exact", "strict"):
+        for _ in range(40):
+            n, queries = 14, 3
+            ranks = [np.sort(rng.integers(1, n + 1, 8)) for _ in range(queries)]
+            k = rng.integers(1, 6, queries)
+            prob = rng.dirichlet(np.ones(queries))
+
+            def gains(cand):
+                before = np.array([[(r < c).sum() for c in cand] for r in ranks], float)
+                return tuner.Gains(cand, prob, k, np.full(queries, 8.0), before, before, np.array([[(r == c).sum() for c in cand] for r in ranks], float))
+
+            cand = sorted({int(p) for r, kk in zip(ranks, k) for p in (r[kk - 1], r[kk - 1] + 1)})
+            for m in (1, 2, 3):
+                assert tuner.program(gains(cand), m, mode)[1] == pytest.approx(tuner.program(gains(list(range(1, n + 2))), m, mode)[1])
+
+
+def test_store_refuses_another_base(spark, toy, tmp_path):
+    store.save(query.even_cube(toy, 2), str(tmp_path / "cube"))
+    rows = spark.createDataFrame(TOY, "a string, b int, obj string, m long")
+    for other in (CubeSpec((Cat("a"),), (Rng("b"),), "obj", "2 * m"), CubeSpec((Cat("a"),), (Rng("b"),), "obj", "m", where="m > 2"), CubeSpec((Cat("a"),), (Rng("b"),), "obj", "m", aggregate("max"))):
+        with pytest.raises(ValueError):
+            store.load(spark, str(tmp_path / "cube"), query.Base.of(rows, other))
+    with pytest.raises(ValueError):  # the same spec over other facts
+        store.load(spark, str(tmp_path / "cube"), query.Base.of(rows.withColumn("m", F.col("m") + 1), SPEC))
+    answers = query.top_regions(query.even_cube(toy, 2), "t1", 3)
+    store.export(answers, str(tmp_path / "csv"))
+    store.export(answers, str(tmp_path / "json"), "json")
+    assert spark.read.option("header", True).csv(str(tmp_path / "csv")).count() == spark.read.json(str(tmp_path / "json")).count() == 3
+
+
+def test_ranks_of_many_equal_window_ranks(spark, toy):
+    every = scores.ranked(toy.scores, SPEC).select("region_id", "object", "rank")
+    some = spark.createDataFrame([("t1",), ("t3",), ("nobody",)], "object string")
+    want = sorted(map(tuple, every.where("object in ('t1', 't3')").collect()))
+    assert sorted(map(tuple, scores.ranks_of(toy.cells, SPEC, toy.n, some, 3).select("region_id", "object", "rank").collect())) == want
+
+
+def test_scores_shuffle_no_cells_again(toy):
+    """Cells are dealt by object once; expanding and ranking them needs no exchange but that of the counts."""
+    own = scores.target_scores(toy.cells, SPEC, toy.n, "t1").withColumnRenamed("score", "s")
+    for rows in (32, 10**7):
+        ranks = scores.exact_ranks(toy.cells, SPEC, toy.n, own.select("region_id", *SPEC.region_cols, "s"), rows)
+        plan = ranks._jdf.queryExecution().executedPlan().toString()
+        found = [line for line in plan.split("InMemoryRelation")[0].split("\n") if "Exchange hashpartitioning" in line]
+        assert not any("object" in line for line in found), plan
+    sizes = aggs.sizes(toy.cells, SPEC, toy.n)._jdf.queryExecution().executedPlan().toString()
+    assert not any("object" in line for line in sizes.split("InMemoryRelation")[0].split("\n") if "Exchange hashpartitioning" in line)
+
+
+def test_diverse_keeps_the_definition(spark):
+    """No two answers are theta alike, and every better region left out is like an answer before it."""
+    rng = random.Random(17)
+    rows = [(rng.choice("xyz"), rng.randint(1, 5), rng.randint(1, 9), rng.randint(1, 50)) for _ in range(300)]
+    base = query.Base.of(spark.createDataFrame(rows, "a string, b int, obj int, m long"), CubeSpec((Cat("a"),), (Rng("b"),), "obj", "m"))
+    cube = query.even_cube(base, 3)
+    cube.regions = cube.regions.persist()
+    held = {}
+    for r in cube.regions.collect():
+        held[r["region_id"]] = {i for i, (a, b, *_) in enumerate(rows) if r["c_a"] in (0, "xyz".index(a) + 1) and r["b_lo"] <= b <= r["b_hi"]}
+    every = [(r["value"], r["region_id"]) for r in baselines.scan_all(base, 4, 999).collect()]
+    for kind, like in (("jaccard", lambda a, b: len(a & b) / len(a | b)), ("overlap", lambda a, b: len(a & b) / min(len(a), len(b)))):
+        for theta in (0.2, 0.5):
+            want = []
+            for _, i in sorted(every):
+                if len(want) < 6 and all(like(held[i], held[j]) < theta for j in want):
+                    want.append(i)
+            assert [r["region_id"] for r in diverse.top_regions(cube, 4, 6, theta, sim=kind, wave=4).collect()] == want

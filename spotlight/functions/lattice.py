@@ -19,6 +19,12 @@ def count(spec: CubeSpec, n: dict[str, int]) -> int:
     return prod(n[c.name] + c.roll for c in spec.cats) * prod(intervals(n[r.name]) for r in spec.ranges)
 
 
+def cells_per_region(spec: CubeSpec, n: dict[str, int]) -> float:
+    """Finest cells that a region holds, on average over all regions."""
+    held = prod(n[c.name] * (1 + c.roll) for c in spec.cats) * prod(n[r.name] * (n[r.name] + 1) * (n[r.name] + 2) / 6 for r in spec.ranges)
+    return held / max(count(spec, n), 1)
+
+
 def strides(spec: CubeSpec, n: dict[str, int]) -> dict[str, int]:
     """What one step of each dimension adds to an identifier; ValueError where identifiers exceed 64 bits."""
     out, step = {}, 1

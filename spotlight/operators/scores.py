@@ -8,6 +8,7 @@ from pyspark.sql import functions as F
 from ..functions import aggs, lattice
 from ..spec import CubeSpec
 
+MOST_MET = 200  # cells of an object that are met without thinking twice
 MOST_BROADCAST = 200_000  # rows of regions that are broadcast; of more, every score is computed or they are joined by shuffle
 
 
@@ -29,11 +30,12 @@ def exact_ranks(cells: DataFrame, spec: CubeSpec, n: dict, wanted: DataFrame, ro
 
     rows: how many regions there are at most, if known. Few are exploded to the codes of their longest range dimension
     (or, without one, of a category), broadcast and met by the cells in an equi-join; cells dealt by object are then
-    aggregated where they are. Of many, all scores are computed and joined by identifier. target: the object itself,
-    which never counts as ahead of its own score.
+    aggregated where they are. Where those regions hold as many cells as there are regions in all, every score is
+    computed and joined by identifier instead, which is cheaper then. target: the object itself, which never counts as
+    ahead of its own score.
     """
     keyed = _key_codes(spec, n)
-    if rows is not None and rows * keyed[1] <= MOST_BROADCAST:
+    if rows is not None and rows * keyed[1] <= MOST_BROADCAST and rows * lattice.cells_per_region(spec, n) <= max(lattice.count(spec, n), MOST_MET):
         found = _scores_of(cells, spec, wanted, *keyed[0])
     else:
         own = wanted.select("region_id", F.col("s").alias("target_score"))

@@ -17,7 +17,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import scratch
+from .common import scratch, tidied
 from .tokenising import LARGE_CACHE, encoder, slices
 
 MAGIC = b"EFTK"
@@ -162,7 +162,7 @@ def write(docs: DataFrame, path: str, out: str, id_col: str = "doc_id", text_col
 
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.coalesce(F.col(text_col).cast("string"), F.lit("")).alias("text"))
     order = rows.withColumn("tie", F.xxhash64("text")).repartitionByRange(F.col("doc_id").asc_nulls_first(), "tie").sortWithinPartitions(F.col("doc_id").asc_nulls_first(), "tie")
-    order.select("doc_id", "text").mapInArrow(run, "part long, seq long, n_docs long, n_tokens long, inside long, low long, high long, shard binary").write.mode("overwrite").parquet(out)
+    order.select("doc_id", "text").mapInArrow(tidied(run), "part long, seq long, n_docs long, n_tokens long, inside long, low long, high long, shard binary").write.mode("overwrite").parquet(out)
 
 
 def read(spark, out: str) -> DataFrame:
@@ -191,7 +191,7 @@ def read(spark, out: str) -> DataFrame:
                         names=["part", "doc_id", "inside", "n_tokens", "ids"],
                     )
 
-    docs = shards.select("part", "inside", "shard").mapInArrow(run, "part long, doc_id long, inside long, n_tokens long, ids binary")
+    docs = shards.select("part", "inside", "shard").mapInArrow(tidied(run), "part long, doc_id long, inside long, n_tokens long, ids binary")
     # one row for each task that wrote, a number that the session's shuffle partitions bound
     return docs.join(F.broadcast(parts.select("part", "ahead")), "part").select("doc_id", (F.col("ahead") + F.col("inside")).alias("start"), "n_tokens", "ids")
 
@@ -218,7 +218,7 @@ def lookup(spark, out: str, names: DataFrame) -> DataFrame:
                     found = [(int(x), shard.document(k).tobytes()) for x in near for k in shard.find(x)]
                     yield pa.RecordBatch.from_arrays([pa.array([x for x, _ in found], pa.int64()), pa.array([x for _, x in found], pa.binary())], names=["doc_id", "ids"])
 
-    return spark.read.parquet(out).select("low", "high", "shard").mapInArrow(run, "doc_id long, ids binary")
+    return spark.read.parquet(out).select("low", "high", "shard").mapInArrow(tidied(run), "doc_id long, ids binary")
 
 
 def through_files(docs: DataFrame, path: str, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:

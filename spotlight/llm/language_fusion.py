@@ -12,7 +12,7 @@ import numpy as np
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import cut
+from .common import cut, tidied
 
 BUCKETS = 1 << 15
 TRAIN_ROWS = 2000  # labelled rows that the text model is fitted on, at most (more only where there are more languages: one row each)
@@ -95,7 +95,7 @@ def evidence(rows: DataFrame, model: TextModel) -> DataFrame:
             size = pa.array([len(t.as_py() or b"") for t in batch.column(4)], pa.int64())
             yield pa.RecordBatch.from_arrays([*[batch.column(k) for k in range(4)], pa.array([x.tolist() for x in got], pa.list_(pa.float64())), size], names=["key", "host", "declared", "suffix", "scores", "n_bytes"])
 
-    return rows.select("key", "host", "declared", "suffix", F.col("text").cast("binary").alias("text")).mapInArrow(run, "key long, host string, declared string, suffix string, scores array<double>, n_bytes long")
+    return rows.select("key", "host", "declared", "suffix", F.col("text").cast("binary").alias("text")).mapInArrow(tidied(run), "key long, host string, declared string, suffix string, scores array<double>, n_bytes long")
 
 
 def _fused(*logs):

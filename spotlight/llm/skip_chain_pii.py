@@ -19,7 +19,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import sampled
+from .common import sampled, tidied
 
 KINDS = ("email", "ip", "card", "phone")
 OUTSIDE = 0
@@ -356,7 +356,7 @@ def find(docs: DataFrame, field: Field | None = None, id_col: str = "doc_id", te
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"), *[F.col(c).alias(f"keep{k}") for k, c in enumerate(keep)])
     spans = "array<struct<kind:string,start:long,end:long>>"
     more = "".join(f", keep{k} {rows.schema[f'keep{k}'].dataType.simpleString()}" for k in range(len(keep)))
-    out = rows.mapInArrow(run, f"doc_id long, base {spans}, added {spans}{', text string' * masked}{more}")
+    out = rows.mapInArrow(tidied(run), f"doc_id long, base {spans}, added {spans}{', text string' * masked}{more}")
     return out.withColumnsRenamed({f"keep{k}": c for k, c in enumerate(keep)}) if keep else out
 
 

@@ -15,6 +15,8 @@ from unicodedata import normalize
 
 import numpy as np
 
+from .common import kept_while_used
+
 CACHE_PIECES = 300_000
 LARGE_CACHE = 800_000  # some 200 MB in a Python worker
 ENCODED_AT_ONCE = 500
@@ -153,6 +155,7 @@ class Encoder:
         """
         import pyarrow as pa
 
+        kept_while_used(drop_encoders)
         texts = texts.cast(pa.large_string()).fill_null("")
         lists, odd = self.cut(texts)
         coded = lists.values.dictionary_encode()
@@ -208,11 +211,16 @@ class Encoder:
 _kept: dict[str, Encoder] = {}
 
 
+def drop_encoders() -> None:
+    _kept.clear()
+
+
 def encoder(path: str, most: int = CACHE_PIECES) -> Encoder:
-    """One encoder for each file and Python worker, which keeps about so many pieces."""
+    """One encoder for each file and Python worker, which keeps about so many pieces, and goes when no task has asked for it for some seconds."""
     import os
 
     os.environ["TOKENIZERS_PARALLELISM"] = "false"
+    kept_while_used(drop_encoders)
     if path not in _kept:
         _kept[path] = Encoder(path)
     _kept[path].most = most

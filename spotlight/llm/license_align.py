@@ -4,7 +4,10 @@ Words unique in both sides are anchors; the longest increasing subsequence of an
 fixes them; the gaps between are aligned in the same way, and a gap without anchors by common
 prefix and suffix. Coverage is the share of the template's words that were aligned. A
 template can reach the threshold only if one of its trigger words occurs (a set larger than the
-words it may lack), so only the surroundings of trigger words are aligned. Templates that differ by a name or a version
+words it may lack), so only the surroundings of trigger words are aligned: for each place of the word in the template the
+stretch of text that the template would take up there, and the same with half its length more on each side. A running count of the
+words that stretch and template share leaves out the stretches that can't reach the threshold, so repeats of a trigger cost
+little. Templates that differ by a name or a version
 only have words that a find must align whatever its coverage; the first of them is their trigger. Of overlapping finds
 the best covered is kept, and of equally covered ones that of most words.
 """
@@ -15,9 +18,12 @@ import re
 from bisect import bisect_left
 from collections import Counter, defaultdict
 
+import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .common import tidied
+
 # Notices and opening passages of public licenses.
 TEMPLATES = {
     "mit-notice": "Released under the MIT License.",
@@ -44,6 +50,10 @@ TEMPLATES = {
     "cc-by-nc-nd-4.0-notice": "Licensed under CC BY-NC-ND 4.0.",
     "bsd-2-clause": "Redistribution and use in source and binary forms, with or without modification, are permitted provided that the following conditions are met: Redistributions of source code must retain the above copyright notice, this list of conditions and the following disclaimer. Redistributions in binary form must reproduce the above copyright notice, this list of conditions and the following disclaimer in the documentation and/or other materials provided with the distribution.",
     "bsd-3-clause": "Redistribution and use in source and binary forms, with or without modification, are permitted provided that the following conditions are met: Redistributions of source code must retain the above copyright notice, this list of conditions and the following disclaimer. Redistributions in binary form must reproduce the above copyright notice, this list of conditions and the following disclaimer in the documentation and/or other materials provided with the distribution. Neither the name of the copyright holder nor the names of its contributors may be used to endorse or promote products derived from this software without specific prior written permission.",
+    "isc": "Permission to use, copy, modify, and/or distribute this software for any purpose with or without fee is hereby granted, provided that the above copyright notice and this permission notice appear in all copies. THE SOFTWARE IS PROVIDED AS IS AND THE AUTHOR DISCLAIMS ALL WARRANTIES WITH REGARD TO THIS SOFTWARE INCLUDING ALL IMPLIED WARRANTIES OF MERCHANTABILITY AND FITNESS. IN NO EVENT SHALL THE AUTHOR BE LIABLE FOR ANY SPECIAL, DIRECT, INDIRECT, OR CONSEQUENTIAL DAMAGES OR ANY DAMAGES WHATSOEVER RESULTING FROM LOSS OF USE, DATA OR PROFITS, WHETHER IN AN ACTION OF CONTRACT, NEGLIGENCE OR OTHER TORTIOUS ACTION, ARISING OUT OF OR IN CONNECTION WITH THE USE OR PERFORMANCE OF THIS SOFTWARE.",
+    "zlib": "This software is provided 'as-is', without any express or implied warranty. In no event will the authors be held liable for any damages arising from the use of this software. Permission is granted to anyone to use this software for any purpose, including commercial applications, and to alter it and redistribute it freely, subject to the following restrictions: The origin of this software must not be misrepresented; you must not claim that you wrote the original software. If you use this software in a product, an acknowledgment in the product documentation would be appreciated but is not required. Altered source versions must be plainly marked as such, and must not be misrepresented as being the original software. This notice may not be removed or altered from any source distribution.",
+    "unlicense": "This is free and unencumbered software released into the public domain. Anyone is free to copy, modify, publish, use, compile, sell, or distribute this software, either in source code form or as a compiled binary, for any purpose, commercial or non-commercial, and by any means.",
+    "mit-full": "Permission is hereby granted, free of charge, to any person obtaining a copy of this software and associated documentation files (the Software), to deal in the Software without restriction, including without limitation the rights to use, copy, modify, merge, publish, distribute, sublicense, and/or sell copies of the Software, and to permit persons to whom the Software is furnished to do so, subject to the following conditions: The above copyright notice and this permission notice shall be included in all copies or substantial portions of the Software. THE SOFTWARE IS PROVIDED AS IS, WITHOUT WARRANTY OF ANY KIND, EXPRESS OR IMPLIED, INCLUDING BUT NOT LIMITED TO THE WARRANTIES OF MERCHANTABILITY, FITNESS FOR A PARTICULAR PURPOSE AND NONINFRINGEMENT. IN NO EVENT SHALL THE AUTHORS OR COPYRIGHT HOLDERS BE LIABLE FOR ANY CLAIM, DAMAGES OR OTHER LIABILITY, WHETHER IN AN ACTION OF CONTRACT, TORT OR OTHERWISE, ARISING FROM, OUT OF OR IN CONNECTION WITH THE SOFTWARE OR THE USE OR OTHER DEALINGS IN THE SOFTWARE.",
 }
 # Words by which a license differs from its likes; the first is the rarest in other texts.
 NEEDED = {
@@ -64,6 +74,7 @@ NEEDED = {
     "bsd-3-clause-notice": ("bsd", "3-clause"),
     "bsd-3-clause": ("neither", "endorse"),
     "bsd-2-clause": ("reproduce",),
+    "mit-full": ("noninfringement", "sublicense"),
     "cc-by-4.0-notice": ("cc", "by", "4.0"),
     "cc-by-nc-4.0-notice": ("by-nc", "cc", "4.0"),
     "cc-by-sa-4.0-notice": ("by-sa", "cc", "4.0"),
@@ -146,43 +157,72 @@ class Scanner:
                 taken += count[w]
                 if taken > lack:
                     break
-        self.quick = re.compile(rf"(?<![^\W_])(?:{'|'.join(map(re.escape, sorted(self.triggers, key=len, reverse=True)))})(?![^\W_])", re.I)
+        forms = [w for t in self.triggers for w in ([t, f"{t}.0"] if t.isdigit() else [t])]
+        forms.sort(key=len, reverse=True)
+        # for Arrow's RE2, which has no look-around: a superset of the texts with a trigger word
+        self.quick = rf"(?i)(?:^|[^\pL\pN])(?:{'|'.join(map(re.escape, forms))})(?:$|[^\pL\pN])"
+        self.places = {(t, name): [k for k, w in enumerate(self.words[name]) if w == t] for t, names in self.triggers.items() for name in names}
+
+    def possible(self, texts) -> np.ndarray:
+        """Which texts of an Arrow array may hold a trigger word."""
+        import pyarrow.compute as pc
+
+        return np.array(pc.match_substring_regex(texts, self.quick).fill_null(False), bool)
+
+    def stretches(self, plain: list[str], own: list[str], starts: list[int]):
+        """(place, start, end) of the stretches of text around rising places of the template's start that share enough words with it."""
+        need, have = Counter(own), Counter()
+        extra, least = max(4, len(own) // 2), self.threshold * len(own) - 1e-9
+        lo = hi = shared = 0
+        for start in starts:
+            first, last = max(0, start - extra), min(len(plain), start + len(own) + extra)
+            if first >= hi:
+                lo = hi = first
+                have, shared = Counter(), 0
+            while hi < last:
+                w = plain[hi]
+                if w in need:
+                    have[w] += 1
+                    shared += have[w] <= need[w]
+                hi += 1
+            while lo < first:
+                w = plain[lo]
+                if w in need:
+                    shared -= have[w] <= need[w]
+                    have[w] -= 1
+                lo += 1
+            if shared >= least:
+                yield start, first, last
+
+    def best_run(self, part: list[str], name: str) -> list[tuple[int, int]]:
+        """The densest run of words aligned with a template; gaps much longer than it allows split runs."""
+        own, runs, run = self.words[name], [], []
+        for p in align(part, own):
+            if run and p[0] - run[-1][0] > max(4, len(own) // 3):
+                runs.append(run)
+                run = []
+            run.append(p)
+        return max([*runs, run], key=len)
 
     def scan(self, text: str) -> list[tuple[str, int, int, float]]:
         """(license, start, end, coverage) in code points, by start; of overlapping finds the best is kept."""
-        if not self.quick.search(text):
-            return []
         all_words = words(text)
         plain = [w for w, *_ in all_words]
-        near: dict[str, list[int]] = defaultdict(list)
+        near: dict[str, set[int]] = defaultdict(set)
         for k, w in enumerate(plain):
             for name in self.triggers.get(w, ()):
-                near[name].append(k)
+                near[name].update(k - t for t in self.places[w, name])
         out = []
-        for name, places in near.items():
+        for name, starts in near.items():
             own = self.words[name]
-            reach, done, k = 2 * len(own), -1, 0
-            while k < len(places):
-                at = places[k]
-                lo, hi = max(done + 1, at - reach), min(len(plain), at + reach)
-                pairs = align(plain[lo:hi], own)
-                # the densest run of aligned words: gaps longer than the template split it
-                runs, run = [], []
-                for p in pairs:
-                    if run and p[0] - run[-1][0] > max(4, len(own) // 3):
-                        runs.append(run)
-                        run = []
-                    run.append(p)
-                best = max([*runs, run], key=len)
-                if self.needed[name] <= {p[1] for p in best} and len(best) >= self.threshold * len(own):
-                    first, last = lo + best[0][0], lo + best[-1][0]
-                    out.append((len(best) / len(own), len(best), first, last, name))
-                    done = last
-                    k += 1
-                    while k < len(places) and places[k] <= last:
-                        k += 1
-                else:
-                    k += 1
+            for start, first, last in self.stretches(plain, own, sorted(starts)):
+                # just what the template would take up, where neighbours can't blur it; else the wider stretch
+                for lo, hi in ((max(0, start), min(len(plain), start + len(own))), (first, last)):
+                    best = self.best_run(plain[lo:hi], name)
+                    if self.needed[name] <= {p[1] for p in best} and len(best) >= self.threshold * len(own):
+                        out.append((len(best) / len(own), len(best), lo + best[0][0], lo + best[-1][0], name))
+                        if len(best) == len(own):
+                            break
         kept: list[tuple] = []  # by place, so that only neighbours can overlap
         for find in sorted(out, key=lambda x: (-x[0], -x[1], x[2], x[4])):
             at = bisect_left(kept, find[2], key=lambda x: x[2])
@@ -191,7 +231,14 @@ class Scanner:
         return [(name, all_words[first][1], all_words[last][2], share) for share, _, first, last, name in kept]
 
 
-def scan(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", templates: dict[str, str] = TEMPLATES, threshold: float = THRESHOLD) -> DataFrame:
+def templates_from(folder: str) -> dict[str, str]:
+    """Further templates: the license texts of a folder (one file each, by its name), read by the driver and sent with the scan."""
+    from pathlib import Path
+
+    return {p.name.lower().removesuffix(".txt"): p.read_text("utf-8", "replace") for p in sorted(Path(folder).iterdir()) if p.is_file()}
+
+
+def scan(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", templates: dict[str, str] = TEMPLATES, threshold: float = THRESHOLD, needed: dict[str, tuple[str, ...]] = NEEDED) -> DataFrame:
     """doc_id, n_licenses, licenses (array of name, start, end, coverage) of every row.
 
     A null text counts as empty and has none; null and repeated ids are kept; other columns are ignored; an empty
@@ -201,11 +248,12 @@ def scan(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", templa
     def run(batches):
         import pyarrow as pa
 
-        tool = Scanner(templates, threshold)
+        tool = Scanner(templates, threshold, needed)
         kind = pa.list_(pa.struct([("name", pa.string()), ("start", pa.int64()), ("end", pa.int64()), ("coverage", pa.float64())]))
         for batch in batches:
-            found = [[{"name": n, "start": s, "end": e, "coverage": c} for n, s, e, c in tool.scan(t.as_py() or "")] for t in batch.column(1)]
+            maybe = tool.possible(batch.column(1))
+            found = [[{"name": n, "start": s, "end": e, "coverage": c} for n, s, e, c in tool.scan(t.as_py())] if m else [] for t, m in zip(batch.column(1), maybe)]
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([len(x) for x in found], pa.int64()), pa.array(found, kind)], names=["doc_id", "n_licenses", "licenses"])
 
     schema = "doc_id long, n_licenses long, licenses array<struct<name:string,start:long,end:long,coverage:double>>"
-    return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text")).mapInArrow(run, schema)
+    return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text")).mapInArrow(tidied(run), schema)

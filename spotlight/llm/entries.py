@@ -8,6 +8,7 @@ from pyspark.sql import functions as F
 import corpus_pipeline
 
 from . import arc_to_warc, cost_packing, elias_fano_tokens, fragment_join, language_fusion, license_align, projection_neardup, skip_chain_pii, source_mix, telephony_audio
+from .common import scratch
 from .tokenising import vocabulary
 
 
@@ -20,7 +21,13 @@ def op1_sorted_projection_neardup(spark: SparkSession, sf_dir: str) -> DataFrame
 
 
 def op2_telephony_media(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return telephony_audio.digest(telephony_audio.store(_read(spark, sf_dir, "documents"), keep_pcm=False))
+    return telephony_audio.digest(telephony_audio.through_files(_read(spark, sf_dir, "documents"), keep_pcm=False))
+
+
+def telephony_pcm(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The resampled PCM of every text, stored and read back; its checksum is that of op2_telephony_media."""
+    held = telephony_audio.stored_pcm(_read(spark, sf_dir, "documents"), scratch(spark, "pcm"))
+    return held.select("doc_id", "codec", "rate", F.length("pcm").cast("long").alias("pcm_bytes"), F.sha2("pcm", 256).alias("pcm_sha256"))
 
 
 def op3_cost_balanced_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -71,7 +78,7 @@ def op10_arc_to_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict:
-    own = [op1_sorted_projection_neardup, op2_telephony_media, op3_cost_balanced_packing, op4_skip_chain_pii, op5_fragment_jaccard_join, op6_source_mix, op7_language_fusion, op8_elias_fano_tokens, op9_license_patience_scan, op10_arc_to_warc]
+    own = [op1_sorted_projection_neardup, op2_telephony_media, op3_cost_balanced_packing, op4_skip_chain_pii, op5_fragment_jaccard_join, op6_source_mix, op7_language_fusion, op8_elias_fano_tokens, op9_license_patience_scan, op10_arc_to_warc, telephony_pcm]
     return {f.__name__: f for f in own} | {"pipeline": corpus_pipeline.run}
 
 

@@ -2,11 +2,13 @@
 
 Stored form: a RIFF/WAVE file whose data chunk holds 8-bit mu-law or A-law codes (format
 tags 7 and 6) or 4-bit IMA ADPCM blocks (tag 17); any bytes are valid codes, so a payload is
-stored without loss. Decoding gives 16-bit PCM, resampling goes from 8 to 16 kHz.
+stored without loss. Decoding gives 16-bit PCM, resampling goes from 8 to 16 kHz. Files are rows of a Parquet table in
+the shared folder, which any executor can read again.
 """
 
 from __future__ import annotations
 
+import hashlib
 import struct
 import zlib
 
@@ -14,6 +16,9 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .common import scratch, tidied
+
+BATCH_BYTES = 4_000_000
 UNIT = 192
 RATE = 8000
 TAGS = {"mulaw": 7, "alaw": 6, "ima_adpcm": 17}
@@ -100,13 +105,24 @@ def from_wav(raw: bytes) -> tuple[str, int, int, bytes]:
     return {v: k for k, v in TAGS.items()}[found[0]], found[2], found[4], data
 
 
+def decode_all(files: list[bytes]) -> list[np.ndarray]:
+    """16-bit PCM of each stored file; ADPCM blocks of equal size are decoded together, whatever file they are from."""
+    parsed = [from_wav(raw) for raw in files]
+    out: list[np.ndarray | None] = [None] * len(files)
+    for codec, block in dict.fromkeys((c, b if c == "ima_adpcm" else 0) for c, _, b, _ in parsed):
+        mine = [k for k, (c, _, b, _) in enumerate(parsed) if c == codec and (not block or b == block)]
+        codes = [parsed[k][3][: len(parsed[k][3]) // block * block] if block else parsed[k][3] for k in mine]
+        flat = np.frombuffer(b"".join(codes), np.uint8)
+        pcm = adpcm_blocks(flat.reshape(-1, block)).ravel() if block else TABLES[codec][flat]
+        each = [len(c) // block * (2 * (block - 4) + 1) if block else len(c) for c in codes]
+        for k, part in zip(mine, np.split(pcm, np.cumsum(each)[:-1])):
+            out[k] = part
+    return out
+
+
 def decode(raw: bytes) -> np.ndarray:
     """16-bit PCM of a stored file."""
-    codec, _, block, data = from_wav(raw)
-    if codec != "ima_adpcm":
-        return TABLES[codec][np.frombuffer(data, np.uint8)]
-    whole = np.frombuffer(data, np.uint8)[: len(data) // block * block].reshape(-1, block)
-    return adpcm_blocks(whole).ravel()
+    return decode_all([raw])[0]
 
 
 def features(pcm: np.ndarray, resampled: np.ndarray) -> str:
@@ -115,42 +131,90 @@ def features(pcm: np.ndarray, resampled: np.ndarray) -> str:
     return f"{len(pcm)}:{int((wide * wide).sum())}:{int(np.abs(wide).max(initial=0))}:{crossings}:{zlib.crc32(resampled.astype('<i2').tobytes())}"
 
 
-def store(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", codec: str = "mulaw", keep_pcm: bool = True) -> DataFrame:
-    """doc_id, n_bytes, media (stored file), payload (read back), feature, pcm (resampled, if kept) of each text.
+def codec_of(payload: bytes) -> str:
+    """One of the three codecs, by a checksum of the payload, so that equal texts are stored alike."""
+    return list(TAGS)[zlib.crc32(payload) % len(TAGS)]
+
+
+def store(docs: DataFrame, out: str, id_col: str = "doc_id", text_col: str = "text", codec: str | None = None) -> None:
+    """Writes doc_id, n_bytes, media (WAVE file) of each text to the table at out; codec: for all, or by each payload.
 
     The payload is the text's UTF-8 bytes with spaces up to a positive multiple of UNIT; a null text counts as
-    empty. Null and repeated ids are kept, other columns ignored, an empty table gives no rows. feature counts
-    samples, energy, peak, sign changes and the checksum of the resampled PCM. Each row is handled alone, so
-    memory is bounded by the longest text; blocks of ADPCM are decoded together within a text.
+    empty. Null and repeated ids are kept, other columns ignored, an empty table gives no rows. Each row is handled
+    alone and batches are cut by bytes, so memory is bounded by the longest text.
     """
-    names = ["doc_id", "n_bytes", "media", "payload", "feature", "pcm"]
 
     def run(batches):
         import pyarrow as pa
 
-        kinds = [pa.int64(), pa.int64(), pa.binary(), pa.binary(), pa.string(), pa.binary()]
-
-        def rows(keep):
-            return pa.RecordBatch.from_arrays([pa.array(x, k) for x, k in zip(zip(*keep), kinds)], names=names)
-
+        kinds = [pa.int64(), pa.int64(), pa.binary()]
         for batch in batches:
             keep, size = [], 0
             for name, raw in zip(batch.column(0), batch.column(1)):
                 raw = raw.as_py() or b""
                 payload = raw + b" " * (-len(raw) % UNIT if raw else UNIT)
-                media = to_wav(payload, codec)
-                pcm = decode(media)
-                again = double_rate(pcm)
-                keep.append((name.as_py(), len(raw), media, from_wav(media)[3], features(pcm, again), again.tobytes() if keep_pcm else None))
+                keep.append((name.as_py(), len(raw), to_wav(payload, codec or codec_of(payload))))
                 size += len(payload)
-                if size > 8_000_000:
+                if size > BATCH_BYTES:
+                    yield pa.RecordBatch.from_arrays([pa.array(x, k) for x, k in zip(zip(*keep), kinds)], names=["doc_id", "n_bytes", "media"])
+                    keep, size = [], 0
+            if keep:
+                yield pa.RecordBatch.from_arrays([pa.array(x, k) for x, k in zip(zip(*keep), kinds)], names=["doc_id", "n_bytes", "media"])
+
+    rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").cast("binary").alias("raw"))
+    rows.mapInArrow(tidied(run), "doc_id long, n_bytes long, media binary").write.mode("overwrite").option("compression", "zstd").parquet(out)
+
+
+def read(spark, out: str, keep_pcm: bool = True) -> DataFrame:
+    """doc_id, n_bytes, media, payload, codec, feature, pcm_bytes, pcm_sha256 (and pcm, resampled, if kept) of each file in the table at out.
+
+    Files are decoded in batches of BATCH_BYTES, ADPCM blocks of a batch together. feature counts samples, energy, peak,
+    sign changes and the checksum of the resampled PCM.
+    """
+    names = ["doc_id", "n_bytes", "media", "payload", "codec", "feature", "pcm_bytes", "pcm_sha256", *(["pcm"] if keep_pcm else [])]
+
+    def run(batches):
+        import pyarrow as pa
+
+        kinds = [pa.int64(), pa.int64(), pa.binary(), pa.binary(), pa.string(), pa.string(), pa.int64(), pa.string(), pa.binary()]
+
+        def rows(keep):
+            files = [raw for *_, raw in keep]
+            out = []
+            for (name, n, raw), pcm in zip(keep, decode_all(files)):
+                codec, _, _, payload = from_wav(raw)
+                again = double_rate(pcm).astype("<i2")
+                held = again.tobytes()
+                out.append((name, n, raw, payload, codec, features(pcm, again), len(held), hashlib.sha256(held).hexdigest(), *([held] if keep_pcm else [])))
+            return pa.RecordBatch.from_arrays([pa.array(x, k) for x, k in zip(zip(*out), kinds)], names=names)
+
+        for batch in batches:
+            keep, size = [], 0
+            for name, n, raw in zip(*[batch.column(k) for k in range(3)]):
+                keep.append((name.as_py(), n.as_py(), raw.as_py()))
+                size += len(keep[-1][2])
+                if size > BATCH_BYTES:
                     yield rows(keep)
                     keep, size = [], 0
             if keep:
                 yield rows(keep)
 
-    schema = "doc_id long, n_bytes long, media binary, payload binary, feature string, pcm binary"
-    return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").cast("binary").alias("raw")).mapInArrow(run, schema)
+    schema = "doc_id long, n_bytes long, media binary, payload binary, codec string, feature string, pcm_bytes long, pcm_sha256 string" + ", pcm binary" * keep_pcm
+    return spark.read.parquet(out).select("doc_id", "n_bytes", "media").mapInArrow(tidied(run), schema)
+
+
+def through_files(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", codec: str | None = None, keep_pcm: bool = True) -> DataFrame:
+    """Store all texts in a fresh table in the shared folder and read them back."""
+    out = scratch(docs.sparkSession, "telephony")
+    store(docs, out, id_col, text_col, codec)
+    return read(docs.sparkSession, out, keep_pcm)
+
+
+def stored_pcm(docs: DataFrame, out: str, id_col: str = "doc_id", text_col: str = "text", codec: str | None = None) -> DataFrame:
+    """doc_id, codec, rate and pcm (16-bit, resampled) of all texts, written to the table at out and read back."""
+    found = through_files(docs, id_col, text_col, codec)
+    found.select("doc_id", "codec", F.lit(2 * RATE).alias("rate"), "pcm").write.mode("overwrite").option("compression", "zstd").parquet(out)
+    return docs.sparkSession.read.parquet(out)
 
 
 def digest(media: DataFrame) -> DataFrame:
@@ -164,6 +228,9 @@ def digest(media: DataFrame) -> DataFrame:
         F.length("media").cast("long").alias("media_bytes"),
         F.sha2("media", 256).alias("media_sha256"),
         "feature",
+        "codec",
+        "pcm_bytes",
+        "pcm_sha256",
     )
 
 

@@ -18,9 +18,10 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import scratch
+from .common import scratch, tidied
 
 CHUNK_BYTES = 8_000_000
+ARC_BYTES = 2_000_000  # page bytes of a legacy archive
 LEAST_REVISIT = 1000
 SPACE = uuid.uuid5(uuid.NAMESPACE_URL, "arc-to-warc")
 FIELDS = {1: b"URL IP-address Archive-date Content-type Archive-length", 2: b"URL IP-address Archive-date Content-type Result-code Checksum Location Offset Filename Archive-length"}
@@ -149,8 +150,22 @@ def roles(pages: DataFrame, id_col: str = "page_id", body_col: str = "html", lea
     return out.select("page_id", "url", "body", F.when(F.col("page_id").eqNullSafe(F.col("kept")), None).otherwise(F.col("kept")).alias("refers_to"))
 
 
+def legacy_archives(rows: list[tuple]) -> list[tuple[bytes, list[tuple]]]:
+    """ARC files of rows (page_id, url, body, refers_to), versions taking turns record by record, each with the rows it holds."""
+    out = []
+    for version, mine in ((1, rows[0::2]), (2, rows[1::2])):
+        if mine:
+            parts = [arc_header(version)]
+            size = len(parts[0])
+            for _, url, body, _ in mine:
+                parts.append(arc_record(version, url, body, offset=size))
+                size += len(parts[-1])
+            out.append((b"".join(parts), mine))
+    return out
+
+
 def convert(rows: DataFrame, out: str, level: int = 1) -> None:
-    """Each row as a legacy ARC record (versions alternate by chunk), converted to WARC, written to the table at out."""
+    """Rows as legacy ARC files of many records, walked by their declared lengths and converted to WARC, written to the table at out."""
 
     def run(batches):
         import pyarrow as pa
@@ -165,21 +180,33 @@ def convert(rows: DataFrame, out: str, level: int = 1) -> None:
             chunk.clear()
             return row
 
-        for batch in batches:
-            for name, url, body, refers in zip(*[batch.column(k) for k in range(4)]):
-                version = 1 + seq % 2
-                legacy = arc_header(version) + arc_record(version, url.as_py(), body.as_py())
-                for _, fields, payload in read_arc(legacy):
+        def converted(held):
+            for legacy, mine in legacy_archives(held):
+                n = 0
+                for (_, fields, payload), (name, _, _, refers) in zip(read_arc(legacy), mine):
                     tool = zlib.compressobj(level, zlib.DEFLATED, 31)
-                    chunk.append(tool.compress(to_warc(fields, payload, name.as_py(), refers.as_py())) + tool.flush())
-                size += len(chunk[-1])
-                if size > CHUNK_BYTES:
-                    yield flush()
-                    size = 0
+                    yield tool.compress(to_warc(fields, payload, name, refers)) + tool.flush()
+                    n += 1
+                if n != len(mine):
+                    raise ValueError("records were lost on the way through the archive")
+
+        for batch in batches:
+            held, taken = [], 0
+            for k, row in enumerate(zip(*[batch.column(c) for c in range(4)]), 1):
+                held.append(tuple(x.as_py() for x in row))
+                taken += len(held[-1][2])
+                if taken > ARC_BYTES or k == batch.num_rows:
+                    for record in converted(held):
+                        chunk.append(record)
+                        size += len(record)
+                        if size > CHUNK_BYTES:
+                            yield flush()
+                            size = 0
+                    held, taken = [], 0
         if chunk:
             yield flush()
 
-    rows.select("page_id", "url", "body", "refers_to").mapInArrow(run, "part long, seq long, n_records long, warc binary").write.mode("overwrite").parquet(out)
+    rows.select("page_id", "url", "body", "refers_to").mapInArrow(tidied(run), "part long, seq long, n_records long, warc binary").write.mode("overwrite").parquet(out)
 
 
 def read(spark, out: str) -> DataFrame:
@@ -203,7 +230,7 @@ def read(spark, out: str) -> DataFrame:
                 if rows:
                     yield pa.RecordBatch.from_arrays([pa.array(x, k) for x, k in zip(zip(*rows), kinds)], names=names)
 
-    return spark.read.parquet(out).select("warc").mapInArrow(run, "page_id long, url string, payload_bytes long, payload_digest string, record_type string, refers_to long, record_id string, date string")
+    return spark.read.parquet(out).select("warc").mapInArrow(tidied(run), "page_id long, url string, payload_bytes long, payload_digest string, record_type string, refers_to long, record_id string, date string")
 
 
 def through_archives(pages: DataFrame, id_col: str = "page_id", body_col: str = "html") -> DataFrame:

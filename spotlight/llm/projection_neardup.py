@@ -20,7 +20,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import components, cut, local_roots, sampled
+from .common import components, cut, local_roots, sampled, tidied
 
 THRESHOLD = 0.9
 WINDOW = 128
@@ -62,7 +62,14 @@ def cosines(x: np.ndarray, y: np.ndarray) -> np.ndarray:
 
 def unit(raws, kind: str) -> np.ndarray:
     x = np.frombuffer(b"".join(raws), kind).reshape(len(raws), -1).astype(np.float64)
-    return x / np.sqrt((x * x).sum(1, keepdims=True))
+    with np.errstate(over="ignore"):
+        size = np.sqrt((x * x).sum(1, keepdims=True))
+    odd = ~((size > 1e-140) & (size < 1e140))[:, 0]  # squares that leave the range of doubles
+    if odd.any():
+        x = x.copy()
+        x[odd] /= np.abs(x[odd]).max(1, keepdims=True)
+        size[odd] = np.sqrt((x[odd] * x[odd]).sum(1, keepdims=True))
+    return x / size
 
 
 def valid(vectors: DataFrame, id_col: str, vec_col: str, kind: str) -> DataFrame:
@@ -71,19 +78,23 @@ def valid(vectors: DataFrame, id_col: str, vec_col: str, kind: str) -> DataFrame
     def run(batches):
         import pyarrow as pa
 
+        import pyarrow.compute as pc
+
         for batch in batches:
-            raws, dims = [], []
-            for cell in batch.column(1):
-                v = cell.as_py()
-                x = np.array([np.nan if c is None else c for c in v], kind) if v else None
-                with np.errstate(over="ignore"):
-                    size = float((x.astype(np.float64) ** 2).sum()) if x is not None else 0.0
-                good = x is not None and np.isfinite(x).all() and 0 < size < math.inf
-                raws.append((x + np.zeros(1, kind)).tobytes() if good else None)
-                dims.append(len(v) if v else 0)
+            lists = batch.column(1)
+            dims = pc.list_value_length(lists).fill_null(0).to_numpy().astype(np.int64)
+            x = lists.flatten().to_numpy(zero_copy_only=False).astype(kind) + np.zeros(1, kind)  # nulls become NaN, -0 becomes 0
+            ends = np.cumsum(dims)
+            some = np.flatnonzero(dims)
+            largest = np.zeros(len(dims))
+            if len(some):
+                largest[some] = np.maximum.reduceat(np.abs(x), ends[some] - dims[some])  # NaN and infinity stay
+            good = (largest > 0) & (largest < math.inf)
+            held, wide = x.tobytes(), x.dtype.itemsize
+            raws = [held[wide * (e - d) : wide * e] if g else None for e, d, g in zip(ends.tolist(), dims.tolist(), good.tolist())]
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(dims, pa.int32()), pa.array(raws, pa.binary())], names=["vec_id", "dim", "raw"])
 
-    return vectors.select(F.col(id_col).cast("long").alias("vec_id"), F.col(vec_col).alias("v")).mapInArrow(run, "vec_id long, dim int, raw binary")
+    return vectors.select(F.col(id_col).cast("long").alias("vec_id"), F.col(vec_col).alias("v")).mapInArrow(tidied(run), "vec_id long, dim int, raw binary")
 
 
 def hashed(classes: DataFrame, turns: range, kind: str, raw: bool = True) -> DataFrame:
@@ -107,7 +118,7 @@ def hashed(classes: DataFrame, turns: range, kind: str, raw: bool = True) -> Dat
                     cols = [pa.array(np.full(m, dim, np.int32)), pa.array(np.full(m, turn, np.int32)), pa.array(key), own]
                     yield pa.RecordBatch.from_arrays([*cols, *([pa.array(part, pa.binary())] if raw else [])], names=["dim", "turn", "hash", "node", *(["raw"] if raw else [])])
 
-    return classes.select("node", "dim", "raw").mapInArrow(keys, "dim int, turn int, hash long, node long" + ", raw binary" * raw)
+    return classes.select("node", "dim", "raw").mapInArrow(tidied(keys), "dim int, turn int, hash long, node long" + ", raw binary" * raw)
 
 
 def agreement(classes: DataFrame, kind: str) -> np.ndarray:
@@ -169,7 +180,7 @@ def crowded_links(classes: DataFrame, turns: range, bits: int, kind: str, thresh
     pairs = F.transform(F.sequence(F.lit(0).cast("long"), F.col("blocks") - 1), lambda j: F.struct(F.least("block", j).alias("one"), F.greatest("block", j).alias("two"), F.when(F.col("block") <= j, 0).otherwise(1).alias("side")))
     spread = rows.select(*run, "node", "raw", F.explode(pairs).alias("at")).select(*run, "at.one", "at.two", "at.side", "node", "raw")
     group = [*run, "one", "two"]
-    return spread.repartition(*group).sortWithinPartitions(*group, "side").mapInArrow(compare, "a long, b long").distinct()
+    return spread.repartition(*group).sortWithinPartitions(*group, "side").mapInArrow(tidied(compare), "a long, b long").distinct()
 
 
 def window_links(classes: DataFrame, turns: range, kind: str, threshold: float, window: int) -> DataFrame:
@@ -228,7 +239,7 @@ def window_links(classes: DataFrame, turns: range, kind: str, threshold: float,
 
     order = ["dim", "turn", "hash", "node"]
     ordered = hashed(classes, turns, kind).repartitionByRange(*order).sortWithinPartitions(*order).select("dim", "turn", "node", "raw")
-    found = cut(ordered.mapInArrow(compare, "a long, b long, border long, place long, dim int, turn int, node long, raw binary"))
+    found = cut(ordered.mapInArrow(tidied(compare), "a long, b long, border long, place long, dim int, turn int, node long, raw binary"))
     # the last rows of a partition and the first of the next meet under the same border number
     borders = found.where("border is not null").select("border", "place", "dim", "turn", "node", "raw")
     seams = borders.groupBy("border").applyInArrow(across, "a long, b long")

@@ -39,6 +39,20 @@ def test_components(spark):
     assert got == {x: find(x) for x in linked}
 
 
+def test_components_of_hubs_and_chains(spark, monkeypatch):
+    """Nodes with many neighbours are joined by broadcast; long chains settle; what doesn't settle is an error."""
+    monkeypatch.setattr(common, "HUB_EDGES", 5)
+    edges = [(1000, k) for k in range(1, 300)] + [(k, k + 1) for k in range(2000, 2200)] + [(5, 3000), (3000, 2100)]
+    rows = spark.createDataFrame(edges, "a long, b long").repartition(7)
+    got = {r["node"]: r["component"] for r in common.components(rows).collect()}
+    assert got == {x: 1 for e in edges for x in e}
+    flat = {tuple(r) for r in common.with_least(rows.select(F.col("a").alias("u"), F.col("b").alias("v")), 5).collect()}
+    least = {a: min(y for x, y in edges if x == a) for a, _ in edges}
+    assert flat == {(a, b, least[a]) for a, b in edges}
+    assert common.components(rows.limit(0)).count() == 0
+    with pytest.raises(RuntimeError):
+        common.components(rows, most_rounds=1)
+
 # tokenising
 ODD = ["", " a  b ", "x\n\ny", "a<|endoftext|> b it's'll 12 3½ ²", "ＡÅ é́ x", "\x1ca b", "don't stop\tme", "ΑΣ σας İI", "foo.bar, baz!?", "  ", "\n", "日本語 テスト", "a​b 😀 😀😀", "_x_ y_", "ﬁ ǅ", "one.\ntwo, three.\n\nfour", "a .. b", " , ", "<|startoftext|>x <|endoftext|>.", "x \n y", "\nq w\n e", "a\x1fb c", "\u0130\u0130. x", "\u0958. \u0958, x", "end.\n", "\n\nq"]
 
@@ -104,6 +118,29 @@ def test_projection_neardup_in_dense_cone(spark):
     assert sum(got[i]["n_links"] for i in linked) >= 0.99 * hit.sum()
 
 
+def test_projection_neardup_recall(spark):
+    """10,000 vectors, 1,000 pairs planted just above the threshold: at least 0.99 of what brute force links, nothing else."""
+    rng = np.random.default_rng(16)
+    x = rng.standard_normal((9000, 32))
+    base = x[:1000] / np.linalg.norm(x[:1000], axis=1, keepdims=True)
+    side = rng.standard_normal((1000, 32))
+    side -= (side * base).sum(1, keepdims=True) * base
+    side /= np.linalg.norm(side, axis=1, keepdims=True)
+    c = rng.uniform(0.901, 0.93, (1000, 1))
+    x = np.vstack([x, c * base + np.sqrt(1 - c * c) * side])
+    hit = brute_links(x)
+    got = {r["vec_id"]: r["n_links"] for r in projection_neardup.near_duplicates(spark.createDataFrame([(k, v.tolist()) for k, v in enumerate(x)], "vec_id long, embedding array<double>")).collect()}
+    links = np.array([got[k] for k in range(len(x))])
+    assert (links <= hit.sum(1)).all() and links.sum() >= 0.99 * hit.sum()
+
+
+def test_projection_neardup_odd_sizes(spark):
+    """Very large and very small components link as their directions do; null and infinite ones don't."""
+    rows = [(1, [1e200, 2e200]), (2, [1e-200, 2e-200]), (3, [1.0, 2.0]), (4, [1.0, None]), (5, [float("inf"), 1.0]), (6, [0.0, -0.0]), (7, None), (8, []), (9, [2.0, -1.0])]
+    got = {r["vec_id"]: (r["n_links"], r["component_id"]) for r in projection_neardup.near_duplicates(spark.createDataFrame(rows, "vec_id long, embedding array<double>")).collect()}
+    assert got == {1: (2, 1), 2: (2, 1), 3: (2, 1), **{k: (0, k) for k in (4, 5, 6, 7, 8, 9)}}
+
+
 # op 2
 def test_telephony_tables_and_adpcm():
     mu, al = telephony_audio.mulaw_table(), telephony_audio.alaw_table()
@@ -126,16 +163,72 @@ def test_telephony_tables_and_adpcm():
         assert out.tolist() == want
 
 
-@pytest.mark.parametrize("codec", ["mulaw", "alaw", "ima_adpcm"])
-def test_telephony_round_trip(spark, odd_docs, codec):
-    got = telephony_audio.digest(telephony_audio.store(odd_docs, codec=codec)).collect()
+def plain_wav(payload, codec):
+    """A stored file, field by field."""
+    tag, bits, block, extra = {"mulaw": (7, 8, 1, b"\0\0"), "alaw": (6, 8, 1, b"\0\0"), "ima_adpcm": (17, 4, 192, b"\2\0\x79\1")}[codec]
+    rate = 8000 * 192 // 377 if codec == "ima_adpcm" else 8000
+    head = b"".join([tag.to_bytes(2, "little"), b"\1\0", (8000).to_bytes(4, "little"), rate.to_bytes(4, "little"), block.to_bytes(2, "little"), bits.to_bytes(2, "little"), extra])
+    body = b"WAVEfmt " + len(head).to_bytes(4, "little") + head + b"data" + len(payload).to_bytes(4, "little") + payload
+    return b"RIFF" + len(body).to_bytes(4, "little") + body
+
+
+def plain_feature(payload, codec):
+    """Feature and PCM checksum of a payload, sample by sample with plain integers."""
+    pcm = []
+    if codec == "ima_adpcm":
+        for k in range(0, len(payload), 192):
+            b = payload[k : k + 192]
+            value, index = int.from_bytes(b[:2], "little", signed=True), min(b[2], 88)
+            pcm.append(value)
+            for code in [c for x in b[4:] for c in (x & 15, x >> 4)]:
+                step = int(telephony_audio.STEPS[index])
+                d = (step >> 3) + (step if code & 4 else 0) + (step >> 1 if code & 2 else 0) + (step >> 2 if code & 1 else 0)
+                value = max(-32768, min(32767, value - d if code & 8 else value + d))
+                index = max(0, min(88, index + [-1, -1, -1, -1, 2, 4, 6, 8][code & 7]))
+                pcm.append(value)
+    else:
+        for x in payload:
+            c = x ^ (0xFF if codec == "mulaw" else 0x55)
+            part, low = (c >> 4) & 7, c & 15
+            if codec == "mulaw":
+                v = (((low << 3) + 132) << part) - 132
+                pcm.append(-v if c & 0x80 else v)
+            else:
+                v = (low << 4) + 8 if part == 0 else ((low << 4) + 0x108) << (part - 1)
+                pcm.append(v if c & 0x80 else -v)
+    twice = [y for a, b in zip(pcm, pcm[1:] + pcm[-1:]) for y in (a, (a + b) >> 1)]
+    held = b"".join(x.to_bytes(2, "little", signed=True) for x in twice)
+    signs = sum((a < 0) != (b < 0) for a, b in zip(pcm, pcm[1:]))
+    return f"{len(pcm)}:{sum(x * x for x in pcm)}:{max(map(abs, pcm))}:{signs}:{zlib.crc32(held)}", held
+
+
+@pytest.mark.parametrize("codec", ["mulaw", "alaw", "ima_adpcm", None])
+def test_telephony_against_plain_decoding(spark, odd_docs, codec):
+    """The query's every column by brute force."""
+    got = telephony_audio.digest(telephony_audio.through_files(odd_docs, codec=codec, keep_pcm=False)).collect()
     assert len(got) == 7
     for r in got:
         raw = {1: "alpha beta gamma delta epsilon", 4: "alpha beta gamma delta epsilon", 5: "long word " * 3000, None: "x y"}.get(r["doc_id"], "").encode()
         payload = raw + b" " * (-len(raw) % 192 if raw else 192)
+        own = codec or ["mulaw", "alaw", "ima_adpcm"][zlib.crc32(payload) % 3]
+        media, (feature, held) = plain_wav(payload, own), plain_feature(payload, own)
         assert (r["n_bytes"], r["payload_bytes"], r["payload_sha256"]) == (len(raw), len(payload), hashlib.sha256(payload).hexdigest())
-        assert r["tail_crc32"] == zlib.crc32(payload[-16:])
-    assert telephony_audio.store(empty(spark)).count() == 0
+        assert r["tail_crc32"] == zlib.crc32(payload[-16:]) and r["codec"] == own
+        assert (r["media_bytes"], r["media_sha256"]) == (len(media), hashlib.sha256(media).hexdigest())
+        assert (r["feature"], r["pcm_bytes"], r["pcm_sha256"]) == (feature, len(held), hashlib.sha256(held).hexdigest())
+    assert telephony_audio.through_files(empty(spark), codec=codec).count() == 0
+
+
+def test_stored_pcm(spark, odd_docs, tmp_path):
+    held = {(r["doc_id"], hashlib.sha256(r["pcm"]).hexdigest()) for r in telephony_audio.stored_pcm(odd_docs, str(tmp_path / "pcm")).collect()}
+    assert held == {(r["doc_id"], r["pcm_sha256"]) for r in telephony_audio.through_files(odd_docs, keep_pcm=False).collect()}
+
+
+def test_adpcm_across_files():
+    rng = np.random.default_rng(3)
+    files = [telephony_audio.to_wav(rng.integers(0, 256, 192 * n, dtype=np.uint8).tobytes(), c) for n, c in ((1, "ima_adpcm"), (3, "alaw"), (2, "ima_adpcm"), (1, "mulaw"))]
+    assert all((a == telephony_audio.decode(f)).all() for a, f in zip(telephony_audio.decode_all(files), files))
+
 
 
 # op 3
@@ -466,12 +559,74 @@ def test_language_odd(spark, odd_docs):
     assert language_fusion.of_documents(empty(spark)).count() == 0
 
 
-def test_language_fusion_uses_each_evidence(spark):
-    """Brute force of the fused posterior for a tie in the text."""
-    rows = [(k, "h.de", "de", None, [3.0, 1.0], 9) for k in range(20)] + [(100, "h.de", "de", None, [2.0, 2.0], 9), (101, None, None, None, [2.0, 2.0], 9)]
-    df = spark.createDataFrame(rows, "key long, host string, declared string, suffix string, scores array<double>, n_bytes long")
-    got = {r["key"]: r for r in language_fusion.fuse(df, ["de", "en"]).collect()}
-    assert got[100]["language"] == "de" and got[100]["probability"] > got[101]["probability"]
+def plain_fuse(rows, n, smooth=5.0, least=0.5):
+    """Posterior of rows (host, declared, suffix, scores, n_bytes) by dictionaries and sums."""
+    from math import exp, log
+
+    best = [max(range(n), key=lambda k: (r[3][k], -k)) if max(r[3]) > 0 and r[4] > 0 else None for r in rows]
+
+    def counts(key):
+        out = defaultdict(lambda: [0.0] * n)
+        for r, b in zip(rows, best):
+            if b is not None and key(r) is not None:
+                out[key(r)][b] += 1
+        return out
+
+    every = counts(lambda r: 0)[0]
+    base = [(c + 1) / (sum(every) + n) for c in every]
+    part = lambda h, k: None if h is None else ".".join(h.split(".")[-k:])
+    tld, site, host = counts(lambda r: part(r[0], 1)), counts(lambda r: part(r[0], 2)), counts(lambda r: r[0])
+    up = lambda c, prior: [(x + smooth * p) / (sum(c) + smooth) for x, p in zip(c, prior)]
+    said = {i: counts(lambda r, i=i: r[i]) for i in (1, 2)}
+    out = []
+    for r, b in zip(rows, best):
+        prior = base
+        if r[0] in host:
+            prior = up(host[r[0]], up(site[part(r[0], 2)], up(tld[part(r[0], 1)], base)))
+        total = [r[3][k] + log(prior[k]) for k in range(n)]
+        for i in (1, 2):
+            if r[i] in said[i]:
+                kinds = len(said[i]) + 1
+                total = [t + log((said[i][r[i]][k] + 1) / (every[k] + kinds)) for k, t in enumerate(total)]
+        p = [exp(t - max(total)) for t in total]
+        p = [x / sum(p) for x in p]
+        k = p.index(max(p))
+        out.append((k, max(p)) if b is not None and max(p) >= least else None)
+    return out
+
+
+def test_language_fusion_against_plain_posterior(spark):
+    rng = random.Random(19)
+    hosts = ["a.de", "b.de", "www.b.de", "x.co.uk", "y.co.uk", "z.com", None]
+    rows = [(rng.choice(hosts), rng.choice(["de", "en", "fr", None]), rng.choice(["de", "uk", None]), [rng.choice([-1.0, 0.0, 0.5, 1.0, 3.0]) for _ in range(3)], rng.choice([0, 5, 9])) for _ in range(150)]
+    df = spark.createDataFrame([(k, *r) for k, r in enumerate(rows)], "key long, host string, declared string, suffix string, scores array<double>, n_bytes long")
+    names = ["de", "en", "fr"]
+    got = {r["key"]: r for r in language_fusion.fuse(df, names).collect()}
+    for k, want in enumerate(plain_fuse(rows, 3)):
+        if want is None:
+            assert (got[k]["language"], got[k]["accepted"]) == ("und", False)
+        else:
+            assert got[k]["accepted"] and got[k]["probability"] == pytest.approx(want[1], rel=1e-9)
+            assert got[k]["language"] == names[want[0]] or want[1] == pytest.approx(0.5)
+
+
+def test_language_of_pages(spark):
+    rng = random.Random(23)
+    say = lambda letters, n: " ".join("".join(rng.choice(letters) for _ in range(5)) for _ in range(n))
+    docs = spark.createDataFrame([(k, say("abcde" if k % 2 else "vwxyz", 12), "aa" if k % 2 else "zz", "h") for k in range(200)], DOCS)
+    model = language_fusion.fit(docs.withColumn("label", F.col("lang")))
+    page = lambda lang, letters, n: f"<html lang='{lang}'><head><style>vwxyz {{}}</style><script>vwxyz vwxyz</script></head><body><p>{say(letters, n)}</p><!-- vwxyz --></body></html>"
+    rows = [(k, f"http://a.{'aa' if k % 2 else 'zz'}/p{k}", page("aa" if k % 2 else "zz", "abcde" if k % 2 else "vwxyz", 10)) for k in range(60)]
+    rows += [(100, "http://a.aa/x", page("aa", "av", 1)), (101, None, page("zz", "vwxyz", 30)), (102, "http://a.aa/e", None), (103, "no url", ""), (None, "http://a.zz/", page("zz", "vwxyz", 9)), (105, "http://b.aa/long", page("aa", "abcde", 60000)), (1, rows[1][1], rows[1][2])]
+    pages = spark.createDataFrame(rows, "page_id long, url string, html string").withColumn("key", F.lit("clash")).withColumn("host", F.lit(1))
+    got = defaultdict(list)
+    for r in language_fusion.of_pages(pages, model).collect():
+        got[r["page_id"]].append(r)
+    assert sum(map(len, got.values())) == len(rows) and len(got[1]) == 2
+    assert all(got[k][0]["language"] == ("aa" if k % 2 else "zz") for k in range(2, 60))
+    assert got[100][0]["language"] == "aa" and got[101][0]["language"] == "zz" and got[None][0]["language"] == "zz" and got[105][0]["language"] == "aa"
+    assert not got[102][0]["accepted"] and not got[103][0]["accepted"]
+    assert language_fusion.of_pages(pages.limit(0), model).count() == 0
 
 
 # op 8
@@ -553,6 +708,49 @@ LIKES = {
 }
 
 
+def lcs(a, b):
+    best = [0] * (len(b) + 1)
+    for x in a:
+        row = [0]
+        for j, y in enumerate(b):
+            row.append(best[j] + 1 if x == y else max(best[j + 1], row[-1]))
+        best = row
+    return best[-1]
+
+
+def test_license_scan_against_longest_common_subsequence():
+    """Notices with words changed, in other text: found where most words are left, and never with more words than a plain alignment aligns."""
+    rng = random.Random(31)
+    tool = license_align.Scanner()
+    names = ["mit", "apache-2.0", "isc", "zlib", "unlicense", "gpl", "bsd-2-clause"]
+    for _ in range(60):
+        name = rng.choice(names)
+        own = [w for w, *_ in license_align.words(license_align.TEMPLATES[name])]
+        keep = {own[k] for k in tool.needed[name]}
+        share = rng.choice([0.03, 0.1, 0.5])
+        changed = [w if w in keep or rng.random() > share else rng.choice(["zzz", "", "qq ww"]) for w in own]
+        noise = lambda n: [rng.choice(["lorem", "ipsum", "dolor", "mit", "software"]) for _ in range(n)]
+        text = " ".join(noise(rng.randint(0, 40)) + changed + noise(rng.randint(0, 40)))
+        most = lcs([w for w, *_ in license_align.words(text)], own) / len(own)
+        found = [c for n, _, _, c in tool.scan(text) if n == name]
+        assert all(c <= most + 1e-9 for c in found)
+        if share <= 0.1 and most >= 0.86:
+            assert found and max(found) >= most - 0.06, (name, share, most, found)
+        if most < 0.8:
+            assert not found
+
+
+def test_license_repeats_of_a_trigger_cost_little():
+    import time
+
+    tool = license_align.Scanner()
+    began = time.process_time()
+    assert tool.scan("mit " * 20000 + "sublicense " * 20000) == []
+    assert time.process_time() - began < 2
+    many = tool.scan("Released under the MIT License. " * 50)
+    assert [n for n, *_ in many] == ["mit-notice"] * 50 and all(c == 1 for *_, c in many)
+
+
 @pytest.mark.parametrize("text", LIKES)
 def test_license_of_like_wording(text):
     found = license_align.Scanner().scan(f"some words. {text} and words after")
@@ -575,6 +773,18 @@ def test_arc_versions():
         list(arc_to_warc.read_arc(arc_to_warc.arc_header(1) + b"u 0 20000101000000 t 99\nshort"))
 
 
+def test_versions_take_turns_in_archives_of_many_records():
+    rows = [(k, f"http://x/{k}", b"b" * (k % 5), None) for k in range(11)]
+    archives = arc_to_warc.legacy_archives(rows)
+    assert [mine for _, mine in archives] == [rows[0::2], rows[1::2]]
+    for version, (raw, mine) in enumerate(archives, 1):
+        got = list(arc_to_warc.read_arc(raw))
+        assert [(v, b) for v, _, b in got] == [(version, r[2]) for r in mine]
+        if version == 2:  # offsets lead to the records
+            for (_, f, _), r in zip(got, mine):
+                assert raw[int(f["Offset"]) :].startswith(r[1].encode())
+
+
 def test_archives(spark):
     big, small = "é" * 600, "tiny"
     rows = [(1, "http://x/1", big), (2, "http://x/2", big), (5, None, big), (3, "http://x/3", small), (4, "http://x/4", small), (6, "u", None), (7, "u", ""), (None, "u", big), (5, "u", big)]

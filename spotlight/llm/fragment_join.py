@@ -7,10 +7,12 @@ The global n-gram order is that of a 64-bit hash. A document's sorted set is cut
 2. Equal sets form classes, kept once. Of a linked pair at most d n-grams differ, so of more than d fragments one
    is equal in both (PartEnum's pigeonhole over size classes); documents that share a fragment form families. A document
    with too many empty fragments adds the plain prefix of its order as keys, so nothing is missed.
-3. Families are cut into blocks by size class; for every pair of blocks and every fragment a task counts partial overlaps
+3. In large families the members that link with one of few pivots are connected by that and not compared with one another.
+   Families are cut into blocks by size class; for every other pair of blocks and every fragment a task counts partial overlaps
    as one sparse matrix product, and partial counts are summed per pair. Only links' spanning edges leave a task.
 
-No step makes a row per pair, and no table grows with the square of a group except the block pairs of a family.
+No step makes a row per pair. What grows with the square of a group are the block pairs of those of a family's members that no
+pivot connects.
 """
 
 from __future__ import annotations
@@ -19,20 +21,27 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import components, cut, local_roots, release
+from .common import components, cut, give_back, kept_while_used, local_roots, release, tidied
 
 FRAGMENTS = 4
 BLOCK = 128
+PIVOTS = 2  # rounds of pivots in large families
+SALTS = 16
 RANGE_GRAMS = 1_000_000
 CACHE_WORDS = 100_000
 NO_ID = -(2**63)
 _words: dict[bytes, int] = {}
 
 
+def drop_words() -> None:
+    _words.clear()
+
+
 def gram_hashes(raws: list[bytes], n: int) -> tuple[np.ndarray, np.ndarray]:
     """(document index, hash) of each document's distinct n-grams, sorted by both. Words: A-Z lowered, ASCII white space parts them."""
     import xxhash
 
+    kept_while_used(drop_words)
     if len(_words) > CACHE_WORDS:
         _words.clear()
     split = [r.lower().split() for r in raws]
@@ -201,6 +210,7 @@ def shared_share(rows: DataFrame, n: int, ranges: int) -> DataFrame:
         ends = np.r_[0, np.cumsum(np.bincount(bucket, minlength=ranges))]
         full = np.flatnonzero(np.diff(ends))
         none = pa.nulls(len(full), pa.binary())
+        give_back(1.0)
         pick = lambda x: pa.array([x[order[ends[r] : ends[r + 1]]].tobytes() for r in full], pa.binary())
         return pa.table([pa.array(full, pa.int64()), none, none, none, pick(count.astype("<i8")), pick(rid)], names=names)
 
@@ -221,7 +231,7 @@ def shared_share(rows: DataFrame, n: int, ranges: int) -> DataFrame:
             names=["doc_id", "fp", "size", "shared", "copies"],
         )
 
-    sent = rows.mapInArrow(ship, "range long, doc_ids binary, fps binary, sizes binary, shared binary, grams binary, flags binary, rids binary, owner binary")
+    sent = rows.mapInArrow(tidied(ship), "range long, doc_ids binary, fps binary, sizes binary, shared binary, grams binary, flags binary, rids binary, owner binary")
     told = sent.groupBy("range").applyInArrow(judge, whole)
     return told.groupBy("bucket").applyInArrow(total, "doc_id long, fp long, size long, shared long, copies long")
 
@@ -254,7 +264,7 @@ def fragment_keys(sets: DataFrame, percent: int) -> DataFrame:
                 flat = np.concatenate(keys).view(np.int64)
                 yield pa.RecordBatch.from_arrays([pa.array(flat), pa.array(np.full(len(flat), node, np.int64))], names=["key", "node"])
 
-    return sets.select("node", "grams").mapInArrow(run, "key long, node long")
+    return sets.select("node", "grams").mapInArrow(tidied(run), "key long, node long")
 
 
 def links_of_blocks(rows: DataFrame, percent: int) -> DataFrame:
@@ -269,6 +279,9 @@ def links_of_blocks(rows: DataFrame, percent: int) -> DataFrame:
         own = np.repeat(np.arange(len(order)), [len(g) for g in grams])
         _, at = np.unique(np.concatenate(grams) if grams else np.zeros(0, np.uint64), return_inverse=True)
         both = sides.min() != sides.max()
+        _, one, two = key[0].as_py().split(":")
+        if not both and one != two:  # nobody fell into the other block
+            return pa.table({k: pa.array([], t) for k, t in (("pair", pa.string()), ("whole", pa.bool_()), ("cut", pa.int64()), ("nodes", pa.binary()), ("sizes", pa.binary()), ("counts", pa.binary()))})
         cutoff = int((sides[order] == sides[order][0]).sum())
         left = np.zeros((len(order), len(order)), np.float32) if not both else np.zeros((cutoff, len(order) - cutoff), np.float32)
         for lo in range(0, int(at.max(initial=-1)) + 1, 4096):
@@ -301,8 +314,49 @@ def links_of_blocks(rows: DataFrame, percent: int) -> DataFrame:
     return counted.groupBy("pair").applyInArrow(settle, "a long, b long")
 
 
+def with_labels(members: DataFrame, percent: int, rounds: int = PIVOTS) -> tuple[DataFrame, DataFrame]:
+    """members (family, family_size, node, mark, n, grams, class) with label, and links (a, b).
+
+    In families of more than BLOCK members each round takes the smallest member that has no label yet as pivot. Members that
+    link with it get the round's label: they are connected, so they need not be compared with one another, and a large
+    group of copies costs comparisons with its pivot and with what is outside. Others have label 0. Pivots are copied
+    SALTS times, so no task gets a whole family.
+    """
+    spark = members.sparkSession
+    cols = ["family", "node", "mark", "n", "class", "grams"]
+    links = spark.createDataFrame([], "a long, b long")
+    out = members.where(F.col("family_size") <= BLOCK).select(*cols, F.lit(0).alias("label"))
+    left = members.where(F.col("family_size") > BLOCK).select(*cols)
+    if left.isEmpty():
+        return out, links
+
+    def linked(batches):
+        import pyarrow as pa
+
+        for batch in batches:
+            hit = []
+            for size, raw, pivot_size, pivot_raw in zip(*[batch.column(k) for k in (3, 5, 7, 8)]):
+                a, b = np.frombuffer(raw.as_py(), "<u8"), np.frombuffer(pivot_raw.as_py(), "<u8")
+                at = np.searchsorted(b, a)
+                common = int(np.count_nonzero(b[np.minimum(at, len(b) - 1)] == a))
+                hit.append(100 * common >= percent * (size.as_py() + pivot_size.as_py() - common))
+            yield pa.RecordBatch.from_arrays([*[batch.column(k) for k in range(7)], pa.array(hit, pa.bool_())], names=[*cols, "pivot", "hit"])
+
+    for label in range(1, rounds + 1):
+        least = left.groupBy("family").agg(F.min(F.struct("node", "mark")).alias("least")).select("family", "least.*")
+        pivots = left.join(least, ["family", "node", "mark"]).select("family", F.col("node").alias("pivot"), F.col("n").alias("pivot_n"), F.col("grams").alias("pivot_grams"))
+        pivots = pivots.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
+        met = left.withColumn("salt", F.pmod("mark", F.lit(SALTS)).cast("int")).join(pivots, ["family", "salt"])
+        found = cut(met.select(*cols, "pivot", "pivot_n", "pivot_grams").mapInArrow(tidied(linked), "family long, node long, mark long, n long, class int, grams binary, pivot long, hit boolean"))
+        release(spark)
+        out = out.union(found.where("hit").select(*cols, F.lit(label).alias("label")))
+        links = links.union(found.where("hit and node <> pivot").select(F.col("node").alias("a"), F.col("pivot").alias("b")))
+        left = found.where("not hit").select(*cols)
+    return out.union(left.select(*cols, F.lit(0).alias("label"))), links
+
+
 def join(docs: DataFrame, n: int = 4, percent: int = 85, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """doc_id, n_shingles, component_id of every row.
+    """doc_id (under its own name), n_shingles, component_id of every row.
 
     Two documents link when 100 * common >= percent * union of their distinct n-gram sets; a text of fewer words is one
     n-gram; a text without words (or null) links with nothing. Rows that share an id are one document, whose links are
@@ -333,7 +387,7 @@ def join(docs: DataFrame, n: int = 4, percent: int = 85, id_col: str = "doc_id",
 
     # distinct nodes with their sets; two classes of one repeated id are told apart by their prints
     wanted = classes.select(F.col("node").alias("doc_id"), "fp")
-    texts = rows.join(wanted, "doc_id").select("doc_id", "fp", "text").mapInArrow(sets, "node long, n long, grams binary")
+    texts = rows.join(wanted, "doc_id").select("doc_id", "fp", "text").mapInArrow(tidied(sets), "node long, n long, grams binary")
     table = cut(texts.withColumn("own", F.xxhash64("node", "grams")).dropDuplicates(["own"]).drop("own"))
     release(spark)
     keys = fragment_keys(table, percent)
@@ -341,21 +395,23 @@ def join(docs: DataFrame, n: int = 4, percent: int = 85, id_col: str = "doc_id",
     family_links = keys.join(least, "key").where("node <> low").select(F.col("node").alias("a"), F.col("low").alias("b")).distinct()
     family = components(family_links)
     first = F.array(*[F.lit(int(x)) for x in size_classes(1 << 26, percent)])
-    members = table.join(family.withColumnRenamed("component", "family"), "node")
+    family = family.withColumnRenamed("component", "family")
+    family = family.join(family.groupBy("family").agg(F.count("*").alias("family_size")), "family")
+    members = table.join(family, "node")
     members = members.withColumn("class", F.size(F.filter(first, lambda x: x <= F.col("n"))))
-    members = cut(members)
-    counts = members.groupBy("family", "class").agg(F.ceil(F.count("*") / BLOCK).cast("long").alias("blocks"))
-    counts = cut(counts)
-    above = counts.select("family", (F.col("class") - 1).alias("class"), F.col("blocks").alias("above"))
-    below = counts.select("family", (F.col("class") + 1).alias("class"), F.col("blocks").alias("below"))
-    around = counts.join(above, ["family", "class"], "left").join(below, ["family", "class"], "left")
-    placed = members.join(around, ["family", "class"]).withColumn("block", F.pmod(F.xxhash64("node", "n"), F.col("blocks")))
-    upto = lambda c: F.when(F.coalesce(c, F.lit(0)) > 0, F.sequence(F.lit(0).cast("long"), F.greatest(F.coalesce(c, F.lit(1)), F.lit(1)).cast("long") - 1)).otherwise(F.array().cast("array<long>"))
-    name = lambda c, i, k, j: F.concat_ws(":", F.col("family").cast("string"), c.cast("string"), i.cast("string"), k.cast("string"), j.cast("string"))
-    same = F.transform(upto(F.col("blocks")), lambda j: F.struct(name(F.col("class"), F.least("block", j), F.col("class"), F.greatest("block", j)).alias("pair"), F.when(F.col("block") <= j, 0).otherwise(1).alias("side")))
-    up = F.transform(upto(F.col("above")), lambda j: F.struct(name(F.col("class"), F.col("block"), F.col("class") + 1, j).alias("pair"), F.lit(0).alias("side")))
-    down = F.transform(upto(F.col("below")), lambda j: F.struct(name(F.col("class") - 1, j, F.col("class"), F.col("block")).alias("pair"), F.lit(1).alias("side")))
-    spread = placed.select("node", F.xxhash64("node", "grams").alias("mark"), "n", "grams", F.explode(F.concat(same, up, down)).alias("at")).select("at.pair", "at.side", "node", "mark", "n", "grams")
+    members = cut(members.withColumn("mark", F.xxhash64("node", "grams")))
+    members, pivots = with_labels(members, percent)
+    # by family its groups of one size class and label, which are few; members of one label are connected already
+    groups = members.groupBy("family", "class", "label").agg(F.ceil(F.count("*") / BLOCK).cast("long").alias("blocks"))
+    groups = groups.groupBy("family").agg(F.collect_list(F.struct("class", "label", "blocks")).alias("groups"))
+    placed = members.join(groups, "family")
+    mine = F.element_at(F.filter("groups", lambda g: (g["class"] == F.col("class")) & (g["label"] == F.col("label"))), 1)["blocks"]
+    name = lambda *parts: F.concat_ws(".", *[p.cast("string") for p in parts])
+    placed = placed.withColumn("own", name(F.col("class"), F.col("label"), F.pmod("mark", mine)))
+    near = F.filter("groups", lambda g: (F.abs(g["class"] - F.col("class")) <= 1) & ((g["label"] != F.col("label")) | (g["label"] == 0)))
+    blocks = F.flatten(F.transform(near, lambda g: F.transform(F.sequence(F.lit(0).cast("long"), g["blocks"] - 1), lambda j: name(g["class"], g["label"], j))))
+    pairs = F.transform(blocks, lambda other: F.struct(F.concat_ws(":", F.col("family").cast("string"), F.least("own", other), F.greatest("own", other)).alias("pair"), F.when(F.col("own") <= other, 0).otherwise(1).alias("side")))
+    spread = placed.select("node", "mark", "n", "grams", F.explode(pairs).alias("at")).select("at.pair", "at.side", "node", "mark", "n", "grams")
 
     def cut_up(batches):
         import pyarrow as pa
@@ -370,8 +426,8 @@ def join(docs: DataFrame, n: int = 4, percent: int = 85, id_col: str = "doc_id",
                         col.append(v)
             yield pa.RecordBatch.from_arrays([pa.array(x, k) for x, k in zip(out, (pa.string(), pa.int32(), pa.int64(), pa.int64(), pa.int32(), pa.int64(), pa.binary()))], names=["pair", "side", "node", "mark", "fragment", "n", "grams"])
 
-    pieces = spread.mapInArrow(cut_up, "pair string, side int, node long, mark long, fragment int, n long, grams binary")
-    edges = links_of_blocks(pieces, percent)
+    pieces = spread.mapInArrow(tidied(cut_up), "pair string, side int, node long, mark long, fragment int, n long, grams binary")
+    edges = links_of_blocks(pieces, percent).union(pivots)
     # one id in several classes joins them
     member = alive.select("doc_id", "fp", "size").join(classes, ["fp", "size"]).select("doc_id", "node", "fp", "size")
     own = member.where("doc_id <> node").groupBy("doc_id").agg(F.min("node").alias("a"), F.max("node").alias("b"))
@@ -382,4 +438,5 @@ def join(docs: DataFrame, n: int = 4, percent: int = 85, id_col: str = "doc_id",
     inside = F.col("doc_id").isNotNull() & (F.col("size") > 0)
     label = F.when(inside, F.coalesce("component", "doc_id")).otherwise(F.col("doc_id"))
     out = out.select("doc_id", F.col("size").alias("n_shingles"), label.alias("component_id"), "copies")
-    return out.withColumn("copy", F.explode(F.array_repeat(F.lit(1), F.col("copies").cast("int")))).select("doc_id", "n_shingles", "component_id")
+    out = out.withColumn("copy", F.explode(F.array_repeat(F.lit(1), F.col("copies").cast("int")))).select("doc_id", "n_shingles", "component_id")
+    return out.withColumnRenamed("doc_id", id_col)

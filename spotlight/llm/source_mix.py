@@ -56,12 +56,17 @@ def permuted(x, n, *key, rounds: int = ROUNDS):
     return F.aggregate(F.sequence(F.lit(0), F.lit(rounds - 1)), x.cast("long"), one)
 
 
+def row_tie():
+    """A hash of a row's text and source; rows that share it and their id are alike."""
+    return F.xxhash64(F.coalesce(F.col("text").cast("string"), F.lit("")), F.coalesce(F.col("source").cast("string"), F.lit("\0")))
+
+
 class Mix:
     """positions: doc_id, tie, twin, size, s, source_size, target, start of each row; slots: shard, s, slot, epoch, block; parts: a row for each document and block with its words and times taken."""
 
     def __init__(self, docs: DataFrame, seed: int = 17, block_words: int = BLOCK_WORDS, shard_slots: int = SHARD_SLOTS):
         text = F.coalesce(F.col("text").cast("string"), F.lit(""))
-        rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("source").cast("string").alias("source"), F.regexp_count(text, F.lit(WORD)).cast("long").alias("size"), F.xxhash64(text).alias("tie"))
+        rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("source").cast("string").alias("source"), F.regexp_count(text, F.lit(WORD)).cast("long").alias("size"), row_tie().alias("tie"))
         rows = cut(rows)
         n_rows = rows.count()
         sizes = rows.groupBy("source").agg(F.sum("size").alias("source_size"))
@@ -131,7 +136,7 @@ class Mix:
         cols = docs.columns
         takes = self.parts.groupBy("doc_id", "tie", "twin").agg(F.sort_array(F.collect_list(F.struct("from_word", "words", "times"))).alias("takes"), F.sum("words").alias("covered"))
         own = Window.partitionBy("doc_id", "tie").orderBy(F.lit(0))
-        rows = docs.withColumn("tie", F.xxhash64(F.coalesce(F.col("text").cast("string"), F.lit("")))).withColumn("twin", F.row_number().over(own))
+        rows = docs.withColumn("tie", row_tie()).withColumn("twin", F.row_number().over(own))
         rows = rows.withColumn("n_words", F.regexp_count(F.col("text"), F.lit(WORD)).cast("long"))
         takes = takes.select(F.col("doc_id").alias("mix_id"), F.col("tie").alias("mix_tie"), F.col("twin").alias("mix_twin"), "takes")
         rows = rows.join(takes, F.col("doc_id").eqNullSafe(F.col("mix_id")) & (F.col("tie") == F.col("mix_tie")) & (F.col("twin") == F.col("mix_twin")))
@@ -139,7 +144,9 @@ class Mix:
         rows = rows.withColumn("now", F.filter("takes", lambda t: t["times"] > F.col("epoch"))).where(F.size("now") > 0)
         pieces = F.regexp_extract_all(F.col("text"), F.lit(r"[\x20\x09-\x0D]*" + WORD), F.lit(0))
         words = F.aggregate("now", F.lit(0).cast("long"), lambda n, t: n + t["words"])
-        some = F.ltrim(F.array_join(F.flatten(F.transform("now", lambda t: F.slice(pieces, (t["from_word"] + 1).cast("int"), t["words"].cast("int")))), ""))
+        # bound by a transform of one element, so that the text is cut once and not for every block
+        cut_once = F.transform(F.array(pieces), lambda p: F.array_join(F.flatten(F.transform("now", lambda t: F.slice(p, (t["from_word"] + 1).cast("int"), t["words"].cast("int")))), ""))
+        some = F.ltrim(F.element_at(cut_once, 1))
         text = F.when(words == F.col("n_words"), F.col("text")).otherwise(some)
         rows = rows.withColumn("text", text)
         if "n_chars" in cols:

@@ -524,6 +524,24 @@ def test_mix(spark, words):
     assert all(texts[r["doc_id"]] == r["taken"] for r in got)
 
 
+def test_mix_tells_equal_texts_of_sources_apart(spark, words):
+    rng = random.Random(8)
+    rows = []
+    for k in range(120):
+        text = " ".join(rng.choice(words) for _ in range(150))
+        rows += [(k, text, "en", s) for s in rng.sample(["a", "b", "c", None], 3)]
+    docs = spark.createDataFrame(rows, DOCS)
+    mix = source_mix.mix(docs)
+    want, got = defaultdict(int), defaultdict(int)
+    size = {s: sum(150 for r in rows if r[3] == s) for s in ("a", "b", "c", None)}
+    by_size = {(v, t): s for s, v in size.items() for t in [r["target"] for r in mix.sources.collect() if r["source"] == s]}
+    for r in mix.documents().collect():
+        want[by_size[r["source_size"], r["target"]]] += r["taken"]
+    for r in mix.texts(docs).collect():
+        got[r["source"]] += len(r["text"].split())
+    assert got == want
+
+
 def test_mix_odd(spark, odd_docs):
     assert source_mix.mix(odd_docs).documents().count() == 7
     assert source_mix.mix(empty(spark)).documents().count() == 0

@@ -167,25 +167,21 @@ def bands(profile: P.Profile, m: int = 10):
 
 
 def matched(profile: P.Profile, k: int = 20):
-    """Tuned cubes of 10 to 3 positions beside banded ones no larger: at the published bands, and at the least band that fits."""
+    """Tuned cubes of 10 to 3 positions beside banded ones: sizes at the published bands, and at the least band tried that is no larger, with what both verify."""
 
     def run(spark, sf_dir):
         lab = Lab(spark, sf_dir, profile, ms=sorted(MATCHED), even=False)
         source = lab.cube(f"tuned_{max(MATCHED)}")
         sizes_ = {m: metrics.stored_values(lab.cube(f"tuned_{m}")) for m in MATCHED}
-        tries = sorted({*MATCHED.values(), *[round(0.0025 * i, 4) for i in range(1, 61)]})
+        tries = sorted({*MATCHED.values(), *[round(0.005 * 1.25**i, 4) for i in range(20)]})
         found = {r["eps"]: r["stored_values"] for r in banded.cells_by_eps(source, tries).collect()}
         fitted = {m: min([e for e in tries if found[e] <= sizes_[m]], default=max(tries)) for m in MATCHED}
         cubes = {f"tuned_{m}": lab.cube(f"tuned_{m}") for m in MATCHED}
-        for e in sorted({*MATCHED.values(), *fitted.values()}):
+        for e in sorted(set(fitted.values())):
             cubes[f"banded_{e}"] = lab.banded(f"tuned_{max(MATCHED)}", e)
-        seen = {r["method"]: r for r in lab.curve(cubes, [k]).collect()}
-        rows = []
-        for m in sorted(MATCHED, reverse=True):
-            for how, e in (("published", MATCHED[m]), ("fitted", fitted[m])):
-                one, two = seen[f"tuned_{m}"], seen[f"banded_{e}"]
-                rows.append((m, how, e, sizes_[m], found[e], one["verified"], two["verified"]))
-        return spark.createDataFrame(rows, "m int, band string, eps double, tuned_values long, banded_values long, tuned_verified double, banded_verified double")
+        seen = {r["method"]: r["verified"] for r in lab.curve(cubes, [k]).collect()}
+        rows = [(m, sizes_[m], MATCHED[m], found[MATCHED[m]], fitted[m], found[fitted[m]], seen[f"tuned_{m}"], seen[f"banded_{fitted[m]}"]) for m in sorted(MATCHED, reverse=True)]
+        return spark.createDataFrame(rows, "m int, tuned_values long, published_eps double, published_values long, fitted_eps double, fitted_values long, tuned_verified double, banded_verified double")
 
     return run
 

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..functions import lattice
@@ -528,6 +528,71 @@ add("report_objects", E.by_profile((P.low(), P.low_parts())))
 add("report_regions", E.by_profile((P.low(), P.medium(), P.high())))
 
 
+# smaller reports on ranks and positions
+def _own_ranks(spark, sf_dir):
+    """Ranks of the test objects in their regions, with the regions' sizes."""
+    base = base_of(spark, sf_dir, P.low())
+    ranks = scores.ranks_of(base.cells, base.spec, base.n, E.test_objects(base), E.N_TESTS)
+    return base, ranks.join(base.catalog.select("region_id", "n_objects"), "region_id").select("region_id", *lattice.decoded(base.spec, base.n), "object", "rank", "n_objects")
+
+
+_tests = f"{E.test_sql(P.low())}, t AS (SELECT {_low_region}, object, CAST(rnk AS BIGINT) AS rank, n_objects, CAST(rnk AS DOUBLE) / n_objects AS value FROM ranks WHERE object IN (SELECT object FROM tests))"
+
+
+def _best_regions(spark, sf_dir):
+    """The three best regions of each of several objects, as one batch."""
+    _, rows = _own_ranks(spark, sf_dir)
+    order = Window.partitionBy("object").orderBy(F.col("rank") / F.col("n_objects"), "region_id")
+    return longs(rows.withColumn("place", F.row_number().over(order)).where("place <= 3").drop("region_id"))
+
+
+add("best_regions_by_object", _best_regions, f"{_tests} SELECT {_low_region}, object, rank, n_objects, place FROM (SELECT *, row_number() OVER (PARTITION BY object ORDER BY value, {_low_region}) AS place FROM t) WHERE place <= 3")
+
+
+def _sampled_before(spark, sf_dir):
+    """As-of: the last even position not behind each rank."""
+    base, rows = _own_ranks(spark, sf_dir)
+    at = spark.createDataFrame([(p,) for p in sample_cube.even_positions(base.objects, M)], "position long")
+    both = rows.select("object", "region_id", "rank", F.lit(None).cast("long").alias("position")).unionByName(rows.select("object").distinct().withColumn("one", F.lit(1)).join(F.broadcast(at.withColumn("one", F.lit(1))), "one").select("object", F.lit(-1).cast("long").alias("region_id"), F.col("position").alias("rank"), "position"))
+    upto = Window.partitionBy("object").orderBy("rank").rangeBetween(Window.unboundedPreceding, 0)
+    found = both.withColumn("before", F.last("position", ignorenulls=True).over(upto)).where("region_id >= 0")
+    return found.groupBy("object", "rank").agg(F.max("before").alias("before"), F.count("*").alias("n_regions"))
+
+
+add("sampled_before", _sampled_before, f"{_tests}, {_even} SELECT object, rank, (SELECT CAST(max(position) AS BIGINT) FROM pos WHERE position <= rank) AS before, count(*) AS n_regions FROM t GROUP BY object, rank")
+
+
+def _best_by_category(spark, sf_dir):
+    """Pivot: the best rank of each object per category."""
+    base, rows = _own_ranks(spark, sf_dir)
+    wide = rows.groupBy("object").pivot("c_l_linenumber", list(range(base.n["l_linenumber"] + 1))).agg(F.min("rank"))
+    return wide.select("object", *[F.col(f"`{c}`").alias(f"best_{c}") for c in range(8) if str(c) in wide.columns])
+
+
+add("best_by_category", _best_by_category, f"{_tests} SELECT object, {', '.join(f'min(rank) FILTER (WHERE c_l_linenumber = {c}) AS best_{c}' for c in range(8))} FROM t GROUP BY object")
+add("kth_rank_histogram", lambda s, d: costmodel.kth_ranks(_logged_ranks(s, d)).groupBy(F.floor(F.col("kth") / 5).cast("long").alias("bucket")).agg(F.count("*").alias("n")), f"{_load} SELECT CAST(floor(kth / 5) AS BIGINT) AS bucket, count(*) AS n FROM (SELECT query_id, max(rnk) FILTER (WHERE r = k) AS kth FROM (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY rnk) AS r FROM wl) GROUP BY query_id, k) GROUP BY 1")
+
+
+def _gaps(spark, sf_dir):
+    """Distance of each even position to the next."""
+    rows = QUERIES["even_positions"](spark, sf_dir)
+    return rows.withColumn("gap", F.lead("position").over(Window.orderBy("ordinal")) - F.col("position"))
+
+
+add("position_gaps", _gaps, f"SELECT ordinal, position, lead(position) OVER (ORDER BY ordinal) - position AS gap FROM ({ORACLES['even_positions']})")
+
+
+def _sliding(spark, sf_dir):
+    """Scores of intervals of one fixed width, three discounts, as sliding sums over each object's cells."""
+    base = base_of(spark, sf_dir, P.low())
+    cells = base.cells.groupBy("object", "r_l_discount").agg(F.sum("s").alias("s"))
+    last = Window.partitionBy("object").orderBy("r_l_discount").rangeBetween(-2, 0)
+    return longs(cells.select("object", F.col("r_l_discount").alias("hi"), F.sum("s").over(last).alias("score")))
+
+
+add("sliding_scores", _sliding, f"{P.brute_sql(P.low())} SELECT object, r_l_discount AS hi, CAST(sum(s) OVER (PARTITION BY object ORDER BY r_l_discount RANGE BETWEEN 2 PRECEDING AND CURRENT ROW) AS BIGINT) AS score FROM (SELECT object, r_l_discount, sum(m) AS s FROM f GROUP BY ALL)")
+
+
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
     return QUERIES["spotlight_medium_even"](spark, sf_dir)
 

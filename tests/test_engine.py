@@ -83,6 +83,21 @@ def test_methods_agree(toy, m, weight):
     assert stored == want
 
 
+def test_survivors_of_many_equal_those_of_each_query(spark, toy):
+    """What the experiments count is what queries do, for each kind of cube."""
+    even = query.even_cube(toy, 3)
+    some = spark.createDataFrame([("t1",), ("t3",)], "object string")
+    for cube in (even, even.only(even.positions[:2], "tuned"), banded.banded_cube(even, 0.2)):
+        got = {(r["object"], r["k"]): (r["survivors"], r["verified"]) for r in query.survivors(cube, some, [1, 4, 200]).collect()}
+        for target in ("t1", "t3"):
+            for k in (1, 4, 200):
+                stats = {}
+                query.top_regions(cube, target, k, stats=stats)
+                assert got[target, k] == (stats["survivors"], stats["verified"])
+    built = query.cube_at(toy, even.positions[:2])
+    assert sorted(map(tuple, built.regions.collect())) == sorted(map(tuple, even.only(even.positions[:2]).regions.collect()))
+
+
 def test_full_sample_needs_no_verification(toy):
     stats = {}
     query.top_regions(query.even_cube(toy, 4), "t1", 5, "one", stats=stats).collect()

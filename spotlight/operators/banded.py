@@ -163,19 +163,23 @@ def greedy(samples: DataFrame, eps: float, m: int, most: int = GROUP_MOST, how:
     """
     band = eps / m if m else 0.0
     shaped, alone, shapes = _split(samples, how)
-    if band > 0:
-        shapes = shared.cut(shapes)
-        mapped = _covered(shapes, [band], most)
-        chosen = shapes.select(F.col("shape").alias("owner"), F.col("norm").alias("cell"))
-        cells = mapped.join(chosen, "owner").select("shape", F.col("owner").alias("cell_id"), "cell")
-        cells = shapes.select("shape", F.col("norm").alias("own")).join(cells, "shape").drop("shape")
+    shapes = shared.cut(shapes) if band > 0 else shapes
+    return _assembled(shaped, alone, shapes, _covered(shapes, [band], most) if band > 0 else None, band, samples.columns)
+
+
+def _assembled(shaped: DataFrame, alone: DataFrame, shapes: DataFrame, mapped: DataFrame | None, band: float, columns: list[str]) -> DataFrame:
+    """Regions with the cell that the cover (shape, owner) gives their shape; without a cover each shape is a cell."""
+    own = shapes.select(F.col("norm").alias("own"), "shape")
+    if mapped is None:
+        cells = own.select("own", F.col("shape").alias("cell_id"), F.col("own").alias("cell"))
     else:
-        cells = shapes.select(F.col("norm").alias("own"), F.col("shape").alias("cell_id"), F.col("norm").alias("cell"))
+        chosen = shapes.select(F.col("shape").alias("owner"), F.col("norm").alias("cell"))
+        cells = own.join(mapped.select("shape", "owner"), "shape").join(chosen, "owner").select("own", F.col("owner").alias("cell_id"), "cell")
     out = shaped.join(cells, F.col("norm") == F.col("own")).drop("norm", "own").withColumnRenamed("cell", "norm")
     out = out.withColumn("half", margin(F.col("head"), F.col("norm"), band))
     alone = alone.withColumn("cell_id", F.col("region_id")).withColumn("norm", F.coalesce("x", F.array().cast("array<double>")))
     alone = alone.withColumn("head", F.lit(1.0)).withColumn("shift", F.lit(0.0)).withColumn("half", margin(F.col("head"), F.col("norm"), 0.0))
-    cols = [*samples.columns, "cell_id", "head", "shift", "norm", "half"]
+    cols = [*columns, "cell_id", "head", "shift", "norm", "half"]
     return out.select(*cols).unionByName(alone.select(*cols))
 
 
@@ -189,26 +193,44 @@ def cells_of(cube: Cube) -> int:
     return cube.regions.select("cell_id").distinct().count()
 
 
+class Covers:
+    """The covers of a sample cube for several bands, found side by side: cells() of each, and each banded cube()."""
+
+    def __init__(self, cube: Cube, eps: list[float], how: str = "head"):
+        m = len(cube.positions)
+        self.source, self.how = cube, how
+        self.band = {e: e / m if m else 0.0 for e in eps}
+        self.wide = [b for b in dict.fromkeys(self.band.values()) if b > 0]
+        self.shaped, self.alone, shapes = _split(cube.regions, how)
+        self.shapes = shared.cut(shapes)
+        self.mapped = _covered(self.shapes, self.wide, GROUP_MOST) if self.wide else None
+
+    def cells(self) -> DataFrame:
+        """(eps, n_regions, n_cells, per_cell, stored_values)."""
+        spark = self.shapes.sparkSession
+        rest = self.alone.agg(F.count("*").alias("n"), F.coalesce(F.sum(F.greatest(F.size("sample"), F.lit(0))), F.lit(0)).alias("w")).first()
+        total = (self.shapes.agg(F.sum("weight")).first()[0] or 0) + rest["n"]
+        named = spark.createDataFrame([(float(e), self.wide.index(b) if b > 0 else -1) for e, b in self.band.items()], "eps double, band int")
+        each = self.shapes.select(F.lit(-1).alias("band"), "shape")
+        if self.mapped is not None:
+            each = each.union(self.mapped.select("band", F.col("owner").alias("shape")).distinct())
+        sums = each.join(self.shapes.select("shape", "length"), "shape").groupBy("band").agg(F.count("*").alias("c"), F.sum("length").alias("w"))
+        out = named.join(sums, "band", "left")
+        n_cells = F.coalesce("c", F.lit(0)) + rest["n"]
+        values = F.coalesce("w", F.lit(0)) + rest["w"] + 2 * total + len(self.source.positions)
+        return out.select("eps", F.lit(total).cast("long").alias("n_regions"), n_cells.cast("long").alias("n_cells"), (F.lit(float(total)) / n_cells).alias("per_cell"), values.cast("long").alias("stored_values"))
+
+    def cube(self, eps: float) -> Cube:
+        band = self.band[eps]
+        mapped = self.mapped.where(F.col("band") == self.wide.index(band)) if band > 0 else None
+        columns = self.source.regions.columns
+        regions = _assembled(self.shaped, self.alone, self.shapes, mapped, band, columns).drop("sample")
+        return Cube(self.source.base, "banded", self.source.positions, regions, eps, exact_first=self.how == "head")
+
+
 def cells_by_eps(cube: Cube, eps: list[float], how: str = "head") -> DataFrame:
     """(eps, n_regions, n_cells, per_cell, stored_values) of the banded cube for each band, all covered side by side."""
-    m = len(cube.positions)
-    regions = shared.cut(cube.regions.select("region_id", "sample"))
-    spark = regions.sparkSession
-    _, alone, shapes = _split(regions, how)
-    shapes = shared.cut(shapes)
-    rest = alone.agg(F.count("*").alias("n"), F.coalesce(F.sum(F.greatest(F.size("sample"), F.lit(0))), F.lit(0)).alias("w")).first()
-    total = regions.count()
-    bands = [e / m if m else 0.0 for e in eps]
-    wide = [b for b in bands if b > 0]
-    named = spark.createDataFrame([(i, float(e), wide.index(b) if b > 0 else -1) for i, (e, b) in enumerate(zip(eps, bands))], "no int, eps double, band int")
-    own = shapes.select(F.lit(-1).alias("band"), "shape", F.col("shape").alias("owner"))
-    covers_ = own.union(_covered(shapes, wide, GROUP_MOST)) if wide else own
-    cells = covers_.select("band", F.col("owner").alias("shape")).distinct().join(shapes.select("shape", "length"), "shape")
-    sums = cells.groupBy("band").agg(F.count("*").alias("c"), F.sum("length").alias("w"))
-    out = named.join(sums, "band", "left")
-    n_cells = F.coalesce("c", F.lit(0)) + rest["n"]
-    values = F.coalesce("w", F.lit(0)) + rest["w"] + 2 * total + m
-    return out.select("eps", F.lit(total).cast("long").alias("n_regions"), n_cells.cast("long").alias("n_cells"), (F.lit(float(total)) / n_cells).alias("per_cell"), values.cast("long").alias("stored_values"))
+    return Covers(cube, eps, how).cells()
 
 
 def fit_eps(cube: Cube, budget: int, lo: float = 0.0, hi: float = 1.0, steps: int = 8, at_once: int = 4) -> tuple[float, Cube]:

@@ -44,7 +44,7 @@ class Lab:
         self.vectors = {f"even_{m}": sample_cube.even_positions(base.objects, m) for m in ms} if even else {}
         self.costs: dict[str, float] = {}
         for load in loads:
-            ranks = shared.cut(workload.ranks(base, self.load(load)))
+            ranks = shared.written(workload.ranks(base, self.load(load)), "ranks")
             gains = tuner.Gains.of(ranks, tuner.candidates_of(ranks))
             for m in ms:
                 name = f"tuned_{m}" if load == "default" else f"{load}_{m}"
@@ -52,7 +52,7 @@ class Lab:
                 self.vectors[name] = tuner.filled(positions, m, base.objects)
         every = sorted({p for v in self.vectors.values() for p in v})
         whole = query.cube_at(base, every)
-        whole.regions = shared.cut(whole.regions)
+        whole.regions = shared.written(whole.regions, "regions")
         self.whole = whole
 
     def load(self, name: str) -> DataFrame:
@@ -72,7 +72,7 @@ class Lab:
 
     def banded(self, name: str, eps: float) -> query.Cube:
         got = banded.banded_cube(self.cube(name), eps)
-        got.regions = shared.cut(got.regions)
+        got.regions = shared.written(got.regions, "regions")
         return got
 
     def curve(self, cubes: dict[str, query.Cube], ks: list[int] = KS) -> DataFrame:
@@ -173,12 +173,13 @@ def matched(profile: P.Profile, k: int = 20):
         lab = Lab(spark, sf_dir, profile, ms=sorted(MATCHED), even=False)
         source = lab.cube(f"tuned_{max(MATCHED)}")
         sizes_ = {m: metrics.stored_values(lab.cube(f"tuned_{m}")) for m in MATCHED}
-        tries = sorted({*MATCHED.values(), *[round(0.005 * 1.25**i, 4) for i in range(20)]})
-        found = {r["eps"]: r["stored_values"] for r in banded.cells_by_eps(source, tries).collect()}
+        tries = sorted({*MATCHED.values(), *[round(0.005 * 1.4**i, 4) for i in range(14)]})
+        covers = banded.Covers(source, tries)
+        found = {r["eps"]: r["stored_values"] for r in covers.cells().collect()}
         fitted = {m: min([e for e in tries if found[e] <= sizes_[m]], default=max(tries)) for m in MATCHED}
         cubes = {f"tuned_{m}": lab.cube(f"tuned_{m}") for m in MATCHED}
         for e in sorted(set(fitted.values())):
-            cubes[f"banded_{e}"] = lab.banded(f"tuned_{max(MATCHED)}", e)
+            cubes[f"banded_{e}"] = covers.cube(e)
         seen = {r["method"]: r["verified"] for r in lab.curve(cubes, [k]).collect()}
         rows = [(m, sizes_[m], MATCHED[m], found[MATCHED[m]], fitted[m], found[fitted[m]], seen[f"tuned_{m}"], seen[f"banded_{fitted[m]}"]) for m in sorted(MATCHED, reverse=True)]
         return spark.createDataFrame(rows, "m int, tuned_values long, published_eps double, published_values long, fitted_eps double, fitted_values long, tuned_verified double, banded_verified double")

@@ -138,7 +138,7 @@ add("global_rank", lambda spark, d: query.global_rank(base_of(spark, d, P.low())
 
 # spotlight queries: five methods, one answer
 def tuned_cube(base: query.Base, m: int = M, size: int = E.QUERIES_LOGGED, k_most: int = E.K_MOST) -> query.Cube:
-    ranks = shared.cut(workload.ranks(base, workload.uniform(base.cells, size, k_most)))
+    ranks = shared.written(workload.ranks(base, workload.uniform(base.cells, size, k_most)), "ranks")
     positions, _ = tuner.optimal_positions(ranks, m, base.objects)
     return query.cube_at(base, positions)
 
@@ -154,7 +154,7 @@ def _spotlight(profile, method, k=K, weight="percentile", where=None, m=M, eps=0
             got = baselines.store_all_query(base, spark.read.parquet(path), profile.target, k, weight, where)
         else:
             cube = {"even": lambda: query.even_cube(base, m), "tuned": lambda: tuned_cube(base, m), "banded": lambda: banded.banded_cube(tuned_cube(base, m), eps, how)}[method]()
-            cube.regions = shared.cut(cube.regions)
+            cube.regions = shared.written(cube.regions, "regions")
             cube.cap = cap
             got = query.top_regions(cube, profile.target, k, weight, where, **more)
         order = [*profile.spec.region_cols, "score", "rank", "n_objects", "n_tuples", "value"]
@@ -251,7 +251,7 @@ for _t in (0.3, 0.6, 0.9):
 def _similarity(spark, sf_dir):
     """Every similarity of each region of an answer to every region."""
     cube = query.even_cube(base_of(spark, sf_dir, P.low()), M)
-    cube.regions = shared.cut(cube.regions)
+    cube.regions = shared.written(cube.regions, "regions")
     cols = [*cube.base.spec.region_cols, "n_tuples"]
     answers = query.top_regions(cube, 3, K).select("region_id")
     a = cube.regions.join(answers, "region_id").select(*[F.col(c).alias(f"a_{c}") for c in cols], F.lit(1).alias("one"))
@@ -276,7 +276,7 @@ SELECT * EXCLUDE (n), CAST(n AS DOUBLE) / (a_n_tuples + b_n_tuples - n) AS jacca
 def _answer_similarity(spark, sf_dir):
     """Similarity of each two answers, and so the largest among them."""
     cube = query.even_cube(base_of(spark, sf_dir, P.low()), M)
-    cube.regions = shared.cut(cube.regions)
+    cube.regions = shared.written(cube.regions, "regions")
     got = diverse.answer_similarity(cube, query.top_regions(cube, 3, K))
     return longs(got.drop("a_region_id", "b_region_id"))
 
@@ -384,7 +384,7 @@ add(
 
 def _tuned_cost(spark, sf_dir):
     """Least expected cost of one or two positions among all of them, for the logged workload."""
-    ranks = shared.cut(_logged_ranks(spark, sf_dir))
+    ranks = shared.written(_logged_ranks(spark, sf_dir), "ranks")
     _, cost = tuner.program(tuner.Gains.of(ranks, tuner.candidates_of(ranks)), 2, "strict")
     return spark.createDataFrame([(round(cost, 6),)], "expected_cost double")
 

@@ -355,7 +355,7 @@ def events_stream(spark, folder, batches):
 def test_late_rows_are_dropped(spark, tmp_path):
     """Day cells in append mode: a row within the watermark counts, one of a sealed day doesn't."""
     day = lambda d, v=1.0: (f"2024-01-{d:02d} 10:00:00", "x", 1, v)
-    events = events_stream(spark, str(tmp_path), [[day(1), day(2)], [day(6), day(7)], [day(1, 50.0), day(6, 3.0)], [day(20)], [day(21)]])
+    events = events_stream(spark, str(tmp_path), [[day(1), day(2)], [day(6), day(7)], [day(7)], [day(1, 50.0), day(6, 3.0)], [day(20)], [day(21)]])
     got = {r["day"].day: (r["n"], r["s"]) for r in stream.drained(stream.day_cells(events), "append").collect()}
     assert got[1] == (1, 100) and got[6] == (2, 400)
 

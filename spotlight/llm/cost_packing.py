@@ -16,7 +16,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import tidied
-from .tokenising import LARGE_CACHE, encoder, slices
+from .tokenising import LARGE_CACHE, LARGE_SLICE, encoder, slices
 
 SEQUENCE = 2048
 BLOCK_TOKENS = 2_097_152
@@ -61,10 +61,10 @@ def assign(lengths: list[int], size: int = SEQUENCE, linear: float = LINEAR, qua
     return out, n
 
 
-def pack(docs: DataFrame, path: str, id_col: str = "doc_id", text_col: str = "text", size: int = SEQUENCE, end_id: int = END_ID, cache: int = LARGE_CACHE) -> DataFrame:
+def pack(docs: DataFrame, path: str, id_col: str = "doc_id", text_col: str = "text", size: int = SEQUENCE, end_id: int = END_ID, cache: int = LARGE_CACHE, slice_bytes: int = LARGE_SLICE) -> DataFrame:
     """One row per piece: doc_id, start, length, ids (bytes, little-endian 32 bits), doc_tokens, sequence_id, offset, row.
 
-    path: a tokenizers file; cache: pieces of text that a Python worker keeps encoded. A null text counts as empty (its end id alone is packed), a null or repeated
+    path: a tokenizers file; cache: pieces of text that a Python worker keeps encoded; slice_bytes: text encoded at once. A null text counts as empty (its end id alone is packed), a null or repeated
     doc_id is kept as it is (row tells rows of one document apart), other columns are ignored, an empty
     table gives no rows. sequence_id is unique: partition number times 2**33 plus a count.
     """
@@ -101,7 +101,7 @@ def pack(docs: DataFrame, path: str, id_col: str = "doc_id", text_col: str = "te
             ids.clear()
 
         for batch in batches:
-            for names, texts in slices(batch):
+            for names, texts in slices(batch, slice_bytes):
                 flat, ends = enc.ended(texts, end_id)
                 raw, at = flat.tobytes(), (4 * ends).tolist()
                 ids += zip(names.to_pylist(), [raw[i:j] for i, j in zip(at, at[1:])])

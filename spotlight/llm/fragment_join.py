@@ -34,7 +34,8 @@ _words: dict[bytes, int] = {}
 
 
 def drop_words() -> None:
-    _words.clear()
+    global _words  # a new table, as a call at work may hold the old one
+    _words = {}
 
 
 def gram_hashes(raws: list[bytes], n: int) -> tuple[np.ndarray, np.ndarray]:
@@ -42,17 +43,18 @@ def gram_hashes(raws: list[bytes], n: int) -> tuple[np.ndarray, np.ndarray]:
     import xxhash
 
     kept_while_used(drop_words)
-    if len(_words) > CACHE_WORDS:
-        _words.clear()
+    known = _words
+    if len(known) > CACHE_WORDS:
+        known.clear()
     split = [r.lower().split() for r in raws]
     want = set()
     for w in split:
         want.update(w)
     for w in want:
-        if w not in _words:
-            _words[w] = xxhash.xxh3_64_intdigest(w)
+        if w not in known:
+            known[w] = xxhash.xxh3_64_intdigest(w)
     counts = np.array([len(w) for w in split], np.int64)
-    flat = np.fromiter((_words[w] for words in split for w in words), np.uint64, int(counts.sum()))
+    flat = np.fromiter((known[w] for words in split for w in words), np.uint64, int(counts.sum()))
     own = np.repeat(np.arange(len(raws)), counts)
     left = np.repeat(np.cumsum(counts), counts) - np.arange(len(flat))  # words from here to the document's end
     begin = np.repeat(np.r_[0, np.cumsum(counts)[:-1]], counts) == np.arange(len(flat)) if len(flat) else np.zeros(0, bool)

@@ -18,9 +18,10 @@ import numpy as np
 from .common import kept_while_used
 
 CACHE_PIECES = 300_000
-LARGE_CACHE = 800_000  # some 200 MB in a Python worker
+LARGE_CACHE = 1_000_000  # some 200 MB in a Python worker
 ENCODED_AT_ONCE = 500
-SLICE = 4_000_000
+SLICE = 4_000_000  # bytes of text encoded at once
+SMALL_SLICE, LARGE_SLICE = 2_000_000, 8_000_000  # where memory is short, and where it is not
 STOPS = ".,;:!?"
 BARE = "\x1f"  # begins a piece that no space precedes; a text that holds it is encoded whole
 NEW = object()
@@ -221,10 +222,11 @@ def encoder(path: str, most: int = CACHE_PIECES) -> Encoder:
 
     os.environ["TOKENIZERS_PARALLELISM"] = "false"
     kept_while_used(drop_encoders)
-    if path not in _kept:
-        _kept[path] = Encoder(path)
-    _kept[path].most = most
-    return _kept[path]
+    one = _kept.get(path)
+    if one is None:
+        one = _kept[path] = Encoder(path)
+    one.most = most
+    return one
 
 
 def slices(batch, most: int = SLICE, rows: int = 8192):

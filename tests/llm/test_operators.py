@@ -341,6 +341,21 @@ def test_pii_find(spark, odd_docs):
     assert skip_chain_pii.find(empty(spark)).count() == 0
 
 
+def test_pii_counts_are_those_of_base_spans(spark):
+    """Spans that the field adds are in spans and in columns of their own; counts and checksum stay those of the base patterns."""
+    import hashlib
+
+    from spotlight.llm.entries import pii_digest
+
+    span = "array<struct<kind:string,start:long,end:long>>"
+    found = spark.createDataFrame([(1, [("ip", 4, 12), ("phone", 20, 30)], [("phone", 30, 38), ("email", 50, 60)]), (2, [], [("card", 0, 16)]), (3, [], [])], f"doc_id long, base {span}, added {span}")
+    got = {r["doc_id"]: r for r in pii_digest(found).collect()}
+    assert [[r[f"n_{k}"] for k in skip_chain_pii.KINDS] for r in (got[1], got[2], got[3])] == [[0, 1, 0, 1], [0] * 4, [0] * 4]
+    assert [[r[f"added_{k}"] for k in skip_chain_pii.KINDS] for r in (got[1], got[2])] == [[1, 0, 0, 1], [0, 0, 1, 0]]
+    assert got[1]["base_sha256"] == hashlib.sha256(b"ip:4:12,phone:20:30").hexdigest() and got[2]["base_sha256"] == hashlib.sha256(b"").hexdigest()
+    assert got[1]["spans"] == "email:50:60,ip:4:12,phone:20:30,phone:30:38" and got[2]["spans"] == "card:0:16"
+
+
 def test_pii_without_any_base_span(spark):
     texts = [f"some words and user{k}.{k % 97:02d}@mail{k % 9}.example.com here, or +1 (222) 555-{k % 10000:04d} with {k} of them version 4.0." for k in range(300)]
     field = skip_chain_pii.Field.fit(texts)

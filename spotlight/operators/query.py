@@ -12,7 +12,7 @@ from .. import shared
 from ..functions import aggs, lattice
 from ..functions.codes import Codes
 from ..spec import CubeSpec
-from . import bounds, sample_cube, scores
+from . import bounds, dense, sample_cube, scores
 
 WEIGHTS = {"one": "1", "percentile": "1 / n_objects", "support": "1 / n_tuples"}
 
@@ -41,6 +41,7 @@ class Base:
     n: dict
     _objects: int | None = field(default=None)
     _print: str | None = field(default=None)
+    _blocks: DataFrame | None = field(default=None)
 
     @classmethod
     def of(cls, facts: DataFrame, spec: CubeSpec, keep: bool = True) -> "Base":
@@ -66,6 +67,18 @@ class Base:
             self._objects = self.cells.select("object").distinct().count()
         return self._objects
 
+    @property
+    def dense(self) -> bool:
+        """Whether scores are computed by blocks of objects (operators.dense)."""
+        return dense.fits(self.cells, self.spec, self.n)
+
+    @property
+    def blocks(self) -> DataFrame | None:
+        """The cells packed by blocks of objects, a written table; None where all scores fit in one round, which packs them on the way."""
+        if self._blocks is None and dense.n_rounds(self.spec, self.n, self.objects) > 1:
+            self._blocks = shared.written(dense.packed(self.cells, self.spec, self.n), "blocks")
+        return self._blocks
+
     @property
     def fingerprint(self) -> str:
         """Of the cells: their number and the sum of their hashes."""
@@ -124,6 +137,8 @@ def even_cube(base: Base, m: int) -> Cube:
 
 
 def cube_at(base: Base, positions: list[int], kind: str = "tuned") -> Cube:
+    if base.dense:
+        return Cube(base, kind, list(positions), dense.samples(base.cells, base.spec, base.n, base.objects, list(positions), base.blocks))
     return Cube(base, kind, list(positions), sample_cube.build(base.scores, base.catalog, base.spec, base.n, list(positions)))
 
 

@@ -6,10 +6,11 @@ import numpy as np
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from . import scores
+from . import dense, scores
 from .query import Base
 
 
+MOST_LISTED = 1000  # objects whose ranks are told apart on the way; of more, every object's are computed
 BUCKETS = 4096  # by hash of the object; what a place is looked up in
 
 
@@ -50,6 +51,12 @@ def from_log(log: DataFrame) -> DataFrame:
 def ranks(base: Base, workload: DataFrame) -> DataFrame:
     """(query_id, k, prob, region_id, rank, n_objects, n_tuples, n_target) of every query object in every region where it occurs; scores are computed once."""
     targets = workload.select("object").distinct()
+    if base.dense:
+        listed = [r[0] for r in targets.limit(MOST_LISTED + 1).collect()]
+        if len(listed) <= MOST_LISTED or dict(base.cells.dtypes)["object"] in dense.WHOLE:
+            found = dense.ranks(base.cells, base.spec, base.n, base.objects, listed if len(listed) <= MOST_LISTED else None, base.blocks)
+            out = found.withColumnRenamed("n", "n_target").join(workload, "object")
+            return out.select("query_id", "k", "prob", "region_id", "rank", "n_objects", "n_tuples", "n_target")
     found = scores.ranks_of(base.cells, base.spec, base.n, targets, targets.count())
     sized = base.catalog.select("region_id", "n_objects", "n_tuples")
     out = found.withColumnRenamed("n", "n_target").join(workload, "object").join(sized, "region_id")

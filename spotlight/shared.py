@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import gc
 import tempfile
 import uuid
 
@@ -44,3 +45,9 @@ def written(df: DataFrame, name: str) -> DataFrame:
     out = scratch(df.sparkSession, name)
     df.write.parquet(out)
     return df.sparkSession.read.parquet(out)
+
+
+def release(spark: SparkSession) -> None:
+    """Let Spark's cleaner drop shuffle files of plans that nothing refers to any more."""
+    gc.collect()
+    spark.sparkContext._jvm.System.gc()

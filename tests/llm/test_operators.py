@@ -830,3 +830,19 @@ def test_archives(spark):
         revisit = r["page_id"] in (1, 2, None)
         assert (r["record_type"], r["refers_to"]) == (("revisit", 5) if revisit else ("response", None))
     assert arc_to_warc.through_archives(spark.createDataFrame([], "page_id long, url string, html string")).count() == 0
+
+
+def test_fragment_join_sends_no_more_with_more_ranges(spark):
+    """What the share step ships must not grow with the number of ranges, which grows with the input."""
+    rng = random.Random(3)
+    rows = [(k, " ".join(f"w{rng.randint(0, 300)}" for _ in range(300))) for k in range(600)] + [(None, "a b c d e"), (5, "a b c d e"), (5, "a b c d e"), (7, None)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string").withColumn("text", F.col("text").cast("binary")).coalesce(1)
+
+    def volume(ranges):
+        sent = fragment_join.sent_grams(docs, 4, ranges)
+        return sent.agg(F.sum(sum(F.coalesce(F.length(c), F.lit(0)) for c, kind in sent.dtypes if kind == "binary"))).first()[0]
+
+    assert 500_000 < volume(200) < 1.1 * volume(1)
+    # shared may differ by chance matches of 32 bits
+    few, many = (sorted(map(str, fragment_join.shared_share(docs, 4, ranges).drop("shared").collect())) for ranges in (1, 200))
+    assert few == many and len(few) == 603

@@ -55,7 +55,9 @@ def ranks(base: Base, workload: DataFrame) -> DataFrame:
         listed = [r[0] for r in targets.limit(MOST_LISTED + 1).collect()]
         if len(listed) <= MOST_LISTED or dict(base.cells.dtypes)["object"] in dense.WHOLE:
             found = dense.ranks(base.cells, base.spec, base.n, base.objects, listed if len(listed) <= MOST_LISTED else None, base.blocks)
-            out = found.withColumnRenamed("n", "n_target").join(workload, "object")
+            # where a workload may be sent to all, ranks stay with the tasks that told those of their object
+            small = workload.limit(scores.MOST_BROADCAST + 1).count() <= scores.MOST_BROADCAST
+            out = found.withColumnRenamed("n", "n_target").join(F.broadcast(workload) if small else workload, "object")
             return out.select("query_id", "k", "prob", "region_id", "rank", "n_objects", "n_tuples", "n_target")
     found = scores.ranks_of(base.cells, base.spec, base.n, targets, targets.count())
     sized = base.catalog.select("region_id", "n_objects", "n_tuples")

@@ -56,8 +56,9 @@ def expected_cost(ranks: DataFrame, positions: list[int], params: Params = "call
     return query_cost(ranks, positions, params, mode).agg(F.sum(F.col("prob") * F.col("cost")).alias("expected_cost"))
 
 
-def kth_ranks(ranks: DataFrame) -> DataFrame:
-    """(query_id, k, prob, kth): the k-th least rank of each query's object; null with fewer regions."""
+def kth_ranks(ranks: DataFrame, most: int | None = None) -> DataFrame:
+    """(query_id, k, prob, kth): the k-th least rank of each query's object; null with fewer regions. most: the greatest k, if known, so that no more ranks of a query are sent."""
     order = Window.partitionBy("query_id").orderBy("rank", "region_id")
     rows = ranks.withColumn("rn", F.row_number().over(order))
+    rows = rows.where(F.col("rn") <= most) if most else rows
     return rows.groupBy("query_id", "k", "prob").agg(F.max(F.when(F.col("rn") == F.col("k"), F.col("rank"))).alias("kth"))

@@ -48,13 +48,16 @@ def from_log(log: DataFrame) -> DataFrame:
     return counted.select(F.xxhash64("object", "k").alias("query_id"), "object", F.col("k").cast("int").alias("k"), (F.col("n") / F.lit(float(max(total, 1)))).alias("prob"))
 
 
-def ranks(base: Base, workload: DataFrame) -> DataFrame:
-    """(query_id, k, prob, region_id, rank, n_objects, n_tuples, n_target) of every query object in every region where it occurs; scores are computed once."""
+def ranks(base: Base, workload: DataFrame, least: int | None = None) -> DataFrame:
+    """(query_id, k, prob, region_id, rank, n_objects, n_tuples, n_target) of every query object in every region where it occurs; scores are computed once.
+
+    least: the greatest k, where only the k least ranks of a query are wanted; others may be left out.
+    """
     targets = workload.select("object").distinct()
     if base.dense:
         listed = [r[0] for r in targets.limit(MOST_LISTED + 1).collect()]
         if len(listed) <= MOST_LISTED or dict(base.cells.dtypes)["object"] in dense.WHOLE:
-            found = dense.ranks(base.cells, base.spec, base.n, base.objects, listed if len(listed) <= MOST_LISTED else None, base.blocks)
+            found = dense.ranks(base.cells, base.spec, base.n, base.objects, listed if len(listed) <= MOST_LISTED else None, base.blocks, least)
             # where a workload may be sent to all, ranks stay with the tasks that told those of their object
             small = workload.limit(scores.MOST_BROADCAST + 1).count() <= scores.MOST_BROADCAST
             out = found.withColumnRenamed("n", "n_target").join(F.broadcast(workload) if small else workload, "object")

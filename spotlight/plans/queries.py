@@ -18,6 +18,7 @@ from . import profiles as P
 QUERIES: dict = {}
 ORACLES: dict[str, str] = {}
 M, K = 10, 10
+K_LOGGED = 20  # greatest k of the logged workload
 
 
 def add(name: str, run, sql: str | None = None) -> None:
@@ -42,7 +43,7 @@ def logged_workload(base: query.Base) -> DataFrame:
     """Workload of all objects, k from the object's number; the oracle can say the same."""
     objects = base.cells.select("object").distinct()
     n = base.objects
-    return objects.select(F.col("object").cast("long").alias("query_id"), "object", (1 + (F.col("object") * 7) % 20).cast("int").alias("k"), F.lit(1.0 / max(n, 1)).alias("prob"))
+    return objects.select(F.col("object").cast("long").alias("query_id"), "object", (1 + (F.col("object") * 7) % K_LOGGED).cast("int").alias("k"), F.lit(1.0 / max(n, 1)).alias("prob"))
 
 
 # region catalogs
@@ -342,9 +343,9 @@ add(
 
 
 # cost model
-def _logged_ranks(spark, sf_dir):
+def _logged_ranks(spark, sf_dir, least=None):
     base = base_of(spark, sf_dir, P.low())
-    return workload.ranks(base, logged_workload(base))
+    return workload.ranks(base, logged_workload(base), least)
 
 
 COST_AT = [3, 8]
@@ -367,7 +368,7 @@ add("unit_cost", lambda s, d: longs(costmodel.unit_cost(_logged_ranks(s, d), 5))
 add("query_cost_exact", lambda s, d: longs(costmodel.query_cost(_logged_ranks(s, d), COST_AT)), f"{_cost_sql(COST_AT, 'exact')} SELECT * FROM qc")
 add("query_cost_strict", lambda s, d: longs(costmodel.query_cost(_logged_ranks(s, d), COST_AT, mode="strict")), f"{_cost_sql(COST_AT, 'strict')} SELECT * FROM qc")
 add("expected_cost", lambda s, d: costmodel.expected_cost(_logged_ranks(s, d), COST_AT).select(F.round("expected_cost", 6).alias("expected_cost")), f"{_cost_sql(COST_AT, 'exact')} SELECT round(sum(prob * cost), 6) AS expected_cost FROM qc")
-add("kth_ranks", lambda s, d: longs(costmodel.kth_ranks(_logged_ranks(s, d))), f"{_load} SELECT CAST(query_id AS BIGINT) AS query_id, CAST(k AS BIGINT) AS k, prob, CAST(max(rnk) FILTER (WHERE r = k) AS BIGINT) AS kth FROM (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY rnk) AS r FROM wl) GROUP BY query_id, k, prob")
+add("kth_ranks", lambda s, d: longs(costmodel.kth_ranks(_logged_ranks(s, d, K_LOGGED), K_LOGGED)), f"{_load} SELECT CAST(query_id AS BIGINT) AS query_id, CAST(k AS BIGINT) AS k, prob, CAST(max(rnk) FILTER (WHERE r = k) AS BIGINT) AS kth FROM (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY rnk) AS r FROM wl) GROUP BY query_id, k, prob")
 
 
 add(
@@ -570,7 +571,7 @@ def _best_by_category(spark, sf_dir):
 
 
 add("best_by_category", _best_by_category, f"{_tests} SELECT object, {', '.join(f'min(rank) FILTER (WHERE c_l_linenumber = {c}) AS best_{c}' for c in range(8))} FROM t GROUP BY object")
-add("kth_rank_histogram", lambda s, d: costmodel.kth_ranks(_logged_ranks(s, d)).groupBy(F.floor(F.col("kth") / 5).cast("long").alias("bucket")).agg(F.count("*").alias("n")), f"{_load} SELECT CAST(floor(kth / 5) AS BIGINT) AS bucket, count(*) AS n FROM (SELECT query_id, max(rnk) FILTER (WHERE r = k) AS kth FROM (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY rnk) AS r FROM wl) GROUP BY query_id, k) GROUP BY 1")
+add("kth_rank_histogram", lambda s, d: costmodel.kth_ranks(_logged_ranks(s, d, K_LOGGED), K_LOGGED).groupBy(F.floor(F.col("kth") / 5).cast("long").alias("bucket")).agg(F.count("*").alias("n")), f"{_load} SELECT CAST(floor(kth / 5) AS BIGINT) AS bucket, count(*) AS n FROM (SELECT query_id, max(rnk) FILTER (WHERE r = k) AS kth FROM (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY rnk) AS r FROM wl) GROUP BY query_id, k) GROUP BY 1")
 
 
 def _gaps(spark, sf_dir):

@@ -59,6 +59,8 @@ class Base:
     @property
     def catalog(self) -> DataFrame:
         """Regions with n_objects and n_tuples."""
+        if self.dense and self.blocks is not None:
+            return dense.samples(self.cells, self.spec, self.n, self.objects, [], self.blocks).drop("sample")
         return aggs.sizes(self.cells, self.spec, self.n)
 
     @property

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from functools import cached_property
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -50,10 +52,13 @@ class Lab:
                 name = f"tuned_{m}" if load == "default" else f"{load}_{m}"
                 positions, self.costs[name] = tuner.program(gains, m)
                 self.vectors[name] = tuner.filled(positions, m, base.objects)
-        every = sorted({p for v in self.vectors.values() for p in v})
-        whole = query.cube_at(base, every)
+
+    @cached_property
+    def whole(self) -> query.Cube:
+        """Made when a cube is first asked for, as some experiments need positions alone."""
+        whole = query.cube_at(self.base, sorted({p for v in self.vectors.values() for p in v}))
         whole.regions = shared.written(whole.regions, "regions")
-        self.whole = whole
+        return whole
 
     def load(self, name: str) -> DataFrame:
         """default: 200 queries with k up to 160; large: with k up to 10000; accurate: 10 queries, those of the tests among them."""

@@ -111,10 +111,11 @@ class Cube:
     cap: str = "region"
     exact_first: bool = True
 
-    def bounded(self, target, closed: bool = True) -> DataFrame:
-        """Regions where the target occurs with its score and best and worst rank. target: an object, or a DataFrame of a few, named in object."""
+    def bounded(self, target, closed: bool = True, own: DataFrame | None = None) -> DataFrame:
+        """Regions where the target occurs with its score and best and worst rank. target: an object, or a DataFrame of a few, named in object. own: its target scores, where they are at hand."""
         base = self.base
-        own = scores.target_scores(base.cells, base.spec, base.n, target).select("region_id", "object", F.col("score").alias("s"), F.col("n").alias("n_target"))
+        own = scores.target_scores(base.cells, base.spec, base.n, target) if own is None else own
+        own = own.select("region_id", "object", F.col("score").alias("s"), F.col("n").alias("n_target"))
         own = own if isinstance(target, DataFrame) else own.drop("object")
         small = lattice.count(base.spec, base.n) <= scores.MOST_BROADCAST
         rows = self.regions.join(F.broadcast(own) if small else own, "region_id")
@@ -152,9 +153,11 @@ def prune(bounded: DataFrame, k: int, weight="percentile") -> tuple[DataFrame, f
     return rows.where(F.col("w_best") <= F.lit(limit)), limit
 
 
-def survivors(cube: Cube, targets: DataFrame, ks: list[int], weight="percentile") -> DataFrame:
-    """(object, k, survivors, verified) of each target and k: regions that pruning leaves, and those of them whose bounds differ."""
-    rows = cube.bounded(targets).withColumn("w_best", weighted(F.col("best"), weight)).withColumn("w_worst", weighted(F.col("worst"), weight))
+def survivors(cube: Cube, targets: DataFrame, ks: list[int], weight="percentile", own: DataFrame | None = None) -> DataFrame:
+    """(object, k, survivors, verified) of each target and k: regions that pruning leaves, and those of them whose bounds differ. own: as for bounded."""
+    rows = cube.bounded(targets, own=own).withColumn("w_best", weighted(F.col("best"), weight)).withColumn("w_worst", weighted(F.col("worst"), weight))
+    # read twice below: bounds are found once
+    rows = shared.written(rows.select("object", "best", "worst", "w_best", "w_worst"), "bounds")
     nth = F.row_number().over(Window.partitionBy("object").orderBy("w_worst"))
     limits = rows.withColumn("k", nth).where(F.col("k").isin(ks)).select(F.col("object").alias("of"), "k", F.col("w_worst").alias("limit"))
     every = rows.select("object", "best", "worst", "w_best", F.explode(F.array(*map(F.lit, ks))).alias("k"))

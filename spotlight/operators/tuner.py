@@ -5,20 +5,35 @@ from __future__ import annotations
 from itertools import combinations
 
 import numpy as np
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from .. import shared
 from ..functions import aggs
 from . import costmodel
 
+QUERY = ["query_id", "k", "prob"]
+
+
+def counted(ranks: DataFrame, params="calls") -> DataFrame:
+    """(query_id, k, prob, rank, n, c): regions of each query by rank, and their cost; a query has no more rows than ranks, nor than regions. All that the program needs of a workload."""
+    return ranks.groupBy(*QUERY, "rank").agg(F.count("*").alias("n"), F.sum(costmodel.region_cost(params)).alias("c"))
+
+
 def candidates_of(ranks: DataFrame) -> list[int]:
+    """candidates of a workload's ranks as they are."""
+    return candidates(counted(ranks))
+
+
+def candidates(counts: DataFrame) -> list[int]:
     """Positions among which an optimal vector lies, whatever the number of objects: just behind a query's k-th rank, or at it.
 
     A position settles the queries whose k-th rank is before it. Moved down to just behind the last such rank it settles
     the same ones and leaves no more regions, so others than these settle nothing better; they can only serve the next
     position by being adjacent to it, which the k-th rank itself does. At most two for each query of the workload.
     """
-    rows = costmodel.kth_ranks(ranks).where("kth is not null").select("kth").distinct().collect()
+    upto = F.sum("n").over(Window.partitionBy(*QUERY).orderBy("rank"))
+    rows = counts.withColumn("upto", upto).where("upto >= k").groupBy(*QUERY).agg(F.min("rank").alias("kth")).select("kth").distinct().collect()
     return sorted({p for r in rows for p in (r["kth"], r["kth"] + 1)})
 
 
@@ -31,13 +46,17 @@ class Gains:
 
     @classmethod
     def of(cls, ranks: DataFrame, candidates: list[int], params="calls") -> "Gains":
+        """Of a workload's ranks as they are."""
+        return cls.of_counts(counted(ranks, params), candidates)
+
+    @classmethod
+    def of_counts(cls, counts: DataFrame, candidates: list[int]) -> "Gains":
         """Grouped in Spark: at most queries times candidates numbers reach the driver."""
         cand = np.array(candidates)
-        cost = costmodel.region_cost(params)
         ladder = F.array(*[F.lit(int(c)).cast("long") for c in candidates]) if candidates else F.array().cast("array<bigint>")
-        slotted = ranks.withColumn("slot", aggs.below(ladder, F.col("rank"), len(candidates)))
+        slotted = counts.withColumn("slot", aggs.below(ladder, F.col("rank"), len(candidates)))
         hit = F.coalesce(F.try_element_at(ladder, F.col("slot") + 1) == F.col("rank"), F.lit(False))
-        rows = slotted.groupBy("query_id", "k", "prob", "slot", hit.alias("hit")).agg(F.count("*").alias("n"), F.sum(cost).alias("c")).collect()
+        rows = slotted.groupBy("query_id", "k", "prob", "slot", hit.alias("hit")).agg(F.sum("n").alias("n"), F.sum("c").alias("c")).collect()
         ids = sorted({(r["query_id"], r["k"], r["prob"]) for r in rows})
         place = {q: i for i, q in enumerate(ids)}
         count, spent, right = (np.zeros((len(ids), len(cand) + 1)) for _ in range(3))
@@ -118,7 +137,8 @@ def brute_force(gains: Gains, m: int, mode: str = "exact") -> tuple[list[int], f
 
 def optimal_positions(ranks: DataFrame, m: int, n: int, params="calls", mode: str = "exact", step: int | None = None, fill: bool = True) -> tuple[list[int], float]:
     """(positions, expected cost). step: consider every step-th position only (else all, by candidates_of). fill: unused positions continue the last one geometrically, so that m is honoured for larger k."""
-    gains = Gains.of(ranks, list(range(2, n + 1, step)) if step else candidates_of(ranks), params)
+    counts = shared.written(counted(ranks, params), "ranks")
+    gains = Gains.of_counts(counts, list(range(2, n + 1, step)) if step else candidates(counts))
     positions, cost = program(gains, m, mode)
     return filled(positions, m, n) if fill else positions, cost
 
@@ -151,8 +171,6 @@ def refine(ranks: DataFrame, positions: list[int], weight: str, n: int, rounds:
 
 def weighted_cost(ranks: DataFrame, positions: list[int], weight: str) -> float:
     """Expected number of survivors under weighted bounds from the ranks themselves."""
-    from pyspark.sql import Window
-
     from .query import weighted
 
     at = F.array(*[F.lit(p).cast("long") for p in positions])

@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .. import shared
-from ..operators import banded, metrics, query, sample_cube, tuner, workload
+from ..operators import banded, metrics, query, sample_cube, scores, tuner, workload
 from . import profiles as P
 
 KS = [1, 5, 10, 20, 30, 40, 50]
@@ -46,8 +46,8 @@ class Lab:
         self.vectors = {f"even_{m}": sample_cube.even_positions(base.objects, m) for m in ms} if even else {}
         self.costs: dict[str, float] = {}
         for load in loads:
-            ranks = shared.written(workload.ranks(base, self.load(load)), "ranks")
-            gains = tuner.Gains.of(ranks, tuner.candidates_of(ranks))
+            counts = shared.written(tuner.counted(workload.ranks(base, self.load(load))), "ranks")
+            gains = tuner.Gains.of_counts(counts, tuner.candidates(counts))
             for m in ms:
                 name = f"tuned_{m}" if load == "default" else f"{load}_{m}"
                 positions, self.costs[name] = tuner.program(gains, m)
@@ -60,6 +60,11 @@ class Lab:
         whole.regions = shared.written(whole.regions, "regions")
         return whole
 
+    @cached_property
+    def own(self) -> DataFrame:
+        """Scores of the test objects, which every cube meets."""
+        return shared.written(scores.target_scores(self.base.cells, self.base.spec, self.base.n, self.tests).select("region_id", "object", "n", "score"), "scores")
+
     def load(self, name: str) -> DataFrame:
         """default: 200 queries with k up to 160; large: with k up to 10000; accurate: 10 queries, those of the tests among them."""
         cells, spark = self.base.cells, self.base.cells.sparkSession
@@ -84,16 +89,14 @@ class Lab:
         """(method, k, survivors, verified): means over the test objects."""
         out = None
         for name, cube in cubes.items():
-            got = query.survivors(cube, self.tests, ks).groupBy("k").agg(F.avg("survivors").alias("survivors"), F.avg("verified").alias("verified"))
+            got = query.survivors(cube, self.tests, ks, own=self.own).groupBy("k").agg(F.avg("survivors").alias("survivors"), F.avg("verified").alias("verified"))
             one = got.select(F.lit(name).alias("method"), "k", "survivors", "verified")
             out = one if out is None else out.union(one)
         return out
 
     def scan(self, ks: list[int] = KS) -> DataFrame:
         """What scan-all verifies: every region of a test object."""
-        from ..operators import scores
-
-        mine = scores.target_scores(self.base.cells, self.base.spec, self.base.n, self.tests).groupBy("object").count()
+        mine = self.own.groupBy("object").count()
         mean = mine.agg(F.avg("count").alias("survivors"))
         return mean.select(F.lit("scan").alias("method"), F.explode(F.array(*map(F.lit, ks))).alias("k"), "survivors", F.col("survivors").alias("verified"))
 

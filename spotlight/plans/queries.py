@@ -139,8 +139,7 @@ add("global_rank", lambda spark, d: query.global_rank(base_of(spark, d, P.low())
 
 # spotlight queries: five methods, one answer
 def tuned_cube(base: query.Base, m: int = M, size: int = E.QUERIES_LOGGED, k_most: int = E.K_MOST) -> query.Cube:
-    ranks = shared.written(workload.ranks(base, workload.uniform(base.cells, size, k_most)), "ranks")
-    positions, _ = tuner.optimal_positions(ranks, m, base.objects)
+    positions, _ = tuner.optimal_positions(workload.ranks(base, workload.uniform(base.cells, size, k_most)), m, base.objects)
     return query.cube_at(base, positions)
 
 

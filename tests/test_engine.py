@@ -509,3 +509,28 @@ def test_diverse_keeps_the_definition(spark):
                 if len(want) < 6 and all(like(held[i], held[j]) < theta for j in want):
                     want.append(i)
             assert [r["region_id"] for r in diverse.top_regions(cube, 4, 6, theta, sim=kind, wave=4).collect()] == want
+
+
+def test_candidates_of_counts(spark, toy):
+    load = spark.createDataFrame([(i, f"t{i % 4 + 1}", 1 + i % 6, 1 / 8) for i in range(8)], "query_id long, object string, k int, prob double")
+    ranks = workload.ranks(toy, load).persist()
+    counts = tuner.counted(ranks).persist()
+    assert counts.count() == ranks.select("query_id", "rank").distinct().count() < ranks.count()
+    kth = {r["kth"] for r in costmodel.kth_ranks(ranks).where("kth is not null").collect()}
+    assert tuner.candidates(counts) == sorted({p for r in kth for p in (r, r + 1)})
+    assert tuner.program(tuner.Gains.of_counts(counts, [2, 3, 4]), 2) == tuner.program(tuner.Gains.of(ranks, [2, 3, 4]), 2)
+
+
+def test_curve_meets_target_scores_once(spark, monkeypatch):
+    from spotlight.operators import scores
+    from spotlight.plans import experiments, profiles
+
+    calls, plain = [], scores.target_scores
+    monkeypatch.setattr(scores, "target_scores", lambda *a: calls.append(1) or plain(*a))
+    lab = experiments.Lab(spark, "/root/testdata/sf0.001", profiles.low(), ms=(3, 5), loads=())
+    one, two = lab.cube("even_3"), lab.cube("even_5")
+    got = {tuple(r) for r in lab.curve({"a": one, "b": two}, [1, 5]).collect()}
+    assert len(calls) == 1
+    for name, cube in (("a", one), ("b", two)):
+        means = query.survivors(cube, lab.tests, [1, 5]).groupBy("k").agg(F.avg("survivors"), F.avg("verified")).collect()
+        assert {(name, *r) for r in means} == {g for g in got if g[0] == name}

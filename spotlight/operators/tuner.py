@@ -11,7 +11,9 @@ from pyspark.sql import functions as F
 from .. import shared
 from ..functions import aggs
 from . import costmodel
+from .scores import MOST_BROADCAST
 
+MOST_TASKS, MOST_COARSE = 256, 2_000_000  # parts of the candidates; sums of parts by candidate that reach the driver
 QUERY = ["query_id", "k", "prob"]
 
 
@@ -125,6 +127,106 @@ def program(gains: Gains, m: int, mode: str = "exact") -> tuple[list[int], float
     return [gains.candidates[i] for i in chosen], gains.cost(chosen, mode)
 
 
+def spread_program(ranks: DataFrame, kths: DataFrame, m: int, mode: str = "exact") -> tuple[list[int], float]:
+    """As program, for workloads of any number of queries: no matrix by query is made, and none by two candidates reaches the driver.
+
+    ranks: (query_id, prob, rank, c), c what a region costs; kths: (query_id, kth) as of costmodel.kth_ranks. A query is settled by the first candidate behind its k-th
+    rank, so all queries with the same k-th rank are one, and what is left of their regions at a candidate is a running sum over candidates. A task
+    takes some candidates, one by one, against all last positions before each; the driver gets a few numbers for each candidate.
+    """
+    found = sorted(r["kth"] for r in kths.where("kth is not null").select("kth").distinct().collect())
+    cand = np.unique([p for r in found for p in (r, r + 1)]).astype(np.int64)
+    size = len(cand)
+    total = float(ranks.agg(F.sum(F.col("prob") * F.col("c"))).first()[0] or 0.0)
+    if not size or m < 1:
+        return [], total
+    chunks = max(1, min(size, MOST_TASKS, MOST_COARSE // size))
+    width = -(-size // chunks)
+
+    def slots(batches):
+        import pyarrow as pa
+
+        def flush():
+            kth, rank, w = (np.concatenate(x) for x in zip(*held))
+            own, at = cand.searchsorted(kth, side="right"), cand.searchsorted(rank, side="right")
+            hit = (at > 0) & (cand[at - 1] == rank)
+            out = []
+            for a, i, x in ((own, at, w), (own[hit], at[hit] - 1, w[hit])):
+                keys, place = np.unique(a * (size + 1) + i, return_inverse=True)
+                out.append((keys, np.bincount(place, x, minlength=len(keys))))
+            keys, sums = np.concatenate([k for k, _ in out]), [np.r_[x, np.zeros(len(out[1 - j][0]))] if not j else np.r_[np.zeros(len(out[0][0])), x] for j, (_, x) in enumerate(out)]
+            a, i = np.divmod(keys, size + 1)
+            return pa.RecordBatch.from_arrays([pa.array(x) for x in (np.minimum(i // width, chunks - 1), a, i, *sums)], names=["chunk", "a", "i", "w", "r"])
+
+        held, rows = [], 0
+        for batch in batches:
+            held.append([batch.column(k).to_numpy(zero_copy_only=False) for k in range(3)])
+            rows += batch.num_rows
+            if rows >= 1 << 20:
+                yield flush()
+                held, rows = [], 0
+        if rows:
+            yield flush()
+
+    small = kths.limit(MOST_BROADCAST + 1).count() <= MOST_BROADCAST
+    known = kths.where("kth is not null").select("query_id", F.col("kth").cast("long").alias("kth"))
+    met = ranks.join(F.broadcast(known) if small else known, "query_id").select("kth", F.col("rank").cast("long").alias("rank"), (F.col("prob") * F.col("c")).alias("w"))
+    sums = met.mapInArrow(slots, "chunk long, a long, i long, w double, r double").groupBy("chunk", "a", "i").agg(F.sum("w").alias("w"), F.sum("r").alias("r"))
+    sums = shared.written(sums, "gains")
+    coarse = sums.groupBy("chunk", "a").agg(F.sum("w").alias("w")).toArrow()
+    before = np.zeros((chunks + 1, size))
+    before[coarse["chunk"].to_numpy() + 1, coarse["a"].to_numpy()] = coarse["w"].to_numpy()
+    before = before.cumsum(0)
+    full = before[-1]
+
+    def layer(prev):
+        def run(key, table):
+            import pyarrow as pa
+
+            g = key[0].as_py()
+            order = np.argsort(i_ := table["i"].to_numpy(), kind="stable")
+            at, own, w, r = (x[order] for x in (i_, *(table[c].to_numpy() for c in ("a", "w", "r"))))
+            lo, hi = g * width, min(size, (g + 1) * width)
+            ends, left = at.searchsorted(np.arange(lo, hi + 1)), full - before[g]
+            best, back = np.full(hi - lo, -np.inf), np.full(hi - lo, -1)
+            for k, i in enumerate(range(lo, hi)):
+                some = slice(ends[k], ends[k + 1])
+                np.subtract.at(left, own[some], w[some])
+                saved = left[: i + 1].copy()
+                if mode == "exact":
+                    np.subtract.at(saved, own[some][mine := own[some] <= i], r[some][mine])
+                upto = saved.cumsum()
+                if prev is None:
+                    best[k] = left[: i + 1].sum() if cand[i] == 1 else upto[i]
+                elif i:
+                    value = prev[:i] + (upto[i] - upto[:i])
+                    if cand[i - 1] == cand[i] - 1:
+                        value[i - 1] = prev[i - 1] + left[i]
+                    back[k] = int(value.argmax())
+                    best[k] = value[back[k]]
+            return pa.table([pa.array(np.arange(lo, hi)), pa.array(best), pa.array(back)], names=["i", "best", "back"])
+
+        # a chunk without sums has its candidates all the same
+        every = sums.unionByName(sums.sparkSession.createDataFrame([(g, 0, g * width, 0.0, 0.0) for g in range(-(-size // width))], sums.schema))
+        got = every.groupBy("chunk").applyInArrow(run, "i long, best double, back long").toArrow()
+        order = np.argsort(got["i"].to_numpy())
+        return got["best"].to_numpy()[order], got["back"].to_numpy()[order]
+
+    best, _ = layer(None)
+    top, backs = (max(0.0, best.max()), 0, int(best.argmax())), []
+    for j in range(1, m):
+        best, back = layer(best)
+        backs.append(back)
+        if best.max() > top[0] + 1e-12:
+            top = (best.max(), j, int(best.argmax()))
+    if top[0] <= 0:
+        return [], total
+    chosen = [top[2]]
+    for back in reversed(backs[: top[1]]):
+        chosen.append(int(back[chosen[-1]]))
+    return [int(cand[i]) for i in reversed(chosen)], total - float(top[0])
+
+
 def brute_force(gains: Gains, m: int, mode: str = "exact") -> tuple[list[int], float]:
     """The same by trying every vector; for tests."""
     best = ([], gains.cost([], mode))

@@ -384,8 +384,9 @@ add(
 
 def _tuned_cost(spark, sf_dir):
     """Least expected cost of one or two positions among all of them, for the logged workload."""
-    ranks = shared.written(_logged_ranks(spark, sf_dir), "ranks")
-    _, cost = tuner.program(tuner.Gains.of(ranks, tuner.candidates_of(ranks)), 2, "strict")
+    ranks = shared.written(_logged_ranks(spark, sf_dir).select("query_id", "k", "prob", "rank"), "ranks")
+    kths = shared.written(costmodel.kth_ranks(ranks.withColumn("region_id", F.lit(0)), K_LOGGED), "kths")  # which of equal ranks is the k-th doesn't matter
+    _, cost = tuner.spread_program(ranks.withColumn("c", F.lit(1.0)), kths, 2, "strict")
     return spark.createDataFrame([(round(cost, 6),)], "expected_cost double")
 
 

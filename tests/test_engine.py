@@ -534,3 +534,22 @@ def test_curve_meets_target_scores_once(spark, monkeypatch):
     for name, cube in (("a", one), ("b", two)):
         means = query.survivors(cube, lab.tests, [1, 5]).groupBy("k").agg(F.avg("survivors"), F.avg("verified")).collect()
         assert {(name, *r) for r in means} == {g for g in got if g[0] == name}
+
+
+@pytest.mark.parametrize("mode", ["exact", "strict"])
+def test_spread_program_equals_program(spark, monkeypatch, mode):
+    monkeypatch.setattr(tuner, "MOST_TASKS", 4)
+    rng = np.random.default_rng(3)
+    for turn in range(3):
+        rows = [(q, int(rng.integers(1, 6)), 1 / 12, i, int(r)) for q in range(12) for i, r in enumerate(rng.integers(1, 30, 3 + q % 5))]
+        rows = [(q, next(k for p, k, *_ in rows if p == q), prob, i, r) for q, _, prob, i, r in rows]
+        ranks = spark.createDataFrame(rows, "query_id long, k int, prob double, region_id long, rank long").persist()
+        kths = costmodel.kth_ranks(ranks).persist()
+        gains = tuner.Gains.of(ranks, tuner.candidates_of(ranks))
+        for m in (1, 2, 3):
+            positions, cost = tuner.spread_program(ranks.withColumn("c", F.lit(1.0)), kths, m, mode)
+            assert cost == pytest.approx(tuner.program(gains, m, mode)[1])
+            assert gains.cost([gains.candidates.index(p) for p in positions], mode) == pytest.approx(cost)
+    # nothing by query: the matrix of many queries is never made
+    monkeypatch.setattr(tuner.Gains, "of_counts", None)
+    assert tuner.spread_program(ranks.withColumn("c", F.lit(1.0)), kths.limit(0), 2, mode)[0] == []

@@ -30,6 +30,8 @@ def weighted(rank: Column, weight) -> Column:
 
 MOST_LOCAL = 20_000  # survivors that are brought to the driver to be verified; more stay on the executors
 
+MOST_HELD = 2_000_000  # rows of an object that a task holds for a holistic aggregate
+
 
 @dataclass
 class Base:
@@ -42,6 +44,7 @@ class Base:
     _objects: int | None = field(default=None)
     _print: str | None = field(default=None)
     _blocks: DataFrame | None = field(default=None)
+    _dense: bool | None = field(default=None)
 
     @classmethod
     def of(cls, facts: DataFrame, spec: CubeSpec, keep: bool = True) -> "Base":
@@ -71,8 +74,12 @@ class Base:
 
     @property
     def dense(self) -> bool:
-        """Whether scores are computed by blocks of objects (operators.dense)."""
-        return dense.fits(self.cells, self.spec, self.n)
+        """Whether scores are computed by blocks of objects (operators.dense). Rows of a holistic aggregate's object must fit a task's block."""
+        if self._dense is None:
+            self._dense = dense.fits(self.cells, self.spec, self.n)
+            if self._dense and self.spec.agg.holistic:
+                self._dense = (self.cells.groupBy("object").count().agg(F.max("count")).first()[0] or 0) <= MOST_HELD
+        return self._dense
 
     @property
     def blocks(self) -> DataFrame | None:
@@ -213,7 +220,10 @@ def top_regions(cube: Cube, target, k: int, weight="percentile", where: str | No
     if verify == "waves" and stats["verified"]:
         got = known.union(_waves(base, loose, known, k, weight, stats["verified"], stats, cols, target))
     elif stats["verified"]:
-        ranks = scores.exact_ranks(base.cells, spec, base.n, loose.select("region_id", *spec.region_cols, "s"), stats["verified"], target)
+        if base.dense and spec.agg.holistic:  # its cells are rows, of which every region would meet many
+            ranks = dense.ranks(base.cells, spec, base.n, base.objects, [target], base.blocks)
+        else:
+            ranks = scores.exact_ranks(base.cells, spec, base.n, loose.select("region_id", *spec.region_cols, "s"), stats["verified"], target)
         got = known.union(loose.select(*cols).join(ranks.select("region_id", "rank"), "region_id").select(*cols, "rank"))
     else:
         got = known
